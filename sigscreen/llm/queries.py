@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontaminate
+from . import decontaminate, language, matroska
 
 
 def queries() -> dict:
-    return {"op5_decontaminate": decontaminate.op5_decontaminate}
+    return {"op4_language": language.op4_language, "op5_decontaminate": decontaminate.op5_decontaminate, "op7_matroska": matroska.op7_matroska}
 
 
 def oracle_sql() -> dict[str, str]:
