@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, matroska
+from . import chat, decontaminate, language, matroska, warc
 
 
 def queries() -> dict:
-    return {"op4_language": language.op4_language, "op5_decontaminate": decontaminate.op5_decontaminate, "op7_matroska": matroska.op7_matroska}
+    return {
+        "op2_warc": warc.op2_warc,
+        "op4_language": language.op4_language,
+        "op5_decontaminate": decontaminate.op5_decontaminate,
+        "op7_matroska": matroska.op7_matroska,
+        "op10_chat": chat.op10_chat,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontaminate": decontaminate.SQL}
+    return {"op2_warc": warc.SQL, "op5_decontaminate": decontaminate.SQL, "op10_chat": chat.SQL}
