@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat, decontaminate, language, matroska, warc
+from . import chat, decontaminate, language, linededup, matroska, mixing, warc
 
 
 def queries() -> dict:
@@ -11,9 +11,11 @@ def queries() -> dict:
         "op4_language": language.op4_language,
         "op5_decontaminate": decontaminate.op5_decontaminate,
         "op7_matroska": matroska.op7_matroska,
+        "op8_line_dedup": linededup.op8_line_dedup,
+        "op9_mixing": mixing.op9_mixing,
         "op10_chat": chat.op10_chat,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_warc": warc.SQL, "op5_decontaminate": decontaminate.SQL, "op10_chat": chat.SQL}
+    return {"op2_warc": warc.SQL, "op5_decontaminate": decontaminate.SQL, "op8_line_dedup": linededup.SQL, "op10_chat": chat.SQL}
