@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import chat, decontaminate, language, linededup, matroska, mixing, warc
+from . import chat, decontaminate, language, linededup, matroska, mixing, pii, warc
 
 
 def queries() -> dict:
     return {
+        "op1_pii": pii.op1_pii,
         "op2_warc": warc.op2_warc,
         "op4_language": language.op4_language,
         "op5_decontaminate": decontaminate.op5_decontaminate,
