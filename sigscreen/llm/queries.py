@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import chat, decontaminate, language, linededup, matroska, mixing, pii, warc
+from . import chat, decontaminate, language, linededup, matroska, mixing, pii, substring, warc
 
 
 def queries() -> dict:
     return {
         "op1_pii": pii.op1_pii,
         "op2_warc": warc.op2_warc,
+        "op3_substring_dedup": substring.op3_substring_dedup,
         "op4_language": language.op4_language,
         "op5_decontaminate": decontaminate.op5_decontaminate,
         "op7_matroska": matroska.op7_matroska,
@@ -19,4 +20,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_warc": warc.SQL, "op5_decontaminate": decontaminate.SQL, "op8_line_dedup": linededup.SQL, "op10_chat": chat.SQL}
+    return {"op2_warc": warc.SQL, "op3_substring_dedup": substring.SQL, "op5_decontaminate": decontaminate.SQL, "op8_line_dedup": linededup.SQL, "op10_chat": chat.SQL}
