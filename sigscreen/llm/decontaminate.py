@@ -150,6 +150,14 @@ def contamination(docs: DataFrame, items: DataFrame, *, window: int = WINDOW, sh
     return source.mapInArrow(run, schema)
 
 
+def clean(docs: DataFrame, items: DataFrame, *, text_col: str = "text", **options) -> DataFrame:
+    """``docs``, with all its columns, without the contaminated rows."""
+    names = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
+    inner = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in names.items())).withColumn("_row", F.lit(0))
+    found = contamination(inner, items, id_col="_row", text_col=names[text_col], extra=tuple(names.values()), **options)
+    return found.where(~F.col("contaminated")).select(*(F.col(n).alias(c) for c, n in names.items()))
+
+
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = contamination(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     return found.select("doc_id", "n_words", "n_hit", "n_items", F.sha2(F.concat_ws(",", "item_ids"), 256).alias("items_sha256"), "contaminated")
