@@ -10,10 +10,12 @@ share tokens under every order.
    unique gives the candidate pairs.
 3. By the reversed bits of the hash: checked on the two sets of a candidate pair before they are compared.
 
-Only classes are wanted, so a token's nodes are not expanded into all pairs: in each round every token
-compares one representative (few unique tokens first) with its other nodes, the links found are merged, and
-tokens whose nodes are in one class are finished. After ``ROUNDS`` rounds the nodes of different classes that
-are left are compared pair by pair, so no link between classes is lost.
+Only classes are wanted, so a token's nodes are not expanded into all pairs: in a round each node is compared
+with one representative of its tokens (few unique tokens first), the links found are merged, and tokens
+whose nodes are in one class are finished. Once the pairs that are left are few against the index, or after
+``ROUNDS`` rounds, nodes that are not in their representative's class are compared with the other nodes of
+their tokens pair by pair, so no link between classes is lost. Size and unique tokens bound the overlap of a
+pair and rule most pairs out before.
 
 Defined results: documents without words are empty sets, linked with nothing; with fewer than five words
 the whole sequence is one shingle; null ids never name a class unless all its ids are null; repeated rows
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 
 from .common import _A, _B, NOT_SPACE, Words, gram_hashes, mix, parts, row_key, text_slices, written
 
-SHINGLE, ROUNDS = 5, 4
+SHINGLE, ROUNDS = 5, 2
 U64 = np.uint64
 
 
@@ -251,39 +253,42 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
+def possible(n, rare, m, other_rare):
+    """Whether two nodes can link: the smaller one is large enough, and what they have besides tokens that
+    no other node has reaches the overlap that the similarity needs."""
+    return (4 * F.least(n, m) >= 3 * F.greatest(n, m)) & (7 * F.least(n - rare, m - other_rare) >= 3 * (n + m))
+
+
 def classes(sets: DataFrame, index: DataFrame) -> DataFrame | None:
     """(node, root) of all nodes with a link."""
-    fits = lambda a, b: 4 * F.least(a, b) >= 3 * F.greatest(a, b)
-    edges, roots = None, None
-    mine = index
-    for _ in range(ROUNDS + 1):
-        if roots is None:
-            mine = index.withColumn("root", F.col("node"))
-        else:
-            mine = index.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        open_ = mine.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi").select("token", "rep")
-        if _ == 0:
-            done = None
-        elif _ < ROUNDS:
-            # the next representative is of another class than the last one, so that each round is new
-            other = mine.join(done, "token").where(F.col("root") != F.col("last")).groupBy("token").agg(F.min(F.struct("rare", "node", "n", "root")).alias("rep2"))
-            open_ = open_.join(other, "token").select("token", F.col("rep2").alias("rep"))
-        if _ < ROUNDS:
-            pairs = mine.join(open_, "token").where((F.col("root") != F.col("rep.root")) & fits(F.col("n"), F.col("rep.n"))).select(F.col("rep.node").alias("a"), F.col("node").alias("b"))
-            done = written(open_.select("token", F.col("rep.root").alias("last")), "reps")
+    edges = roots = tried = None
+    enough = 2 * index.count()
+    for turn in range(ROUNDS + 1):
+        mine = index.withColumn("root", F.col("node")) if roots is None else index.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        groups = mine.groupBy("token").agg(F.count("*").alias("k"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi")
+        # nodes that are not in the class of their token's representative
+        apart = written(mine.join(groups.select("token", "k", "rep"), "token").where(F.col("root") != F.col("rep.root")), "apart")
+        cost = apart.groupBy("token").agg((F.count("*") * F.max("k")).cast("double").alias("c")).agg(F.sum("c")).first()[0]
+        if cost is None:
+            break
+        last = turn == ROUNDS or cost <= enough
+        if last:
+            # every pair of two classes has a node that is apart
+            right = mine.select("token", F.col("node").alias("b"), F.col("n").alias("m"), F.col("rare").alias("other_rare"), F.col("root").alias("other"))
+            once = (F.col("other") == F.col("rep.root")) | (F.col("node") < F.col("b"))
+            pairs = apart.join(right, "token").where((F.col("root") != F.col("other")) & once & possible(F.col("n"), F.col("rare"), F.col("m"), F.col("other_rare"))).select(F.col("node").alias("a"), "b").distinct()
         else:
-            left = mine.join(open_.select("token"), "token", "left_semi")
-            right = left.select("token", F.col("node").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"))
-            pairs = left.join(right, "token").where((F.col("node") < F.col("b")) & (F.col("root") != F.col("other")) & fits(F.col("n"), F.col("m"))).select(F.col("node").alias("a"), "b")
-        pairs = written(pairs.distinct(), "pairs")
-        if pairs.limit(1).count() == 0:
-            if _ >= ROUNDS or mine.groupBy("token").agg((F.min("root") != F.max("root")).alias("x")).where("x").limit(1).count() == 0:
-                break
-            continue
-        found = verified(pairs, sets)
-        edges = written(found if edges is None else edges.unionByName(found), "links")
-        if edges.limit(1).count():
+            # each node is compared with one representative in a round
+            near = apart.where(possible(F.col("n"), F.col("rare"), F.col("rep.n"), F.col("rep.rare"))).select(F.col("rep.node").alias("a"), F.col("node").alias("b"), F.col("rep.rare").alias("rare"))
+            near = near if tried is None else near.join(tried, ["a", "b"], "left_anti")
+            pairs = written(near.groupBy("b").agg(F.min(F.struct("rare", "a")).alias("x")).select("x.a", "b"), "pairs")
+            tried = pairs if tried is None else tried.unionByName(pairs)
+        found = written(verified(pairs, sets), "links")
+        if found.limit(1).count():
+            edges = found if edges is None else edges.unionByName(found)
             roots = components(edges)
+        if last:
+            break
     return roots
 
 
