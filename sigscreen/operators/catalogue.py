@@ -165,7 +165,9 @@ def project_literals(literals: DataFrame, factor: int, seed: int = 1) -> DataFra
     n = F.octet_length("b")
     rows = literals.select("sig_id", F.unhex("pattern").alias("b"), F.explode(F.sequence(F.lit(1), F.lit(factor))).alias("copy"))
     order = F.transform(F.sequence(F.lit(1), n), lambda i: F.struct(F.md5(F.concat_ws(":", F.lit(seed), "copy", "sig_id", i).cast("binary")).alias("k"), F.hex(F.substring("b", i, F.lit(1))).alias("x")))
-    return rows.select((F.col("sig_id") * 1000 + F.col("copy") + 1_000_000).alias("sig_id"), F.lit("literal").alias("kind"), F.array_join(F.transform(F.array_sort(order), lambda s: s["x"]), "").alias("pattern"), F.lit(None).cast("string").alias("digest"))
+    # the mixed bytes first: a new column named sig_id must not shadow the one in the order's key
+    mixed = rows.select("sig_id", "copy", F.array_join(F.transform(F.array_sort(order), lambda s: s["x"]), "").alias("pattern"))
+    return mixed.select((F.col("sig_id") * 1000 + F.col("copy") + 1_000_000).alias("sig_id"), F.lit("literal").alias("kind"), "pattern", F.lit(None).cast("string").alias("digest"))
 
 
 def project_digests(spark: SparkSession, n: int, seed: int = 1) -> DataFrame:

@@ -4,13 +4,16 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import bitvec, models
-from .functions.hashing import FilterParams, digest_hashes, gram_hashes, positions
+from .functions.hashing import FilterParams, digest_hashes, gram_hashes, np_table, positions
 from .operators import baselines, confirm, exchange, metrics, narrow, screen
 from .operators import catalogue as cat_
+from .operators.kernels import roll_hash
 from .plans import pipeline
 from .sources import files as src
 from .streaming import streams
@@ -368,18 +371,13 @@ def narrow_digest(spark, sf):
 @query(f"WITH {LIT}, {sql_grams(12)}, {TABLES} SELECT gram, {sql_hash('t1')} AS h1, {sql_hash('t2')} | 1 AS h2 FROM (SELECT DISTINCT gram FROM grams), tab")
 def gram_hash_values(spark, sf):
     h1, h2 = gram_hashes(F.col("gram"), 12)
-    return cat_.signature_grams(cat_.with_runs(lits(spark, sf)), 12).select("gram").distinct().select(F.hex("gram").alias("gram"), h1.alias("h1"), h2.alias("h2"))
+    grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), 12).select("gram").distinct()
+    return grams.withColumns({"h1": h1, "h2": h2}).withColumn("gram", F.hex("gram"))
 
 
 @query("SELECT CAST(0 AS BIGINT) AS n_different")
 def rolling_hash_equals_direct(spark, sf):
     """Windows of all signatures whose vector hash differs from the expression's."""
-    import numpy as np
-    import pandas as pd
-
-    from .functions.hashing import np_table
-    from .operators.kernels import roll_hash
-
     @F.pandas_udf("bigint")
     def vector(g: pd.Series) -> pd.Series:
         return g.map(lambda x: int(roll_hash(np.frombuffer(bytes(x), np.uint8), len(x), np_table(1))[0]))
@@ -568,11 +566,11 @@ def detections_rollup(spark, sf):
     return truth(spark, sf).join(d, "file_id").rollup("source", "lang").agg(F.count("*").alias("n"))
 
 
-@query(f"WITH {LIT}, {FOUND}, f AS (SELECT source, lang, sig_id FROM found JOIN documents ON doc_id = file_id) SELECT source, lang, sig_id, count(*) AS n FROM f GROUP BY GROUPING SETS ((source), (lang), (lang, sig_id))")
+@query(f"WITH {LIT}, {FOUND}, f AS (SELECT source, lang, sig_id FROM found JOIN documents ON doc_id = file_id) SELECT source, lang, coalesce(sig_id, -1) AS sig_id, count(*) AS n FROM f GROUP BY GROUPING SETS ((source), (lang), (lang, sig_id))")
 def detections_grouping_sets(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("file_id"), "source", "lang")
     truth(spark, sf).join(d, "file_id").createOrReplaceTempView("sigscreen_found")
-    return spark.sql("SELECT source, lang, sig_id, count(*) AS n FROM sigscreen_found GROUP BY GROUPING SETS ((source), (lang), (lang, sig_id))")
+    return spark.sql("SELECT source, lang, coalesce(sig_id, -1) AS sig_id, count(*) AS n FROM sigscreen_found GROUP BY GROUPING SETS ((source), (lang), (lang, sig_id))")
 
 
 @query(f"WITH {LIT}, {FOUND} SELECT sig_id, count(*) AS n FROM found GROUP BY sig_id ORDER BY n DESC, sig_id LIMIT 10")
@@ -580,10 +578,10 @@ def top_signatures(spark, sf):
     return truth(spark, sf).groupBy("sig_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "sig_id").limit(10)
 
 
-@query(f"WITH {LIT}, {FOUND} SELECT lang, quality, toxic, count(*) AS n FROM found JOIN documents d ON d.doc_id = file_id LEFT JOIN labels USING (doc_id) GROUP BY ALL")
+@query(f"WITH {LIT}, {FOUND} SELECT lang, coalesce(quality, -1) AS quality, coalesce(toxic, -1) AS toxic, count(*) AS n FROM found JOIN documents d ON d.doc_id = file_id LEFT JOIN labels USING (doc_id) GROUP BY ALL")
 def detections_by_lang_labels(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "lang").join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id", "left")
-    return truth(spark, sf).join(d, F.col("file_id") == F.col("doc_id")).groupBy("lang", "quality", "toxic").agg(F.count("*").alias("n"))
+    return truth(spark, sf).join(d, F.col("file_id") == F.col("doc_id")).groupBy("lang", F.coalesce("quality", F.lit(-1)).alias("quality"), F.coalesce("toxic", F.lit(-1)).alias("toxic")).agg(F.count("*").alias("n"))
 
 
 # ---- versions
@@ -600,10 +598,10 @@ def catalogue_growth(spark, sf):
     return n.crossJoin(F.broadcast(lo)).select("snapshot", F.expr("lo + make_ym_interval(0, cast(snapshot as int))").alias("released"), "n_new", F.sum("n_new").over(Window.orderBy("snapshot")).cast("bigint").alias("n_sigs"))
 
 
-@query("WITH v AS (SELECT version, lo + version * (hi - lo) / 8 AS released FROM (SELECT min(ts) AS lo, max(ts) AS hi FROM events), (SELECT unnest(range(0, 8)) AS version)) SELECT event_id, version FROM events e ASOF JOIN v ON e.ts >= v.released")
+@query("WITH v AS (SELECT version, lo + version * (hi - lo) // 8 AS released FROM (SELECT epoch_us(min(ts)) AS lo, epoch_us(max(ts)) AS hi FROM events), (SELECT unnest(range(0, 8)) AS version)), e AS (SELECT event_id, epoch_us(ts) AS t FROM events) SELECT event_id, version FROM e ASOF JOIN v ON e.t >= v.released")
 def asof_catalogue_version(spark, sf):
     """The catalogue version in force when each file arrived."""
-    e = spark.read.parquet(f"{sf}/events.parquet").select("event_id", "ts")
+    e = spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
     lim = e.agg(F.min(F.unix_micros("ts")).alias("lo"), F.max(F.unix_micros("ts")).alias("hi"))
     v = spark.range(8).withColumnRenamed("id", "version").crossJoin(F.broadcast(lim)).select("version", F.expr("lo + version * (hi - lo) div 8").alias("released"))
     rules = v.agg(F.array_sort(F.collect_list(F.struct("released", "version"))).alias("v"))  # a handful of versions

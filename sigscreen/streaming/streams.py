@@ -19,9 +19,9 @@ def arrivals(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(event_id, ts, user_id, file_id): a stream over the events table; files are dealt round robin."""
     n = spark.read.parquet(f"{sf_dir}/documents.parquet").count()
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    path = f"{sf_dir}/events.parquet"
-    src = spark.readStream.schema(schema).option("pathGlobFilter", "*").parquet(path if not path.endswith("parquet") else f"{sf_dir}/events.parque[t]")
-    return src.select("event_id", "ts", "user_id", (F.col("event_id") % n).alias("file_id"))
+    # a stream reads folders or patterns of files, and event time must have a zone
+    src = spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parque[t]")
+    return src.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", (F.col("event_id") % n).alias("file_id"))
 
 
 def drained(stream: DataFrame, mode: str, checkpoint: str | None = None) -> DataFrame:
@@ -39,13 +39,13 @@ def tumbling(stream: DataFrame, infected: DataFrame, size: str = "1 day", slide:
     hit = infected.select("file_id", F.lit(1).alias("hit")).distinct()
     win = F.window("ts", size, slide) if slide else F.window("ts", size)
     both = stream.withWatermark("ts", late).join(hit, "file_id", "left")
-    return both.groupBy(win.alias("w")).agg(F.count("*").alias("n"), F.count("hit").alias("n_hit")).select(F.col("w.start").alias("start"), "n", "n_hit")
+    return both.groupBy(win.alias("w")).agg(F.count("*").alias("n"), F.count("hit").alias("n_hit")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n", "n_hit")
 
 
 def sessions(stream: DataFrame, gap: str = "30 minutes", late: str = "365 days") -> DataFrame:
     """Arrivals per user and session."""
     s = stream.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"))
-    return s.select("user_id", F.col("w.start").alias("start"), "n")
+    return s.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
 def fresh(stream: DataFrame, digests: DataFrame, horizon: str = "3650 days") -> DataFrame:
