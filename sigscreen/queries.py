@@ -787,3 +787,42 @@ def stream_echo(spark, sf):
     c = cat(spark, sf)
     out = streams.drained(streams.echo_stream(streams.arrivals(spark, sf).dropDuplicates(["file_id"]), docs(spark, sf), c), "complete")
     return bitvec.popcount(out, "client_id")
+
+
+# ---- SQL surface
+
+@query(f"WITH {LIT}, {sql_grams(12)}, {TABLES} SELECT sig_id, pos, {sql_hash('t1')} AS h FROM grams, tab WHERE sig_id < 5")
+def sql_table_functions(spark, sf):
+    """Windows and hashes of some signatures through the registered SQL functions."""
+    from .functions.register import register
+
+    register(spark)
+    lits(spark, sf).where("sig_id < 5").selectExpr("sig_id", "unhex(pattern) AS body").createOrReplaceTempView("sigscreen_lits")
+    return spark.sql("SELECT sig_id, g.pos, roll_hash(g.gram, 1) AS h FROM sigscreen_lits, LATERAL grams(body, 12) g")
+
+
+@query("SELECT source, count(DISTINCT doc_id) AS n FROM documents WHERE doc_id % 3 = 0 GROUP BY source")
+def files_by_client(spark, sf):
+    return docs(spark, sf).where("file_id % 3 = 0").groupBy("client_id").agg(F.countDistinct("file_id").alias("n")).withColumnRenamed("client_id", "source")
+
+
+@query("SELECT page_id AS file_id, count(*) FILTER (kind = 'page') AS n_whole, count(*) FILTER (kind = 'page.text') AS n_text FROM (SELECT page_id, 'page' AS kind FROM pages UNION ALL SELECT page_id, 'page.text' FROM pages) GROUP BY page_id")
+def unpacked_pages(spark, sf):
+    u = src.unpack(src.pages(spark, sf))
+    return u.groupBy("file_id").agg(F.count(F.when(F.col("kind") == "page", 1)).alias("n_whole"), F.count(F.when(F.col("kind") == "page.text", 1)).alias("n_text"))
+
+
+@query("SELECT doc_id AS file_id, CAST(i * 1024 AS BIGINT) AS base, CAST(least(1035, octet_length(b) - i * 1024) AS BIGINT) AS n FROM (SELECT doc_id, b, unnest(range(0, greatest(1, (octet_length(b) + 1023) // 1024))) AS i FROM (SELECT doc_id, encode(text) AS b FROM documents))")
+def segmented_files(spark, sf):
+    return src.segments(docs(spark, sf), 1024, 11).select("file_id", "base", F.octet_length("content").cast("bigint").alias("n"))
+
+
+@query(f"WITH {LIT}, {FOUND} SELECT DISTINCT file_id, sig_id FROM found")
+def segmented_scan(spark, sf):
+    """Literals found in overlapping pieces of the files: the overlap is the longest signature less one byte."""
+    c = cat(spark, sf)
+    longest = c.sigs.agg(F.max(F.length("pattern") / 2)).first()[0] or 12
+    pieces = src.segments(docs(spark, sf), 4096, int(longest) - 1)
+    parts = pieces.select((F.col("file_id") * 1_000_000 + F.col("base") / 4096).cast("bigint").alias("file_id"), "client_id", "kind", "content")
+    found = pipeline.scan(parts, c, whole_digests=False).detections
+    return found.select(F.floor(F.col("file_id") / 1_000_000).alias("file_id"), "sig_id").distinct()
