@@ -2,7 +2,7 @@
 in a language's training text, and the language that needs the fewest pieces wins.
 
 A suffix automaton per language finds the pieces. Its transitions become one dense table whose entry
-holds the next state and whether a piece ended, so that thousands of blocks of text are parsed side by
+holds the next state and whether a new piece began, so that thousands of blocks of text are parsed side by
 side. Blocks are 256 bytes of normalised text (lower case; runs of other characters are one space), and
 all blocks of a text count. The count is multiplied with the logarithm of the training text's size, the
 usual estimate of cross entropy, so that unequal samples compare.
@@ -91,9 +91,12 @@ class Model:
             for s, out in enumerate(states):
                 for c, t in out.items():
                     table[s, self.code[c]] = t
-            again = np.maximum(table[0], 0)  # a new piece begins with the byte that did not fit
-            table = np.where(table >= 0, table * self.width * 2, again[None, :] * self.width * 2 + 1)
-            self.tables.append(table.astype(np.int32).ravel())
+            # where no longer piece fits, a new one begins with that byte; a byte that the language does not
+            # have is a piece of its own, after which the last state begins another one in any case
+            none = len(states)
+            again = np.where(table[0] >= 0, table[0], none) * self.width * 2 + 1
+            table = np.where(table >= 0, table * self.width * 2, again[None, :])
+            self.tables.append(np.vstack([table, again[None, :]]).astype(np.int32).ravel())
             self.log.append(np.log2(len(squeeze[k]) + 2))
 
     def pieces(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -112,8 +115,8 @@ class Model:
         chars = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(data, BLOCK)[start].T) if len(start) else np.zeros((BLOCK, 0), np.uint8)
         out = np.zeros((len(texts), len(self.langs)))
         for k, table in enumerate(self.tables):
-            state = np.zeros(len(start), np.int32)
-            ends = np.ones(len(start), np.int32)  # the piece that is open at the end
+            state = np.full(len(start), len(table) - self.width, np.int32)  # nothing is open
+            ends = np.zeros(len(start), np.int32)
             for j in range(BLOCK):
                 m = live[j]
                 if not m:
