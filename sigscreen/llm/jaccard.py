@@ -12,8 +12,7 @@ share tokens under every order.
 
 Only classes are wanted, so a token's nodes are not expanded into all pairs: in a round each node is compared
 with one representative of its tokens (few unique tokens first), the links found are merged, and tokens
-whose nodes are in one class are finished. Once the pairs that are left are few against the index, or after
-``ROUNDS`` rounds, nodes that are not in their representative's class are compared with the other nodes of
+whose nodes are in one class are finished. After ``ROUNDS`` rounds, nodes that are not in their representative's class are compared with the other nodes of
 their tokens pair by pair, so no link between classes is lost. Size and unique tokens bound the overlap of a
 pair and rule most pairs out before.
 
@@ -31,7 +30,7 @@ from pyspark.sql import functions as F
 
 from .common import _A, _B, NOT_SPACE, Words, gram_hashes, mix, parts, row_key, text_slices, written
 
-SHINGLE, ROUNDS = 5, 2
+SHINGLE, ROUNDS = 5, 3
 U64 = np.uint64
 
 
@@ -262,33 +261,29 @@ def possible(n, rare, m, other_rare):
 def classes(sets: DataFrame, index: DataFrame) -> DataFrame | None:
     """(node, root) of all nodes with a link."""
     edges = roots = tried = None
-    enough = 2 * index.count()
     for turn in range(ROUNDS + 1):
         mine = index.withColumn("root", F.col("node")) if roots is None else index.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        groups = mine.groupBy("token").agg(F.count("*").alias("k"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi")
+        groups = mine.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi").select("token", "rep")
         # nodes that are not in the class of their token's representative
-        apart = written(mine.join(groups.select("token", "k", "rep"), "token").where(F.col("root") != F.col("rep.root")), "apart")
-        cost = apart.groupBy("token").agg((F.count("*") * F.max("k")).cast("double").alias("c")).agg(F.sum("c")).first()[0]
-        if cost is None:
-            break
-        last = turn == ROUNDS or cost <= enough
-        if last:
-            # every pair of two classes has a node that is apart
-            right = mine.select("token", F.col("node").alias("b"), F.col("n").alias("m"), F.col("rare").alias("other_rare"), F.col("root").alias("other"))
-            once = (F.col("other") == F.col("rep.root")) | (F.col("node") < F.col("b"))
-            pairs = apart.join(right, "token").where((F.col("root") != F.col("other")) & once & possible(F.col("n"), F.col("rare"), F.col("m"), F.col("other_rare"))).select(F.col("node").alias("a"), "b").distinct()
-        else:
+        apart = mine.join(groups, "token").where(F.col("root") != F.col("rep.root"))
+        if turn < ROUNDS:
             # each node is compared with one representative in a round
             near = apart.where(possible(F.col("n"), F.col("rare"), F.col("rep.n"), F.col("rep.rare"))).select(F.col("rep.node").alias("a"), F.col("node").alias("b"), F.col("rep.rare").alias("rare"))
             near = near if tried is None else near.join(tried, ["a", "b"], "left_anti")
             pairs = written(near.groupBy("b").agg(F.min(F.struct("rare", "a")).alias("x")).select("x.a", "b"), "pairs")
             tried = pairs if tried is None else tried.unionByName(pairs)
+        else:
+            # every pair of two classes has a node that is apart
+            right = mine.select("token", F.col("node").alias("b"), F.col("n").alias("m"), F.col("rare").alias("other_rare"), F.col("root").alias("other"))
+            once = (F.col("other") == F.col("rep.root")) | (F.col("node") < F.col("b"))
+            rest = apart.join(right, "token").where((F.col("root") != F.col("other")) & once & possible(F.col("n"), F.col("rare"), F.col("m"), F.col("other_rare")))
+            ordered = rest.select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b")).distinct()
+            mirrored = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+            pairs = ordered.join(mirrored, ["a", "b"], "left_anti")
         found = written(verified(pairs, sets), "links")
         if found.limit(1).count():
             edges = found if edges is None else edges.unionByName(found)
             roots = components(edges)
-        if last:
-            break
     return roots
 
 
