@@ -188,7 +188,7 @@ def w14_infection_ratio(spark, sf, percents=(0, 25, 50, 100)):
     n_bad = max(1, bad.count())
     for p in percents:
         copies = -(-total * p // 100 // n_bad)
-        many = bad.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(max(1, copies))))).withColumn("file_id", F.col("copy") * 1_000_000_000 + F.col("file_id")).drop("copy").limit(total * p // 100)
+        many = bad.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("bigint"), F.lit(max(1, copies)).cast("bigint")))).withColumn("file_id", F.col("copy") * 1_000_000_000 + F.col("file_id")).drop("copy").limit(total * p // 100)
         mix = good.limit(total - total * p // 100).unionByName(many).cache()
         size = n_bytes(mix)
         for engine, run in (("screened", lambda: pipeline.scan(mix, c, whole_digests=False).detections.count()), ("exact", lambda: baselines.pattern_scan(mix, c.sigs).count())):
