@@ -1,6 +1,6 @@
 """A corpus pipeline of five operators: each stage reads the rows that its predecessor kept.
 
-Stages: language identification (rows without a learned language go), line dedup (repeated chunks leave the
+Stages: language identification (rows without a learned language go), line dedup (repeated runs of lines leave the
 texts), n-gram Jaccard join (one document of each class stays), benchmark decontamination (contaminated
 documents go), and mixing (documents are sampled to target weights, with their number of copies).
 """
@@ -21,7 +21,7 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = linededup.dedup_lines(docs)
+    out = linededup.dedup_repeats(docs)
     return out.withColumn("n_chars", F.when(F.col("_n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))).select(*docs.columns)
 
 

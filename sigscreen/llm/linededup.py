@@ -1,12 +1,17 @@
-"""Line dedup over content-defined chunks, with DataFrame functions only.
+"""Removal of repeated lines, with DataFrame functions only.
 
-A text's lines are hashed, and a rolling hash over three line hashes ends a chunk where its value is a
-multiple of ``DIVISOR``; so an inserted line moves boundaries only nearby. Chunks of at least two lines
-that occur more than once in the table are removed at all places but the first (smallest id, then
-position). A hash only preselects chunks; equality is decided by grouping on the chunk's text.
+``dedup_repeats``, which the query and the pipeline use, takes every window of ``min_lines`` consecutive
+lines: a line goes if any window over it occurs at an earlier place (smallest id, then position), so that
+all repeated runs of at least ``min_lines`` lines go whole, wherever they begin. Windows are equal if the
+SHA-256 of their lines' SHA-256 is. Each distinct line stays at its first place.
+
+``dedup_lines`` is the rule of ``SQL``, which finds less: a text's lines are hashed, and a rolling hash over
+three line hashes ends a chunk where its value is a multiple of ``DIVISOR``; so an inserted line moves
+boundaries only nearby. Chunks of at least two lines that occur more than once in the table are removed at
+all places but the first. A hash only preselects chunks; equality is decided by grouping on the chunk's text.
 
 Defined results: null texts stay null with no lines; an empty text is one empty line; a text of which
-every chunk is removed becomes empty and its row stays; rows that agree in id and text count as one row
+every line is removed becomes empty and its row stays; rows that agree in id and text count as one row
 and share its result; null ids come first; other columns are carried along.
 """
 
@@ -74,8 +79,34 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     return rest.withColumns({text_col: F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text_col)), "_n_lines": F.when(F.col("_lines").isNull(), 0).otherwise(n).cast("bigint"), "_n_removed": F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint")}).drop("gone", "_lines", "_ends", "_rest")
 
 
+def repeated_windows(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
+    """(_did, _rk, gone): first lines of the windows in each document that occur at an earlier place."""
+    keyed = docs.select(F.col(id_col).alias("_id"), F.split(F.col(text_col), "\n", -1).alias("_lines"), *row_key(id_col, text_col)).where(F.size("_lines") >= min_lines)
+    hashed = keyed.withColumn("_hashes", F.transform("_lines", lambda x: F.sha2(x.cast("binary"), 256))).drop("_lines")
+    digest = lambda i: F.unhex(F.sha2(F.array_join(F.slice("_hashes", i + 1, F.lit(min_lines)), ""), 256))
+    starts = F.sequence(F.lit(0), F.size("_hashes") - min_lines)
+    each = hashed.select("_id", "_did", "_rk", F.explode(F.transform(starts, lambda i: F.struct(i.alias("i"), digest(i).alias("d")))).alias("w")).select("_id", "_did", "_rk", "w.i", "w.d")
+    place = F.struct("_id", "_did", "_rk", "i")
+    first = each.groupBy("d").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("d", "first")
+    return each.join(first, "d").where(~place.eqNullSafe(F.col("first"))).groupBy("_did", "_rk").agg(F.collect_set("i").alias("gone"))
+
+
+def dedup_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
+    """``docs`` without the lines of repeated windows, and ``_n_lines`` and ``_n_removed``."""
+    gone = repeated_windows(docs, id_col=id_col, text_col=text_col, min_lines=min_lines)
+    key, rk = row_key(id_col, text_col)
+    joined = docs.withColumns({"_did": key, "_rk": rk}).join(gone, ["_did", "_rk"], "left").drop("_did", "_rk")
+    cut = F.col("gone").isNotNull()
+    lines = joined.withColumn("_lines", F.split(F.col(text_col), "\n", -1))
+    covered = F.flatten(F.transform("gone", lambda i: F.sequence(i, i + (min_lines - 1))))
+    kept = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), covered)
+    rest = lines.withColumn("_rest", F.when(cut, F.transform(kept, lambda j: F.get("_lines", j))))
+    n = F.when(F.col("_lines").isNull(), 0).otherwise(F.size("_lines")).cast("bigint")
+    return rest.withColumns({text_col: F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text_col)), "_n_lines": n, "_n_removed": F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint")}).drop("gone", "_lines", "_rest")
+
+
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    out = dedup_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
     return out.select("doc_id", F.col("_n_lines").alias("n_lines"), F.col("_n_removed").alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 

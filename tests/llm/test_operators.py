@@ -237,6 +237,38 @@ def test_line_dedup(spark):
     assert linededup.dedup_lines(docs.limit(0)).count() == 0
 
 
+def test_line_dedup_finds_all_repeated_runs(spark, tmp_path):
+    r = random.Random(10)
+    lines = ["", *(f"line {i}" for i in range(60))]
+    texts = [None, "", "a", "\n\n\n"] + ["\n".join(r.choice(lines) for _ in range(r.randint(1, 25))) for _ in range(40)]
+    run = ["short", "run"]  # in other surroundings each time
+    texts += ["\n".join([f"x{i}", *run, f"y{i}"]) for i in range(6)] + [texts[9], texts[9]]
+    docs = spark.createDataFrame([*enumerate(texts), (9, texts[9]), (None, texts[12])], "doc_id bigint, text string")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+
+    # every earlier run of at least two lines, compared line by line
+    want, before = {}, []
+    for i, t in [(None, texts[12]), *enumerate(texts)]:
+        own, gone = t.split("\n") if t is not None else [], set()
+        for k in range(len(own)):
+            for other, limit in [*((x, len(x)) for x in before), (own, k)]:
+                for j in range(limit):
+                    n = 0
+                    while k + n < len(own) and j + n < len(other) and own[k + n] == other[j + n]:
+                        n += 1
+                    if n > 1:
+                        gone.update(range(k, k + n))
+        want[i] = len(own), len(gone), hashlib.sha256("\n".join(x for k, x in enumerate(own) if k not in gone).encode()).hexdigest()
+        before.append(own)
+    got = linededup.op8_line_dedup(spark, str(tmp_path)).collect()
+    assert len(got) == len(texts) + 2 and all((x.n_lines, x.n_removed, x.kept_sha256) == want[x.doc_id] for x in got)
+    assert want[len(texts) - 1][1] == len(texts[9].split("\n")) and all(want[44 + i][1] == 2 for i in range(1, 6))
+    out = linededup.dedup_repeats(docs).select("text").collect()
+    left = {x for t in out if t.text is not None for x in t.text.split("\n")}
+    assert left >= {x for t in texts if t is not None for x in t.split("\n")}
+    assert linededup.dedup_repeats(docs.limit(0)).count() == 0
+
+
 def test_mixing(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     target = {"lang": {"en": 0.25, "fr": 0.25, "de": 0.25, "es": 0.25, "none": 0.5}}
