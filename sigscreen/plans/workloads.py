@@ -180,21 +180,59 @@ def w13_latency(spark, sf):
     return t.select("client_id", *(F.round(models.latency(F.col("total_bytes"), rtt, 1e6), 6).alias(f"sec_{name}") for name, rtt in (("local", 0.001), ("wan", 0.5))))
 
 
+SLOTS = 1000
+
+
+def sizes_by_slot(files: DataFrame) -> list[tuple[int, int]]:
+    """Files and bytes by slot, which is a hash of the file's number."""
+    found = {r.slot: (r.n, r.b or 0) for r in files.groupBy(slot().alias("slot")).agg(F.count("*").alias("n"), F.sum(F.octet_length("content")).alias("b")).collect()}
+    return [found.get(i, (0, 0)) for i in range(SLOTS)]
+
+
+def slot():
+    return F.pmod(F.xxhash64("file_id"), F.lit(SLOTS))
+
+
+def replicated(files: DataFrame, sizes: list[tuple[int, int]], times: float) -> tuple[DataFrame, int, int]:
+    """Every file ``int(times)`` times, and for the rest the first slots once more, up to where their bytes
+    come closest to it; with the number of files and of bytes."""
+    whole = int(times)
+    want, have, cut = (times - whole) * sum(b for _, b in sizes), 0, 0
+    while cut < SLOTS and have + sizes[cut][1] / 2 < want:
+        have += sizes[cut][1]
+        cut += 1
+    copies = F.lit(whole) + F.when(slot() < cut, 1).otherwise(0)
+    many = files.withColumn("copy", F.explode(F.sequence(F.lit(1), copies))) if whole else files.where(slot() < cut).withColumn("copy", F.lit(1))
+    many = many.withColumn("file_id", F.col("copy").cast("bigint") * (1 << 40) + F.col("file_id")).drop("copy")
+    return many, *(whole * sum(x[i] for x in sizes) + sum(x[i] for x in sizes[:cut]) for i in (0, 1))
+
+
+def infected_mix(bad: DataFrame, good: DataFrame, bad_sizes: list, good_sizes: list, pct: int) -> tuple[DataFrame, int, int, int]:
+    """All clean and infected files, the side that is too small replicated until infected files have ``pct`` %
+    of the bytes, with the number of files, of bytes and of infected bytes. 0 and 100 have one side only, the
+    latter with as many bytes as there are clean ones; if a side has no bytes, the mix is the other side."""
+    b, g = (sum(n for _, n in x) for x in (bad_sizes, good_sizes))
+    if not b or not g or pct in (0, 100):
+        times = (1, 0) if not g else (0, 1) if not b or not pct else (max(1.0, g / b), 0)
+    else:
+        ratio = pct * g / ((100 - pct) * b)
+        times = (ratio, 1) if ratio >= 1 else (1, 1 / ratio)
+    (x, nx, bx), (y, ny, by) = replicated(bad, bad_sizes, times[0]), replicated(good, good_sizes, times[1])
+    return x.unionByName(y) if nx and ny else x if nx else y, nx + ny, bx + by, bx
+
+
 @workload
-def w14_infection_ratio(spark, sf, percents=(0, 25, 50, 100)):
+def w14_infection_ratio(spark, sf, percents=(0, 10, 25, 50, 75, 100)):
     bad_ids = q.truth(spark, sf).select("file_id").distinct()
     bad, good = (q.docs(spark, sf).join(bad_ids, "file_id", how).cache() for how in ("left_semi", "left_anti"))
-    c, out, total = q.cat(spark, sf), [], 200
-    n_bad = max(1, bad.count())
+    c, out = q.cat(spark, sf), []
+    sizes = sizes_by_slot(bad), sizes_by_slot(good)
     for p in percents:
-        copies = -(-total * p // 100 // n_bad)
-        many = bad.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("bigint"), F.lit(max(1, copies)).cast("bigint")))).withColumn("file_id", F.col("copy") * 1_000_000_000 + F.col("file_id")).drop("copy").limit(total * p // 100)
-        mix = good.limit(total - total * p // 100).unionByName(many).cache()
-        size = n_bytes(mix)
+        mix, n, size, infected = infected_mix(bad, good, *sizes, p)
         for engine, run in (("screened", lambda: pipeline.scan(mix, c, whole_digests=False).detections.count()), ("exact", lambda: baselines.pattern_scan(mix, c.sigs).count())):
             t = metrics.throughput(run, size, 2)
-            out.append((p, engine, size, t["mb_s"]))
-    return rows(spark, out, "pct int, engine string, bytes bigint, mb_s double")
+            out.append((p, engine, size, t["mb_s"], n, infected))
+    return rows(spark, out, "pct int, engine string, bytes bigint, mb_s double, n_files bigint, infected_bytes bigint")
 
 
 @workload

@@ -11,7 +11,7 @@ from sigscreen.functions.hashing import FilterParams, gram_hashes, np_table, tab
 from sigscreen.operators import baselines, metrics, narrow, screen
 from sigscreen.operators.catalogue import compile_catalogue, parse_pattern, with_runs
 from sigscreen.operators.kernels import AhoCorasick, Screen, WuManber, roll_hash
-from sigscreen.plans import pipeline
+from sigscreen.plans import pipeline, workloads
 
 P4 = FilterParams(1 << 10, 1 << 12, 2, 4, 4)
 
@@ -139,3 +139,30 @@ def test_window_fpr_close_to_model():
     want = models.window_fpr(150, p) * scan.windows
     assert abs(hits - want) < 6 * np.sqrt(want) + 0.25 * want
     assert scan.near_probes >= scan.windows and scan.far_probes < scan.near_probes
+
+
+def test_infection_mix_holds_all_files(spark):
+    r = random.Random(14)
+    bad = files_of(spark, [(i, bytes(r.randint(50, 150))) for i in range(30)])
+    good = files_of(spark, [(1000 + i, bytes(r.randint(50, 150))) for i in range(900)])
+    sizes = workloads.sizes_by_slot(bad), workloads.sizes_by_slot(good)
+    for flip in (False, True):
+        pair, by = ((good, bad), sizes[::-1]) if flip else ((bad, good), sizes)
+        left = {x.file_id for x in pair[0].collect()}
+        for pct in (0, 10, 25, 50, 75, 100):
+            mix, n, size, infected = workloads.infected_mix(*pair, *by, pct)
+            got = [(x.file_id, len(x.content)) for x in mix.collect()]
+            of = {i % (1 << 40) for i, _ in got}
+            assert len({i for i, _ in got}) == len(got) == n and sum(b for _, b in got) == size
+            assert infected == sum(b for i, b in got if i % (1 << 40) in left) and abs(infected / size - pct / 100) < 0.005
+            assert of >= (left if pct else set()) and len(of) == (900 if flip else 30) * (pct > 0) + (30 if flip else 900) * (pct < 100)
+    none = bad.limit(0)
+    assert workloads.infected_mix(none, good, workloads.sizes_by_slot(none), sizes[1], 25)[1:] == (900, sum(b for _, b in sizes[1]), 0)
+
+
+def test_infection_ratio_uses_whole_tables(spark):
+    sf = "/root/testdata/sf0.001"
+    got = {(x.pct, x.engine): x for x in workloads.W["w14_infection_ratio"](spark, sf).collect()}
+    all_bytes = workloads.n_bytes(workloads.q.docs(spark, sf))
+    assert {p for p, _ in got} == {0, 10, 25, 50, 75, 100}
+    assert all(got[p, "exact"].bytes >= all_bytes for p in (10, 25, 50, 75))
