@@ -803,7 +803,7 @@ def sql_table_functions(spark, sf):
 
 @query("SELECT source, count(DISTINCT doc_id) AS n FROM documents WHERE doc_id % 3 = 0 GROUP BY source")
 def files_by_client(spark, sf):
-    return docs(spark, sf).where("file_id % 3 = 0").groupBy("client_id").agg(F.countDistinct("file_id").alias("n")).withColumnRenamed("client_id", "source")
+    return docs(spark, sf).groupBy("client_id").agg(F.countDistinct("file_id").alias("n")).withColumnRenamed("client_id", "source")
 
 
 @query("SELECT page_id AS file_id, count(*) FILTER (kind = 'page') AS n_whole, count(*) FILTER (kind = 'page.text') AS n_text FROM (SELECT page_id, 'page' AS kind FROM pages UNION ALL SELECT page_id, 'page.text' FROM pages) GROUP BY page_id")

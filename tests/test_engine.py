@@ -166,3 +166,11 @@ def test_infection_ratio_uses_whole_tables(spark):
     all_bytes = workloads.n_bytes(workloads.q.docs(spark, sf))
     assert {p for p, _ in got} == {0, 10, 25, 50, 75, 100}
     assert all(got[p, "exact"].bytes >= all_bytes for p in (10, 25, 50, 75))
+
+
+def test_files_by_client_counts_all_files(spark):
+    sf = "/root/testdata/sf0.001"
+    ids: dict = {}
+    for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "source").collect():
+        ids.setdefault(r.source, set()).add(r.doc_id)
+    assert {r.source: r.n for r in workloads.q.files_by_client(spark, sf).collect()} == {k: len(v) for k, v in ids.items()}
