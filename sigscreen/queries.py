@@ -793,11 +793,11 @@ def stream_echo(spark, sf):
 
 @query(f"WITH {LIT}, {sql_grams(12)}, {TABLES} SELECT sig_id, pos, {sql_hash('t1')} AS h FROM grams, tab WHERE sig_id < 5")
 def sql_table_functions(spark, sf):
-    """Windows and hashes of some signatures through the registered SQL functions."""
+    """Windows and hashes of all signatures through the registered SQL functions."""
     from .functions.register import register
 
     register(spark)
-    lits(spark, sf).where("sig_id < 5").selectExpr("sig_id", "unhex(pattern) AS body").createOrReplaceTempView("sigscreen_lits")
+    lits(spark, sf).selectExpr("sig_id", "unhex(pattern) AS body").createOrReplaceTempView("sigscreen_lits")
     return spark.sql("SELECT sig_id, g.pos, roll_hash(g.gram, 1) AS h FROM sigscreen_lits, LATERAL grams(body, 12) g")
 
 

@@ -174,3 +174,11 @@ def test_files_by_client_counts_all_files(spark):
     for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "source").collect():
         ids.setdefault(r.source, set()).add(r.doc_id)
     assert {r.source: r.n for r in workloads.q.files_by_client(spark, sf).collect()} == {k: len(v) for k, v in ids.items()}
+
+
+def test_table_functions_see_all_signatures(spark):
+    sf = "/root/testdata/sf0.001"
+    want = []
+    for r in spark.read.parquet(f"{sf}/benchmark.parquet").where("text is not null and text <> ''").collect():
+        want += [(r.item_id, i, h) for i, h in enumerate(direct(r.text.encode(), 12, 1))]
+    assert sorted(map(tuple, workloads.q.sql_table_functions(spark, sf).collect())) == sorted(want)
