@@ -235,19 +235,27 @@ def w14_infection_ratio(spark, sf, percents=(0, 10, 25, 50, 75, 100)):
     return rows(spark, out, "pct int, engine string, bytes bigint, mb_s double, n_files bigint, infected_bytes bigint")
 
 
+WINDOWS = (6, 8, 10, 12, 14, 16)
+
+
 @workload
-def w15_document_frequency(spark, sf):
-    return q.fpr_df_ablation(spark, sf)
+def w15_document_frequency(spark, sf, windows=WINDOWS[:4]):
+    return q._union(q._fpr(spark, sf, w, use_df) for w in windows for use_df in (False, True))
 
 
 @workload
-def w16_cross_validation(spark, sf):
-    return q.fpr_cv10(spark, sf).agg(F.lit(q.CV_W).alias("w"), F.avg("fpr").alias("avg_fpr"), F.max("fpr").alias("max_fpr"))
+def w16_cross_validation(spark, sf, windows=WINDOWS):
+    """False positives over ten folds, and the signatures without a window that clean files do not have."""
+    s, out = cat_.with_runs(q.lits(spark, sf)), []
+    for w in windows:
+        left = cat_.route(s, q._fragments(spark, sf, w, True), w).where("route = 'residual'").agg(F.count("*").alias("n_residual"))
+        out.append(q.cv10(spark, sf, w).agg(F.lit(w).alias("w"), F.avg("fpr").alias("avg_fpr"), F.max("fpr").alias("max_fpr")).crossJoin(F.broadcast(left)))
+    return q._union(out)
 
 
 @workload
-def w17_window(spark, sf):
-    return q.fpr_window_sweep(spark, sf)
+def w17_window(spark, sf, windows=WINDOWS):
+    return q._union(q._fpr(spark, sf, w, True) for w in windows)
 
 
 @workload

@@ -511,12 +511,16 @@ CV_W = 8
 
 @query(f"WITH {LIT}, {FOUND}, {CLEAN}, {sql_grams(CV_W)}, cw AS (SELECT DISTINCT file_id, file_id % 10 AS fold, substr(x, 2 * i + 1, {2 * CV_W}) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - {CV_W} + 1)) AS i FROM clean WHERE length(x) // 2 >= {CV_W})), pres AS (SELECT DISTINCT gram, fold FROM cw WHERE gram IN (SELECT gram FROM grams)), folds AS (SELECT unnest(range(0, 10)) AS fold), fr AS (SELECT fold, sig_id, arg_min(gram, pos) AS gram FROM folds, grams WHERE NOT EXISTS (SELECT 1 FROM pres WHERE pres.gram = grams.gram AND pres.fold <> folds.fold) GROUP BY ALL), s AS (SELECT DISTINCT cw.file_id, cw.fold FROM cw JOIN fr ON cw.gram = fr.gram AND cw.fold = fr.fold), r AS (SELECT c.file_id % 10 AS fold, count(*) AS n_clean, count(s.file_id) AS n_false FROM clean c LEFT JOIN s ON s.file_id = c.file_id GROUP BY ALL) SELECT fold, n_clean, n_false, round(n_false / n_clean, 9) AS fpr FROM r")
 def fpr_cv10(spark, sf):
+    return cv10(spark, sf, CV_W)
+
+
+def cv10(spark, sf, w):
     """False positives on each tenth of the clean files, with document frequencies of the other nine. One
     pass finds which windows occur in which folds; each fold then leaves out its own."""
     c = clean(spark, sf)
-    grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), CV_W)
-    p = FilterParams(1 << 20, 1 << 22, 2, 4, CV_W)
-    h = cat_.hashed_fragments(grams.select("gram").distinct(), CV_W)
+    grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
+    p = FilterParams(1 << 20, 1 << 22, 2, 4, w)
+    h = cat_.hashed_fragments(grams.select("gram").distinct(), w)
     maps = bitvec.to_bitmaps(bitvec.set_bits(h, positions(F.col("h1"), F.col("h2"), p, "x")))
     got = screen.screen_with(spark, c, p, bitvec.to_words(maps, "x_near", p.near_bits), bitvec.to_words(maps, "x_far", p.far_bits), with_gram=True).where("off is not null")
     seen = got.select("file_id", "gram").distinct().join(grams.select("gram").distinct(), "gram", "left_semi").withColumn("fold", F.col("file_id") % 10).cache()

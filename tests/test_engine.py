@@ -182,3 +182,16 @@ def test_table_functions_see_all_signatures(spark):
     for r in spark.read.parquet(f"{sf}/benchmark.parquet").where("text is not null and text <> ''").collect():
         want += [(r.item_id, i, h) for i, h in enumerate(direct(r.text.encode(), 12, 1))]
     assert sorted(map(tuple, workloads.q.sql_table_functions(spark, sf).collect())) == sorted(want)
+
+
+def test_window_sweeps_are_whole(spark):
+    sf = "/root/testdata/sf0.001"
+    bodies = [r.text.encode() for r in spark.read.parquet(f"{sf}/benchmark.parquet").where("text is not null and text <> ''").collect()]
+    safe = [bytes(r.content) for r in workloads.q.clean(spark, sf).collect()]
+    cv = {r.w: r for r in workloads.W["w16_cross_validation"](spark, sf).collect()}
+    assert sorted(cv) == [6, 8, 10, 12, 14, 16]
+    for w in cv:
+        seen = {d[i : i + w] for d in safe for i in range(len(d) - w + 1)}
+        assert cv[w].n_residual == sum(all(b[i : i + w] in seen for i in range(len(b) - w + 1)) for b in bodies)
+    assert sorted(r.w for r in workloads.W["w17_window"](spark, sf).collect()) == [6, 8, 10, 12, 14, 16]
+    assert sorted((r.w, r.use_df) for r in workloads.W["w15_document_frequency"](spark, sf).collect()) == [(w, u) for w in (6, 8, 10, 12) for u in (False, True)]
