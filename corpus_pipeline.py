@@ -1,6 +1,6 @@
 """A corpus pipeline of five operators: each stage reads the rows that its predecessor kept.
 
-Stages: language identification (rows without a learned language go), line dedup (repeated runs of lines leave the
+Stages: language identification (rows without a language go, null labels are filled), line dedup (repeated runs of lines leave the
 texts), n-gram Jaccard join (one document of each class stays), benchmark decontamination (contaminated
 documents go), and mixing (documents are sampled to target weights, with their number of copies).
 """
@@ -15,9 +15,10 @@ from sigscreen.llm.common import written
 
 
 def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows whose text parses better in one language than in the others, and better than byte by byte."""
     model = language.train(docs.where(~language.held_out()))
-    found = language.identify(docs, model, keep=tuple(docs.columns), pred_col="_pred", score_col="_score")
-    return found.where("_pred <> 'und'").select(*docs.columns)
+    found = language.identify(docs, model, keep=tuple(docs.columns), pred_col="_pred", score_col="_score", fewer_col="_fewer")
+    return found.where("_pred <> 'und' and _score > 0 and _fewer").withColumn("lang", F.coalesce("lang", "_pred")).select(*docs.columns)
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

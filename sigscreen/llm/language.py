@@ -129,8 +129,12 @@ class Model:
         return out, size
 
     def predict(self, texts: list[bytes]) -> tuple[list[str], np.ndarray]:
+        return self.judged(texts)[:2]
+
+    def judged(self, texts: list[bytes]) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """Languages and scores, and whether the language found has fewer pieces than the text has bytes."""
         if not self.langs:
-            return ["und"] * len(texts), np.zeros(len(texts))
+            return ["und"] * len(texts), np.zeros(len(texts)), np.zeros(len(texts), bool)
         cost, size = self.pieces(texts)
         best = cost.argmin(1)
         first = cost[np.arange(len(texts)), best]
@@ -139,11 +143,12 @@ class Model:
             score = 1 - first / np.maximum(rest, 1e-9)
         else:
             score = 1 / (1 + first / np.maximum(size, 1))
+        fewer = np.rint(first / np.array(self.log)[best]) < size
         names = [self.langs[b] for b in best]
         for i, t in enumerate(texts):
             if not size[i] or (not has_ascii_letter(t) and not any(c.isalpha() for c in t.decode(errors="replace"))):
                 names[i], score[i] = "und", 0.0
-        return names, np.clip(score, 0, 1)
+        return names, np.clip(score, 0, 1), fewer
 
 
 _LETTERS = bytes(range(65, 91)) + bytes(range(97, 123))
@@ -167,18 +172,20 @@ def train(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", la
     return Model(samples)
 
 
-def identify(docs: DataFrame, model: Model, *, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), pred_col: str = "lang_pred", score_col: str = "score") -> DataFrame:
-    """The columns ``keep`` with the predicted language and its score; only the text is an input."""
+def identify(docs: DataFrame, model: Model, *, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), pred_col: str = "lang_pred", score_col: str = "score", fewer_col: str | None = None) -> DataFrame:
+    """The columns ``keep`` with the predicted language and its score, and with ``fewer_col`` whether it has
+    fewer pieces than the text has bytes; only the text is an input."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     kept = [docs.schema[c] for c in keep]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept), f"`{pred_col}` string, `{score_col}` double"])
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept), f"`{pred_col}` string, `{score_col}` double", *([f"`{fewer_col}` boolean"] if fewer_col else [])])
 
     def run(batches):
         model = shared.value
         for batch, texts in text_slices(batches, text_col):
-            names, score = model.predict(texts)
+            names, score, fewer = model.judged(texts)
             cols = [batch.column(batch.schema.get_field_index(f.name)) for f in kept]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(names, pa.string()), pa.array(score, pa.float64())], names=[*(f.name for f in kept), pred_col, score_col])
+            more = [(pred_col, pa.array(names, pa.string())), (score_col, pa.array(score, pa.float64()))] + ([(fewer_col, pa.array(fewer, pa.bool_()))] if fewer_col else [])
+            yield pa.RecordBatch.from_arrays([*cols, *(x for _, x in more)], names=[*(f.name for f in kept), *(n for n, _ in more)])
 
     need = [c for c in keep if c != text_col]
     return docs.select(*need, text_col).mapInArrow(run, schema)

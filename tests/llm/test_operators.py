@@ -321,3 +321,21 @@ def test_pipeline(spark):
     classes = brute_classes([r.text for r in out])
     assert all(i == c for i, _, c in classes)
     assert columns == [f.name for f in docs.schema]
+
+
+def test_language_stage_decides_by_parsing(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    clean = {r.doc_id for r in docs.where("length(text) > 20 and text rlike '[a-z]{3}'").collect()}
+    longest = docs.where("lang = 'en'").orderBy(F.desc("n_chars")).first()
+    odd = [(10**9, "\u10d0\u10d1\u10d2 \u10d3\u10d4\u10d5", None), (10**9 + 1, longest.text, None), (10**9 + 2, "1 2 3", None), (10**9 + 3, None, None)]
+    more = spark.createDataFrame([(i, t, lang, "s", len(t or "")) for i, t, lang in odd], docs.select("doc_id", "text", "lang", "source", "n_chars").schema)
+    both = docs.select(*more.columns).unionByName(more)
+    got = {r.doc_id: r.lang for r in corpus_pipeline.keep_identified(spark, both, "").collect()}
+    assert set(got) >= clean | {10**9 + 1} and not set(got) & {10**9, 10**9 + 2, 10**9 + 3}
+    assert got[10**9 + 1] == "en" and None not in got.values()
+    assert all(got[r.doc_id] == r.lang for r in docs.where("lang is not null").collect() if r.doc_id in got)
+    # two languages with one training text: a tie
+    same = language.Model({"a": b"one two three four", "b": b"one two three four"})
+    assert same.predict([b"two three"])[1][0] == 0
