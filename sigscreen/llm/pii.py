@@ -33,14 +33,15 @@ BASE = {
 OCTETS = r"^0*(?:[0-9]|[1-9][0-9]|1[0-9]{2}|2[0-4][0-9]|25[0-5])(?:\.0*(?:[0-9]|[1-9][0-9]|1[0-9]{2}|2[0-4][0-9]|25[0-5])){3}$"
 
 #: Further kinds in the order of the result, each with the pattern of its candidates. All begin at a
-#: place that ``_FREE`` allows, so that the common case is rejected by one look behind.
-_FREE = r"(?<![A-Za-z0-9_/+:.-])"
+#: place that ``_FREE`` allows, so that the common case is rejected by one look behind. A colon may stand
+#: before all kinds but hardware ids, which have colons inside.
+_FREE = r"(?<![A-Za-z0-9_/+.-])"
 MORE = {
-    "secret": r"(?=[A-Za-z_/+-]{0,64}[0-9])(?=[0-9_/+-]{0,64}[A-Za-z])[A-Za-z0-9_/+-]{24,512}+(?![A-Za-z0-9_/+-])",
+    "secret": r"(?=[A-Za-z_/+-]{0,64}[0-9])(?=[0-9_/+-]{0,64}[A-Za-z])[A-Za-z0-9_/+-]{24,}+",
     "spelled": r"[A-Za-z0-9._-]{1,64}+ [(\[]at[)\]] [A-Za-z0-9-]{1,64}+ [(\[]dot[)\]] [A-Za-z]{2,24}+(?![A-Za-z0-9])",
     "national": r"[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "iban": r"[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}+(?![A-Za-z0-9])",
-    "mac": r"(?:[0-9A-Fa-f]{2}:){5}[0-9A-Fa-f]{2}(?![0-9A-Fa-f:])",
+    "mac": r"(?<!:)(?:[0-9A-Fa-f]{2}:){5}[0-9A-Fa-f]{2}(?![0-9A-Fa-f:])",
 }
 ANY_MORE = _FREE + "(?:" + "|".join(MORE[k] for k in ("iban", "mac", "national", "secret", "spelled")) + ")"
 KINDS = [*BASE, *MORE]

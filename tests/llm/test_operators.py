@@ -204,6 +204,18 @@ def test_matroska(spark, texts):
     assert matroska.packet_table(matroska.media(table(spark, texts))).count() > len(texts)
 
 
+def test_pii_candidates_after_a_colon(spark):
+    key, long = "0123456789abcdef" * 2, "a1" * 400
+    spans = {"national": "ssn:123-45-6789", "iban": "IBAN:DE44500105175407324931", "secret": f"api_key:{key}"}
+    texts = [*spans.values(), f"token {long}", "x 00:11:22:33:44:55 y", "x:00:11:22:33:44:55", "00:11:22:33:44:55:66"]
+    found = pii.with_base(table(spark, texts), F.col("text"), ["doc_id", "text"])
+    got = {r.text: [(k, m.span) for m, k in zip(r._more, r.kinds)] for r in found.withColumn("kinds", F.transform("_more", lambda m: pii.kind_of(m["span"]))).collect()}
+    for kind, t in spans.items():
+        assert got[t] == [(kind, t.split(":")[1])]
+    assert got[texts[3]] == [("secret", long)]
+    assert got[texts[4]] == [("mac", "00:11:22:33:44:55")] and not got[texts[5]] and not got[texts[6]]
+
+
 def test_line_dedup(spark):
     r = random.Random(9)
     lines = [f"line {i}" for i in range(12)]
