@@ -1,24 +1,26 @@
 """N-gram Jaccard join with several global token orders.
 
 Sets of 5-word shingles (64-bit hashes) link at similarity 0.75 or more. Equal sets are one node, named by
-a hash of the set. Three total orders of the tokens filter the pairs: if two sets link, their prefixes
-share tokens under every order.
+64 bits of a hash of 128; sets that agree in the first 64 bits only are found and named by the others. If two
+sets link, their prefixes share tokens under every total order of the tokens. The filters of several orders
+are intersected before any set is read:
 
 1. By hash: each node sends its prefix, lengthened so that linked nodes share at least n/16 tokens, to
    buckets that find tokens with two nodes or more. Nodes below that number have no link and are done.
-2. By frequency among the remaining nodes, rarest first: an index on the prefix tokens that are not
-   unique gives the candidate pairs.
-3. By the reversed bits of the hash: checked on the two sets of a candidate pair before they are compared.
+2. By frequency among the remaining nodes, rarest first, and
+3. by the reversed bits of the hash, tokens of one node first: two indexes of prefix tokens that several
+   nodes have. Candidates must meet in both.
 
-Only classes are wanted, so a token's nodes are not expanded into all pairs: in a round each node is compared
-with one representative of its tokens (few unique tokens first), the links found are merged, and tokens
-whose nodes are in one class are finished. After ``ROUNDS`` rounds, nodes that are not in their representative's class are compared with the other nodes of
-their tokens pair by pair, so no link between classes is lost. Size and unique tokens bound the overlap of a
-pair and rule most pairs out before.
+Only classes are wanted, so the nodes of a token are not expanded into all pairs. For ``ROUNDS`` rounds each
+node is compared with one representative that it meets in both indexes (few unique tokens first) and the links found are
+merged. Then no link may be left out: nodes of a token go to the token's representative as a group, and nodes that are in
+one group of each index form a cell. Cells of a single class are done; in the others, nodes outside the
+largest class are compared with all nodes in blocks of bounded size, whose overlaps are one product of
+matrices, and a block gives a spanning forest of its links, not its pairs.
 
 Defined results: documents without words are empty sets, linked with nothing; with fewer than five words
 the whole sequence is one shingle; null ids never name a class unless all its ids are null; repeated rows
-are linked as copies. Sets are compared by 64-bit hashes of their shingles.
+are linked as copies; other columns may have any name. Shingles are compared by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -30,7 +32,9 @@ from pyspark.sql import functions as F
 
 from .common import _A, _B, NOT_SPACE, Words, gram_hashes, mix, parts, row_key, text_slices, written
 
-SHINGLE, ROUNDS = 5, 3
+SHINGLE, ROUNDS = 5, 2
+BLOCK_ROWS, BLOCK_TOKENS = 1024, 1 << 20  # of one side of a block of comparisons; of the other side, four times as many
+BUCKET_TOKENS = 1 << 20
 U64 = np.uint64
 
 
@@ -50,13 +54,20 @@ def shingle_sets(texts: list[bytes], k: int = SHINGLE) -> list[np.ndarray]:
     return out
 
 
-def node_of(tokens: np.ndarray) -> int:
-    """A signed 64-bit name of a set; 0 only for the empty one."""
+def names_of(tokens: np.ndarray) -> tuple[int, int]:
+    """Two signed 64-bit hashes of a set; 0 only for the empty one."""
     if not len(tokens):
-        return 0
+        return 0, 0
     with np.errstate(over="ignore"):
-        x = mix(np.array([np.add.reduce(mix(tokens * _B)) + U64(len(tokens)) * _A]))
-    return int(x.view(np.int64)[0]) or 1
+        x = mix(np.array([np.add.reduce(mix(tokens * _B)) + U64(len(tokens)) * _A, np.add.reduce(mix(tokens + _A)) + U64(len(tokens)) * _B]))
+    a, b = x.view(np.int64).tolist()
+    return a or 1, b or 1
+
+
+def node_of(tokens: np.ndarray, odd: set[int] = frozenset()) -> int:
+    """The name of a set: its first hash, or the second one where the first is one of ``odd``."""
+    a, b = names_of(tokens)
+    return b if a in odd else a
 
 
 def overlap_needed(n):
@@ -86,26 +97,27 @@ def _blob(x: np.ndarray) -> bytes:
 
 
 def node_table(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(_id, _did, _rk, n, node) per document."""
+    """(_id, _did, _rk, n, node, more) per document; the last two name its set."""
     field = docs.schema[id_col]
     keyed = docs.select(F.col(id_col).alias("_id"), *row_key(id_col, text_col), F.col(text_col).alias("text"))
 
     def run(batches):
         for batch, texts in text_slices(batches):
             sets = shingle_sets(texts)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array([len(s) for s in sets], pa.int64()), pa.array([node_of(s) for s in sets], pa.int64())], names=["_id", "_did", "_rk", "n", "node"])
+            names = [names_of(s) for s in sets]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array([len(s) for s in sets], pa.int64()), *(pa.array([x[k] for x in names], pa.int64()) for k in (0, 1))], names=["_id", "_did", "_rk", "n", "node", "more"])
 
-    return written(keyed.mapInArrow(run, f"_id {field.dataType.simpleString()}, _did string, _rk bigint, n bigint, node bigint"), "jaccard-nodes")
+    return written(keyed.mapInArrow(run, f"_id {field.dataType.simpleString()}, _did string, _rk bigint, n bigint, node bigint, more bigint"), "jaccard-nodes")
 
 
-def in_play(docs: DataFrame, text_col: str, buckets: int) -> DataFrame:
+def in_play(docs: DataFrame, text_col: str, buckets: int, odd: set[int] = frozenset()) -> DataFrame:
     """(node, shared): an upper estimate, never too low, of the tokens in a node's first prefix that
     another node has too. A bucket gets 32 bits of a token; equal tokens of one slice travel once."""
 
     def run(batches):
         rng = 0
         for _, texts in text_slices(batches, text_col):
-            sets = {node_of(s): s for s in shingle_sets(texts) if len(s)}
+            sets = {node_of(s, odd): s for s in shingle_sets(texts) if len(s)}
             if not sets:
                 continue
             nodes = np.array(list(sets), np.int64)
@@ -154,8 +166,9 @@ def in_play(docs: DataFrame, text_col: str, buckets: int) -> DataFrame:
     return packed.groupBy("bucket").applyInArrow(count, "node bigint, shared bigint").groupBy("node").agg(F.sum("shared").alias("shared"))
 
 
-def frequency_prefixes(sets: DataFrame, buckets: int) -> DataFrame:
-    """(token, node, n, rare): the prefix tokens, rarest first, that more than one node has."""
+def prefix_index(sets: DataFrame, buckets: int) -> DataFrame:
+    """(by, token, node, n, rare): the prefix tokens that more than one node has, by frequency (0) and by
+    reversed bits (1)."""
 
     def deal(batches):
         for batch in batches:
@@ -183,7 +196,8 @@ def frequency_prefixes(sets: DataFrame, buckets: int) -> DataFrame:
         nodes, tokens, k, side = nodes[order], tokens[order], k[order], side[order]
         cut = np.flatnonzero(np.diff(side, prepend=-1)) if len(side) else np.zeros(0, np.int64)
         ends = [*cut[1:].tolist(), len(side)]
-        return pa.table({"side": pa.array(side[cut], pa.int64()), "nodes": pa.array([_blob(nodes[a:z]) for a, z in zip(cut, ends)] if len(cut) else [], pa.binary()), "tokens": pa.array([_blob(tokens[a:z]) for a, z in zip(cut, ends)] if len(cut) else [], pa.binary()), "k": pa.array([_blob(k[a:z].astype(np.int64)) for a, z in zip(cut, ends)] if len(cut) else [], pa.binary()), "sizes": pa.nulls(len(cut), pa.binary())})
+        blobs = [pa.array([_blob(x[a:z]) for a, z in zip(cut, ends)] if len(cut) else [], pa.binary()) for x in (nodes, tokens, k.astype(np.int64))]
+        return pa.table([pa.array(side[cut], pa.int64()), *blobs, pa.nulls(len(cut), pa.binary())], names=["side", "nodes", "tokens", "k", "sizes"])
 
     def sizes(batches):
         for batch in batches:
@@ -192,11 +206,12 @@ def frequency_prefixes(sets: DataFrame, buckets: int) -> DataFrame:
             rows = [(int(s), _blob(nodes[side == s]), _blob(n[side == s])) for s in np.unique(side)]
             if rows:
                 c = list(zip(*rows))
-                yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int64()), pa.array(c[1], pa.binary()), pa.nulls(len(rows), pa.binary()), pa.nulls(len(rows), pa.binary()), pa.array(c[2], pa.binary())], names=["side", "nodes", "tokens", "k", "sizes"])
+                none = pa.nulls(len(rows), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int64()), pa.array(c[1], pa.binary()), none, none, pa.array(c[2], pa.binary())], names=["side", "nodes", "tokens", "k", "sizes"])
 
     def cut(table: pa.Table) -> pa.Table:
         n_of: dict[int, int] = {}
-        nodes, tokens, k = [], [], []
+        nodes, tokens, k = [np.zeros(0, np.int64)], [np.zeros(0, U64)], [np.zeros(0, np.int64)]
         for x, t, c, s in zip(*(table[name].to_pylist() for name in ("nodes", "tokens", "k", "sizes"))):
             if s is not None:
                 n_of.update(zip(np.frombuffer(x, np.int64).tolist(), np.frombuffer(s, np.int64).tolist()))
@@ -204,23 +219,23 @@ def frequency_prefixes(sets: DataFrame, buckets: int) -> DataFrame:
                 nodes.append(np.frombuffer(x, np.int64))
                 tokens.append(np.frombuffer(t, U64))
                 k.append(np.frombuffer(c, np.int64))
-        if not nodes:
-            return pa.table({"token": pa.array([], pa.int64()), "node": pa.array([], pa.int64()), "n": pa.array([], pa.int64()), "rare": pa.array([], pa.int64())})
         nodes, tokens, k = map(np.concatenate, (nodes, tokens, k))
-        order = np.lexsort((tokens, k, nodes))
-        nodes, tokens = nodes[order], tokens[order]
-        start = np.flatnonzero(np.append(True, nodes[1:] != nodes[:-1]))
-        count_ = np.diff(np.append(start, len(nodes)))
-        n = np.array([n_of[x] for x in nodes[start].tolist()])
-        rare = n - count_  # tokens that no other node has come first
-        take = np.clip(n - overlap_needed(n) + 1 - rare, 0, count_)
-        place = np.arange(len(nodes)) - np.repeat(start, count_)
-        keep = place < np.repeat(take, count_)
-        return pa.table({"token": tokens[keep].view(np.int64), "node": nodes[keep], "n": np.repeat(n, count_)[keep].astype(np.int64), "rare": np.repeat(rare, count_)[keep].astype(np.int64)})
+        out = []
+        for by, keys in enumerate(((tokens, k, nodes), (reversed_order(tokens), nodes))):
+            order = np.lexsort(keys)
+            own, token = nodes[order], tokens[order]
+            start = np.flatnonzero(np.diff(own, prepend=own[0] ^ 1)) if len(own) else np.zeros(0, np.int64)
+            have = np.diff(np.append(start, len(own)))
+            n = np.array([n_of[x] for x in own[start].tolist()], np.int64)
+            rare = n - have  # tokens that no other node has come first under each order
+            take = np.clip(n - overlap_needed(n) + 1 - rare, 0, have)
+            keep = np.arange(len(own)) - np.repeat(start, have) < np.repeat(take, have)
+            out.append(pa.table([pa.array(np.full(keep.sum(), by, np.int32)), pa.array(token[keep].view(np.int64)), pa.array(own[keep]), pa.array(np.repeat(n, have)[keep]), pa.array(np.repeat(rare, have)[keep].astype(np.int64))], names=["by", "token", "node", "n", "rare"]))
+        return pa.concat_tables(out)
 
     shape = "side bigint, nodes binary, tokens binary, k binary, sizes binary"
-    counted = sets.mapInArrow(deal, "bucket int, tokens binary, nodes binary").groupBy("bucket").applyInArrow(count, shape)
-    return counted.unionByName(sets.select("node", "n").mapInArrow(sizes, shape)).groupBy("side").applyInArrow(cut, "token bigint, node bigint, n bigint, rare bigint")
+    counted = sets.select("node", "n", "tokens").mapInArrow(deal, "bucket int, tokens binary, nodes binary").groupBy("bucket").applyInArrow(count, shape)
+    return counted.unionByName(sets.select("node", "n").mapInArrow(sizes, shape)).groupBy("side").applyInArrow(cut, "by int, token bigint, node bigint, n bigint, rare bigint")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -230,9 +245,9 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            a, b, x, y = (c.to_pylist() for c in batch.columns)
-            keep = [i for i in range(len(a)) if linked(np.frombuffer(x[i], U64), np.frombuffer(y[i], U64))]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), batch.column(1).take(pa.array(keep, pa.int64()))], names=["a", "b"])
+            x, y = batch.column(2).to_pylist(), batch.column(3).to_pylist()
+            keep = pa.array([i for i in range(len(x)) if linked(np.frombuffer(x[i], U64), np.frombuffer(y[i], U64))], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(keep), batch.column(1).take(keep)], names=["a", "b"])
 
     return pairs.join(right, "b").join(left, "a").select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
@@ -258,29 +273,120 @@ def possible(n, rare, m, other_rare):
     return (4 * F.least(n, m) >= 3 * F.greatest(n, m)) & (7 * F.least(n - rare, m - other_rare) >= 3 * (n + m))
 
 
+def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each left with each right sorted set, as a matrix."""
+    shape = len(left), len(right)
+    own, other = np.concatenate(left), np.concatenate(right)
+    words = np.intersect1d(np.unique(own), np.unique(other), assume_unique=True)
+    sides = []
+    for flat, sets in ((own, left), (other, right)):
+        row = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+        at = np.minimum(np.searchsorted(words, flat), max(len(words) - 1, 0))
+        hit = words[at] == flat if len(words) else np.zeros(len(flat), bool)
+        order = np.argsort(at[hit], kind="stable")
+        sides.append((at[hit][order], row[hit][order]))
+    (lc, lr), (rc, rr) = sides
+    n_left, n_right = np.bincount(lc, minlength=len(words)), np.bincount(rc, minlength=len(words))
+    # common words are columns of a matrix product, the others are counted place by place
+    often = n_left * n_right * 64 >= shape[0] * shape[1]
+    out = np.zeros(shape, np.float32)
+    column = np.cumsum(often) - 1
+    lk, rk = often[lc], often[rc]
+    for c in range(0, int(often.sum()), 2048):
+        parts_ = []
+        for n, cols, rows in ((shape[0], column[lc[lk]], lr[lk]), (shape[1], column[rc[rk]], rr[rk])):
+            some = (cols >= c) & (cols < c + 2048)
+            m = np.zeros((n, 2048), np.float32)
+            m[rows[some], cols[some] - c] = 1
+            parts_.append(m)
+        out += parts_[0] @ parts_[1].T
+    first = np.cumsum(n_left) - n_left
+    rc, rr = rc[~rk], rr[~rk]
+    many = n_left[rc]
+    ends = np.cumsum(many)
+    at = 0
+    while at < len(rc):
+        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + (4 << 20), "right")))
+        k = many[at:stop]
+        place = np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k) + np.repeat(first[rc[at:stop]], k)
+        out += np.bincount(lr[place] * shape[1] + np.repeat(rr[at:stop], k), minlength=out.size).reshape(shape)
+        at = stop
+    return out
+
+
+def spanning_links(left: list, right: list) -> list[tuple[int, int]]:
+    """Links between nodes (name, class, set) of different classes, as few as join all that are joined."""
+    both = overlaps([x[2] for x in left], [x[2] for x in right])
+    n, m = np.array([[len(x[2])] for x in left]), np.array([[len(x[2]) for x in right]])
+    apart = np.array([[x[1]] for x in left]) != np.array([[x[1] for x in right]])
+    parent: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        while (up := parent.get(x, x)) != x:
+            x = up
+        return x
+
+    out = []
+    for i, j in zip(*(x.tolist() for x in np.nonzero(apart & (100 * both >= 75 * (n + m - both))))):
+        a, b = sorted((top(left[i][1]), top(right[j][1])))
+        if a != b:
+            parent[b] = a
+            out.append((left[i][0], right[j][0]))
+    return out
+
+
+def cells(mine: DataFrame, groups: DataFrame, sets: DataFrame, class_size: DataFrame | None) -> DataFrame:
+    """Links (a, b) between classes among all nodes that meet in both indexes; see the module."""
+    met = mine.join(groups, ["by", "token"]).select("by", F.col("rep.node").alias("g"), "node", "n", "rare", "root").distinct()
+    first, second = (met.where(F.col("by") == by).select(F.col("g").alias(name), "node", *more) for by, name, more in ((0, "g", ("n", "rare", "root")), (1, "h", ())))
+    both = first.join(second, "node")
+    sized = both.withColumn("size", F.lit(1)) if class_size is None else both.join(class_size, "root", "left").withColumn("size", F.coalesce("size", F.lit(1)))
+    both = written(sized, "cells")
+    # of a cell: its largest class, and what the other nodes must reach
+    shape = both.groupBy("g", "h").agg(F.max(F.struct("size", "root")).alias("main"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.max("n").alias("longest"), F.min("n").alias("shortest"), F.max(F.col("n") - F.col("rare")).alias("known"), F.count("*").alias("m"), F.sum("n").alias("all")).where("lo <> hi")
+    shape = written(shape.select("g", "h", F.col("main.root").alias("main"), "longest", "shortest", "known", "m", "all"), "cell-shapes")
+    inside = both.join(shape, ["g", "h"])
+    # a node outside the main class that can't link to the most similar sizes is compared with nothing
+    least = F.greatest(F.col("shortest"), F.ceil(F.col("n") * 3 / 4))
+    free = (F.col("root") != F.col("main")) & (7 * F.least(F.col("n") - F.col("rare"), F.col("known")) >= 3 * (F.col("n") + least)) & (F.col("longest") * 4 >= F.col("n") * 3)
+    outside = inside.where(free).groupBy("g", "h").agg(F.count("*").alias("u"), F.sum("n").alias("some"), F.min("n").alias("low"), F.max("n").alias("high"))
+    blocks = lambda k, tokens, rows, most: F.greatest(F.ceil(k / rows), F.ceil(tokens / most)).cast("int")
+    plan = written(shape.join(outside, ["g", "h"]).select("g", "h", "main", "longest", "shortest", "known", "low", "high", blocks(F.col("u"), F.col("some"), BLOCK_ROWS, BLOCK_TOKENS).alias("lefts"), blocks(F.col("m"), F.col("all"), 4 * BLOCK_ROWS, 4 * BLOCK_TOKENS).alias("rights")), "cell-blocks")
+    rows = both.join(plan, ["g", "h"])
+    slot = lambda seed, k: F.pmod(F.xxhash64(F.col("node"), F.lit(seed)), k).cast("int")
+    every = lambda k: F.explode(F.sequence(F.lit(0), F.col(k) - 1))
+    left = rows.where(free).select("g", "h", slot(1, F.col("lefts")).alias("i"), every("rights").alias("j"), F.lit(True).alias("is_left"), "node", "root")
+    fits = (F.col("n") * 4 >= F.col("low") * 3) & (F.col("n") * 3 <= F.col("high") * 4)
+    right = rows.where(fits).select("g", "h", every("lefts").alias("i"), slot(2, F.col("rights")).alias("j"), F.lit(False).alias("is_left"), "node", "root")
+    dealt = left.unionByName(right).join(sets.select("node", "tokens"), "node")
+
+    def compare(table: pa.Table) -> pa.Table:
+        rows = [(a, r, np.frombuffer(t, U64)) for a, r, t in zip(*(table[c].to_pylist() for c in ("node", "root", "tokens")))]
+        side = table["is_left"].to_pylist()
+        left, right = ([x for x, s in zip(rows, side) if s == want] for want in (True, False))
+        out = spanning_links(left, right) if left and right else []
+        return pa.table([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return dealt.groupBy("g", "h", "i", "j").applyInArrow(compare, "a bigint, b bigint")
+
+
 def classes(sets: DataFrame, index: DataFrame) -> DataFrame | None:
     """(node, root) of all nodes with a link."""
     edges = roots = tried = None
     for turn in range(ROUNDS + 1):
         mine = index.withColumn("root", F.col("node")) if roots is None else index.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        groups = mine.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi").select("token", "rep")
-        # nodes that are not in the class of their token's representative
-        apart = mine.join(groups, "token").where(F.col("root") != F.col("rep.root"))
+        groups = mine.groupBy("by", "token").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min(F.struct("rare", "node", "n", "root")).alias("rep")).where("lo <> hi").select("by", "token", "rep")
         if turn < ROUNDS:
-            # each node is compared with one representative in a round
-            near = apart.where(possible(F.col("n"), F.col("rare"), F.col("rep.n"), F.col("rep.rare"))).select(F.col("rep.node").alias("a"), F.col("node").alias("b"), F.col("rep.rare").alias("rare"))
+            # each node is compared with one representative that it meets in both indexes
+            apart = mine.join(groups, ["by", "token"]).where((F.col("root") != F.col("rep.root")) & possible(F.col("n"), F.col("rare"), F.col("rep.n"), F.col("rep.rare")))
+            near = apart.groupBy(F.col("rep.node").alias("a"), F.col("node").alias("b")).agg(F.min("rep.rare").alias("rare"), F.bit_or(F.col("by") + 1).alias("seen")).where("seen = 3")
             near = near if tried is None else near.join(tried, ["a", "b"], "left_anti")
             pairs = written(near.groupBy("b").agg(F.min(F.struct("rare", "a")).alias("x")).select("x.a", "b"), "pairs")
             tried = pairs if tried is None else tried.unionByName(pairs)
+            found = written(verified(pairs, sets), "links")
         else:
-            # every pair of two classes has a node that is apart
-            right = mine.select("token", F.col("node").alias("b"), F.col("n").alias("m"), F.col("rare").alias("other_rare"), F.col("root").alias("other"))
-            once = (F.col("other") == F.col("rep.root")) | (F.col("node") < F.col("b"))
-            rest = apart.join(right, "token").where((F.col("root") != F.col("other")) & once & possible(F.col("n"), F.col("rare"), F.col("m"), F.col("other_rare")))
-            ordered = rest.select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b")).distinct()
-            mirrored = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-            pairs = ordered.join(mirrored, ["a", "b"], "left_anti")
-        found = written(verified(pairs, sets), "links")
+            size = None if roots is None else roots.groupBy("root").agg(F.count("*").cast("int").alias("size"))
+            found = written(cells(mine, groups, sets, size), "links")
         if found.limit(1).count():
             edges = found if edges is None else edges.unionByName(found)
             roots = components(edges)
@@ -290,9 +396,15 @@ def classes(sets: DataFrame, index: DataFrame) -> DataFrame | None:
 def similar_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_shingles, component_id, _did, _rk, stays) per document; one row key of each class stays."""
     spark = docs.sparkSession
-    buckets = max(16, 2 * parts(spark))
     table = node_table(docs, id_col, text_col)
-    shared = in_play(docs, text_col, buckets)
+    # names that several sets have; of 10^10 sets about three
+    odd = {r.node for r in table.where("n > 0").groupBy("node").agg(F.min("more").alias("lo"), F.max("more").alias("hi")).where("lo <> hi").select("node").collect()}
+    if odd:
+        table = table.withColumn("node", F.when(F.col("node").isin(sorted(odd)), F.col("more")).otherwise(F.col("node")))
+    table = table.drop("more")
+    total = table.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    buckets = max(16, 2 * parts(spark), total // BUCKET_TOKENS)
+    shared = in_play(docs, text_col, buckets, odd)
     alive = table.where("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.min(F.struct("_did", "_rk")).alias("r")).join(shared, "node").where(F.col("shared") * 16 >= F.col("n")).select(F.col("r._did").alias("_did"), F.col("r._rk").alias("_rk"))
     keyed = docs.select(*row_key(id_col, text_col), F.col(text_col).alias("text"))
 
@@ -300,28 +412,31 @@ def similar_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
         for _, texts in text_slices(batches):
             found = [s for s in shingle_sets(texts) if len(s)]
             if found:
-                yield pa.RecordBatch.from_arrays([pa.array([node_of(s) for s in found], pa.int64()), pa.array([len(s) for s in found], pa.int64()), pa.array([_blob(s) for s in found], pa.binary())], names=["node", "n", "tokens"])
+                yield pa.RecordBatch.from_arrays([pa.array([node_of(s, odd) for s in found], pa.int64()), pa.array([len(s) for s in found], pa.int64()), pa.array([_blob(s) for s in found], pa.binary())], names=["node", "n", "tokens"])
 
     once = keyed.join(alive, ["_did", "_rk"], "left_semi").select("text").mapInArrow(full, "node bigint, n bigint, tokens binary")
     sets = written(once.dropDuplicates(["node"]), "sets")
-    index = written(frequency_prefixes(sets, buckets), "prefixes")
+    index = written(prefix_index(sets, buckets), "prefixes")
     roots = classes(sets, index)
     named = table.withColumn("root", F.col("node")) if roots is None else table.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    # of equal ids, the hash of the row decides which one stands for the class
-    least = named.where("n > 0").groupBy("root").agg(F.min("_id").alias("least"), F.min(F.struct(F.col("_id").isNull().alias("none"), "_id", "_did", "_rk")).alias("rep"))
+    # of equal ids, the hash of the row decides which one stands for the class; written, so that a join can split a large class
+    least = written(named.where("n > 0").groupBy("root").agg(F.count("*").alias("k"), F.min("_id").alias("least"), F.min(F.struct(F.col("_id").isNull().alias("none"), "_id", "_did", "_rk")).alias("rep")).where("k > 1").select("root", "least", F.col("rep._did").alias("rep_did"), F.col("rep._rk").alias("rep_rk")), "classes")
     joined = named.join(least, "root", "left")
-    first = (F.col("rep._did") == F.col("_did")) & (F.col("rep._rk") == F.col("_rk"))
-    return joined.select(F.col("_id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("_id")).alias("component_id"), "_did", "_rk", ((F.col("n") == 0) | first).alias("stays"))
+    first = F.col("rep_rk").isNull() | (F.col("rep_did") == F.col("_did")) & (F.col("rep_rk") == F.col("_rk"))
+    return joined.select(F.col("_id").alias(id_col), F.col("n").alias("n_shingles"), F.when((F.col("n") > 0) & F.col("rep_rk").isNotNull(), F.col("least")).otherwise(F.col("_id")).alias("component_id"), "_did", "_rk", ((F.col("n") == 0) | first).alias("stays"))
 
 
 def one_per_class(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one row of each class, and all rows without words."""
-    kept = similar_classes(docs, id_col=id_col, text_col=text_col).where("stays").groupBy("_did", "_rk").agg(F.max("n_shingles").alias("_n"))
-    key, rk = row_key(id_col, text_col)
-    rows = docs.withColumns({"_did": key, "_rk": rk}).join(kept, ["_did", "_rk"])
+    """``docs``, with columns of any name, with one row of each class, and all rows without words."""
+    names = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    own = docs.select(*(F.col(f"`{c}`").alias(x) for c, x in names.items()))
+    one, text = names[id_col], names[text_col]
+    kept = similar_classes(own, id_col=one, text_col=text).where("stays").groupBy("_did", "_rk").agg(F.max("n_shingles").alias("_n"))
+    key, rk = row_key(one, text)
+    rows = own.withColumns({"_did": key, "_rk": rk}).join(kept, ["_did", "_rk"])
     # copies of one row are one class too; rows without words are none
     each = rows.withColumn("_n", F.when(F.col("_n") == 0, F.monotonically_increasing_id()).otherwise(-1))
-    return each.dropDuplicates(["_did", "_rk", "_n"]).drop("_did", "_rk", "_n")
+    return each.dropDuplicates(["_did", "_rk", "_n"]).select(*(F.col(x).alias(c) for c, x in names.items()))
 
 
 def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,6 +6,7 @@ import random
 import re
 import zlib
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -184,6 +185,50 @@ def test_jaccard(spark, texts):
     assert {x.doc_id for x in kept.collect() if x.doc_id is not None} == want
 
 
+def near_copies(r, n, size=120, most=30):
+    """Copies of one text with up to ``most`` words changed, so that many pairs are close to the threshold."""
+    base = [f"w{r.randint(0, 999)}" for _ in range(size)]
+    out = []
+    for _ in range(n):
+        c = list(base)
+        for _ in range(r.randint(0, most)):
+            c[r.randint(0, size - 1)] = f"n{r.randint(0, 30)}"
+        out.append(" ".join(c))
+    return out
+
+
+@pytest.mark.parametrize(("rounds", "rows", "most"), [(2, 1024, 12), (0, 8, 12), (1, 8, 6), (0, 1024, 4)])
+def test_jaccard_loses_no_link_of_a_large_group(spark, monkeypatch, rounds, rows, most):
+    # without rounds the cells do all the work; with small blocks each cell is cut
+    monkeypatch.setattr(jaccard, "ROUNDS", rounds)
+    monkeypatch.setattr(jaccard, "BLOCK_ROWS", rows)
+    r = random.Random(rounds * 100 + most)
+    texts = near_copies(r, 150, most=most) + near_copies(r, 60, 60, most) + [f"only {i} one two three four" for i in range(20)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = jaccard.similar_classes(docs).select("doc_id", "n_shingles", "component_id").collect()
+    want = brute_classes(texts)
+    assert sorted(map(tuple, got)) == want and len({c for *_, c in want}) > 20
+
+
+def test_jaccard_overlaps_and_names():
+    r = random.Random(5)
+    sets = [np.unique(np.array([r.randint(0, 400) if r.random() < 0.5 else r.randint(0, 10**6) for _ in range(r.randint(1, 300))], np.uint64)) for _ in range(90)]
+    both = jaccard.overlaps(sets[:40], sets)
+    assert all(both[i, j] == len(np.intersect1d(sets[i], sets[j])) for i in range(40) for j in range(90))
+    far = [np.arange(k * 50, k * 50 + 3, dtype=np.uint64) for k in range(300)]  # no common words but their own
+    assert (jaccard.overlaps(far[:200], far) == 3 * np.eye(200, 300)).all()
+    first, second = jaccard.names_of(sets[0])
+    assert jaccard.node_of(sets[0]) == first != second == jaccard.node_of(sets[0], {first}) and jaccard.node_of(sets[0][:0]) == 0
+
+
+def test_jaccard_columns_and_empty_tables(spark):
+    rows = [(1, "a b c d e f", 7), (2, "a b c d e f", 8), (3, None, 9), (3, "", 9), (4, "z " * 100_000, 1)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, _n int").withColumns({c: F.lit(5) for c in ("_did", "_rk", "root", "node", "n", "stays")})
+    kept = jaccard.one_per_class(docs)
+    assert kept.columns == docs.columns and sorted((r.doc_id, r._n, r.root) for r in kept.collect()) == [(1, 7, 5), (3, 9, 5), (3, 9, 5), (4, 1, 5)]
+    assert jaccard.one_per_class(docs.limit(0)).count() == 0 and jaccard.similar_classes(docs.limit(0)).count() == 0
+
+
 def test_matroska(spark, texts):
     for n in (0, 1, 576, 577, 576 * 200):
         for lacing in ("fixed", "xiph", "ebml"):
