@@ -1,17 +1,19 @@
 """Personal data by weak supervision, with DataFrame functions only.
 
-Base spans (email, ip, card, phone) come from fixed patterns and checks. Further candidates - secrets,
-spelled-out addresses, national numbers, bank and hardware ids - are judged: regex, gazetteer and context
-labelers vote on each candidate, expectation-maximisation estimates how reliable each labeler is from
-the counts of vote patterns over the whole table, and the resulting probabilities train a naive Bayes
-span classifier on the span's shape and surroundings, which decides. Base spans take part in training and
-always stay; a candidate that overlaps a base span is dropped.
+Base spans (email, ip, card, phone) come from fixed patterns and checks and always stay. Further candidates -
+secrets, spelled-out addresses, national numbers, bank and hardware ids - are judged: regex, gazetteer
+and context labelers vote on each candidate, expectation-maximisation estimates how reliable each labeler is
+from the counts of vote patterns over the whole table, and the resulting probabilities train a naive Bayes
+span classifier on the span's shape and surroundings, which decides. A candidate that overlaps a base span
+is dropped; candidates themselves never overlap (leftmost first, kinds tried in the order of ``ANY_MORE``).
+Texts are scanned once: what is found is written and read again by training and by the decision.
 
 The patterns are written so that they scan long runs once (possessive repeats, starts only at the begin
 of a run or right after a match), with the matches of their plain forms. Offsets are code points, ends
 exclusive. Defined results: null and empty texts have no spans; repeated rows each get a row; without
-candidates nothing is trained and only base spans are returned. What reaches the driver is two numbers
-per labeler and pass, and the classifier's weights: at most ``BUCKETS`` per feature.
+candidates nothing is trained and only base spans are returned; a candidate whose evidence is even is
+personal. Spans may have any length. What reaches the driver is four numbers per labeler and pass, and the
+classifier's weights: at most ``BUCKETS`` per feature.
 """
 
 from __future__ import annotations
@@ -37,8 +39,8 @@ OCTETS = r"^0*(?:[0-9]|[1-9][0-9]|1[0-9]{2}|2[0-4][0-9]|25[0-5])(?:\.0*(?:[0-9]|
 #: before all kinds but hardware ids, which have colons inside.
 _FREE = r"(?<![A-Za-z0-9_/+.-])"
 MORE = {
-    "secret": r"(?=[A-Za-z_/+-]{0,64}[0-9])(?=[0-9_/+-]{0,64}[A-Za-z])[A-Za-z0-9_/+-]{24,}+",
-    "spelled": r"[A-Za-z0-9._-]{1,64}+ [(\[]at[)\]] [A-Za-z0-9-]{1,64}+ [(\[]dot[)\]] [A-Za-z]{2,24}+(?![A-Za-z0-9])",
+    "secret": r"(?=[A-Za-z_/+-]*+[0-9])(?=[0-9_/+-]*+[A-Za-z])[A-Za-z0-9_/+-]{24,}+",
+    "spelled": r"[A-Za-z0-9._-]++ [(\[]at[)\]] [A-Za-z0-9-]++ [(\[]dot[)\]] [A-Za-z]{2,}+(?![A-Za-z0-9])",
     "national": r"[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "iban": r"[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}+(?![A-Za-z0-9])",
     "mac": r"(?<!:)(?:[0-9A-Fa-f]{2}:){5}[0-9A-Fa-f]{2}(?![0-9A-Fa-f:])",
@@ -46,10 +48,21 @@ MORE = {
 ANY_MORE = _FREE + "(?:" + "|".join(MORE[k] for k in ("iban", "mac", "national", "secret", "spelled")) + ")"
 KINDS = [*BASE, *MORE]
 
-#: Gazetteers: words that go before personal data, and before harmless look-alikes.
-FOR_WORDS = "token|secret|password|passwd|pwd|api|apikey|key|auth|bearer|credential|ssn|social|iban|account|mac|phone|tel|call|mobile|email|e-mail|mail|contact|card|ip|address"
-AGAINST_WORDS = "version|sha|sha1|sha256|md5|checksum|commit|hash|revision|build|isbn|issn|part|model|digest"
-LABELERS = ("strict", "mixed", "word_for", "word_against", "assigned", "quoted", "length")
+#: Gazetteers of words that go before personal data, and before harmless look-alikes.
+FOR_WORDS = "token|secret|password|passwd|pwd|api|apikey|key|auth|bearer|credential|credentials|ssn|social|security|iban|account|mac|hwaddr|ether|email|e-mail|mail|contact|write|reach"
+AGAINST_WORDS = "version|sha|sha1|sha256|sha512|md5|checksum|commit|hash|revision|build|isbn|issn|part|model|digest|fingerprint|etag|uuid|order|invoice|serial|example|sample|dummy"
+#: Gazetteers of values. Lengths of bank account ids by country (fixed values of the public registry).
+IBAN_LENGTHS = "AD24 AE23 AL28 AT20 AZ28 BA20 BE16 BG22 BH22 BR29 BY28 CH21 CR22 CY28 CZ24 DE22 DK18 DO28 EE20 EG29 ES24 FI18 FO18 FR27 GB22 GE22 GI23 GL18 GR27 GT28 HR21 HU28 IE22 IL23 IQ23 IS26 IT27 JO30 KW30 KZ20 LB28 LC32 LI21 LT20 LU20 LV21 MC27 MD24 ME22 MK19 MR27 MT31 MU30 NL18 NO15 PK24 PL28 PS29 PT25 QA29 RO24 RS22 SA24 SC31 SE24 SI19 SK24 SM27 ST25 SV28 TL23 TN24 TR26 UA29 VA22 VG24 XK20"
+#: Numbers that were printed as specimens, documentation and broadcast addresses, and beginnings of issued keys.
+SPECIMEN = r"^(?:123-45-6789|078-05-1120|219-09-9999|987-65-432[0-9]|(?i:(?:00:){5}00|(?:ff:){5}ff|00:00:5e:00:53:[0-9a-f]{2}))$"
+ISSUED = "^(?:sk[-_]|pk[-_]|ghp_|gho_|github_pat_|glpat-|xox[abprs]-|AKIA|ASIA|AIza|eyJ)"
+FILLER = "(?i)(?:example|dummy|placeholder|changeme|0123456789|1234567890|abcdefgh|deadbeef|(.)\\1{7})"
+DOMAINS = "com|org|net|edu|gov|io|info|biz|de|fr|es|uk|it|nl|ch|at|us|ca|eu|co"
+
+#: Labelers, each with the chances of a vote for on personal spans and on others that estimation begins
+#: with and is held to by ``HOLD`` votes.
+LABELERS = {"strict": (0.85, 0.4), "value": (0.9, 0.2), "mixed": (0.8, 0.5), "word_for": (0.7, 0.15), "word_against": (0.97, 0.45), "assigned": (0.7, 0.3), "quoted": (0.6, 0.3), "length": (0.8, 0.6)}
+HOLD = 10
 BUCKETS = 512
 PASSES = 15
 
@@ -134,51 +147,84 @@ def kind_of(span: Column) -> Column:
     return out.when(span.rlike("^[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}$"), "iban").when(span.contains(" "), "spelled").otherwise("secret")
 
 
+def iban_rest(span: Column) -> Column:
+    """What a bank account id leaves modulo 97 with its first four signs at the end; 1 if it is valid."""
+    moved = F.concat(F.substring(span, 5, 30), F.substring(span, 1, 4))
+    value = lambda c: F.when(c.rlike("[0-9]"), c.cast("int")).otherwise(F.ascii(c) - 55)
+    return F.aggregate(F.split(moved, ""), F.lit(0), lambda a, c: F.when(c == "", a).otherwise((a * F.when(value(c) > 9, 100).otherwise(10) + value(c)) % 97))
+
+
+def yes_no(c: Column) -> Column:
+    return F.when(c, 1).otherwise(0)
+
+
+def strict(kind: Column, span: Column) -> Column:
+    """The regex labeler: whether the span keeps all rules of its kind."""
+    return (
+        F.when(kind == "secret", yes_no(span.rlike("^(?:[0-9a-f]{32,}|[0-9A-F]{32,})$") | span.rlike(ISSUED) | (span.rlike("[a-z]") & span.rlike("[A-Z]") & ~span.rlike("[/_+-].*[/_+-].*[/_+-]"))))
+        .when(kind == "national", yes_no(~span.rlike("^(?:000|666|9)|-00-|-0000$")))
+        .when(kind == "iban", yes_no(iban_rest(span) == 1))
+        .when(kind == "spelled", yes_no(span.rlike(rf"(?i) (?:{DOMAINS})$") & ~span.rlike(r"^[._-]")))
+        .otherwise(yes_no(~span.rlike("^[0-9A-Fa-f][13579BDFbdf]")))
+    )
+
+
+def value(kind: Column, span: Column) -> Column:
+    """The gazetteer labeler: whether the value is in a list of issued or of specimen values, else null."""
+    lengths = F.array(*(F.lit(x) for x in IBAN_LENGTHS.split()))
+    return (
+        F.when(kind == "iban", yes_no(F.array_contains(lengths, F.concat(F.substring(span, 1, 2), F.length(span).cast("string")))))
+        .when(span.rlike(SPECIMEN), 0)
+        .when(kind == "secret", F.when(span.rlike(FILLER), 0).when(span.rlike(ISSUED), 1))
+        .when(kind == "spelled", F.when(span.rlike(r"(?i)[(\[]at[)\]] (?:example|test|localhost|domain|yourdomain) "), 0))
+    )
+
+
 def votes(kind: Column, s: Column) -> dict[str, Column]:
     """Each labeler's vote: 1 personal, 0 not, null abstains."""
     span, before, after = s["span"], F.lower(s["before"]), s["after"]
-    yes_no = lambda c: F.when(c, 1).otherwise(0)
-    turns = F.length(F.regexp_replace(span, "[^0-9]+", "")) / F.length(span)
-    word = rf"(?:^|[^a-z])(?:{{}})[^a-z0-9]{{{{0,6}}}}$"
+    share = F.length(F.regexp_replace(span, "[^0-9]+", "")) / F.length(span)
+    word = lambda words: before.rlike(f"(?:^|[^a-z0-9])(?:{words})[^a-z0-9]{{0,6}}$")
+    secret = kind == "secret"
     return {
-        "strict": F.when(kind == "secret", yes_no(span.rlike("^[0-9A-Fa-f]{32,}$") | span.rlike("^(?:sk|pk|ghp|xox[a-z]|AKIA)[A-Za-z0-9_-]{16,}$"))).otherwise(F.lit(1)),
-        "mixed": F.when(kind == "secret", yes_no(turns.between(0.2, 0.9))),
-        "word_for": F.when(before.rlike(word.format(FOR_WORDS).replace("{{", "{").replace("}}", "}")), 1),
-        "word_against": F.when(before.rlike(word.format(AGAINST_WORDS).replace("{{", "{").replace("}}", "}")), 0),
-        "assigned": F.when(before.rlike("[=:]\\s?[\"']?$"), 1).otherwise(F.when(kind == "secret", 0)),
-        "quoted": F.when(kind == "secret", yes_no(before.rlike("[\"'`]$") & after.rlike("^[\"'`]"))),
-        "length": F.when(kind == "secret", yes_no(F.length(span).between(28, 128))),
+        "strict": strict(kind, span),
+        "value": value(kind, span),
+        "mixed": F.when(secret, yes_no(share.between(0.15, 0.9))),
+        "word_for": F.when(word(FOR_WORDS), 1).when(secret, 0),
+        "word_against": yes_no(~word(AGAINST_WORDS)),
+        "assigned": F.when(before.rlike("[=:]\\s?[\"']?$"), 1).when(secret, 0),
+        "quoted": F.when(secret, yes_no(before.rlike("[\"'`]$") & after.rlike("^[\"'`]"))),
+        "length": F.when(secret, yes_no(F.length(span) >= 28)),
     }
 
 
 def features(kind: Column, s: Column) -> Column:
-    """Buckets of the classifier's features: kind with shape, word before, signs around, length, digits."""
-    word = F.regexp_extract(F.lower(s["before"]), r"([a-z_]+)[^a-z_]*$", 1)
-    mask = F.regexp_replace(F.regexp_replace(F.regexp_replace(s["span"], "[0-9]+", "9"), "[A-Z]+", "A"), "[a-z]+", "a")
+    """Buckets of the classifier's features: shape, word before, signs around, length, digits, validity."""
+    word = F.regexp_extract(F.lower(s["before"]), r"([a-z_]+[0-9]*)[^a-z0-9_]*$", 1)
+    mask = F.regexp_replace(F.regexp_replace(F.regexp_replace(F.substring(s["span"], 1, 64), "[0-9]+", "9"), "[A-Z]+", "A"), "[a-z]+", "a")
     around = F.concat(F.regexp_extract(s["before"], r"([^A-Za-z0-9]{0,2})$", 1), F.lit("_"), F.substring(s["after"], 1, 1))
     share = F.floor(10 * F.length(F.regexp_replace(s["span"], "[^0-9]+", "")) / F.length(s["span"]))
-    parts = [F.concat(kind, F.lit(" "), F.substring(mask, 1, 3)), word, around, F.concat(kind, F.least(F.floor(F.length(s["span"]) / 8), F.lit(20)).cast("string")), F.concat(kind, share.cast("string"))]
+    valid = F.concat_ws(" ", kind, strict(kind, s["span"]).cast("string"), F.coalesce(value(kind, s["span"]).cast("string"), F.lit("-")))
+    parts = [F.concat(kind, F.lit(" "), F.substring(mask, 1, 3)), F.concat(kind, F.lit(" "), word), around, F.concat(kind, F.least(F.floor(F.length(s["span"]) / 8), F.lit(20)).cast("string")), F.concat(kind, share.cast("string")), valid]
     return F.array(*(F.pmod(F.xxhash64(F.lit(i), p), F.lit(BUCKETS)) + i * BUCKETS for i, p in enumerate(parts)))
 
 
-N_FEATURES = 5
+N_FEATURES = 6
 
 
-def candidates(found: DataFrame) -> DataFrame:
-    """One row per base span and candidate: kind and the span."""
-    tag = lambda k, c: F.transform(c, lambda s: F.struct(F.lit(k).alias("kind"), s.alias("s")))
-    each = F.concat(*(tag(k, f"_{k}") for k in BASE), F.transform("_more", lambda s: F.struct(kind_of(s["span"]).alias("kind"), s.alias("s"))))
-    return found.select(F.explode(each).alias("c")).select("c.kind", "c.s")
+def judged(found: DataFrame) -> DataFrame:
+    """One row per candidate: kind and the span."""
+    return found.where(F.size("_more") > 0).select(F.explode("_more").alias("s")).select(kind_of(F.col("s")["span"]).alias("kind"), "s")
 
 
 def fit(found: DataFrame) -> dict | None:
     """Labeler reliabilities and classifier weights from all candidates, or None without any."""
-    spans = candidates(found)
+    spans = judged(found)
     v = votes(F.col("kind"), F.col("s"))
     counts = spans.select(*(v[n].alias(n) for n in LABELERS), F.explode(features(F.col("kind"), F.col("s"))).alias("f")).groupBy(*LABELERS, "f").agg(F.count("*").alias("n"))
     counts = written(counts, "pii-counts").coalesce(1)
     patterns = written(counts.where(F.col("f") < BUCKETS).groupBy(*LABELERS).agg(F.sum("n").alias("n")).coalesce(1), "pii-patterns")
-    prior, yes, no = 0.5, dict.fromkeys(LABELERS, 0.8), dict.fromkeys(LABELERS, 0.3)
+    prior, yes, no = 0.5, {n: x[0] for n, x in LABELERS.items()}, {n: x[1] for n, x in LABELERS.items()}
 
     def posterior() -> Column:
         odds = F.lit(math.log(prior / (1 - prior)))
@@ -196,28 +242,30 @@ def fit(found: DataFrame) -> dict | None:
         r = q.agg(*sums).first()
         if not r.n:
             return None
-        prior = (r.q + 1) / (r.n + 2)
-        for name in LABELERS:
-            # smoothed towards labelers that are better than chance, so that the classes can't swap
-            yes[name] = (r[f"{name}_1q"] + 8) / (r[f"{name}_q"] + 10)
-            no[name] = (r[f"{name}_1"] - r[f"{name}_1q"] + 3) / (r[f"{name}_v"] - r[f"{name}_q"] + 10)
+        prior = (r.q + HOLD / 2) / (r.n + HOLD)
+        for name, (a, b) in LABELERS.items():
+            # held to their begin, so that the classes can't swap
+            yes[name] = (r[f"{name}_1q"] + HOLD * a) / (r[f"{name}_q"] + HOLD)
+            no[name] = (r[f"{name}_1"] - r[f"{name}_1q"] + HOLD * b) / (r[f"{name}_v"] - r[f"{name}_q"] + HOLD)
     soft = counts.withColumn("q", posterior()).groupBy("f").agg(F.sum(F.col("n") * F.col("q")).alias("yes"), F.sum(F.col("n") * (1 - F.col("q"))).alias("no")).collect()
-    weights = [0.0] * (N_FEATURES * BUCKETS)
     all_yes = sum(r.yes for r in soft) / N_FEATURES
     all_no = sum(r.no for r in soft) / N_FEATURES
+    # half a span in each bucket, so that a class with few spans doesn't make all buckets likely
+    chance = lambda n, total: math.log((n + 0.5) / (total + 0.5 * BUCKETS))
+    weights = [chance(0, all_yes) - chance(0, all_no)] * (N_FEATURES * BUCKETS)
     for r in soft:
-        weights[r.f] = math.log((r.yes + 0.5) / (all_yes + 1)) - math.log((r.no + 0.5) / (all_no + 1))
+        weights[r.f] = chance(r.yes, all_yes) - chance(r.no, all_no)
     return {"prior": math.log((all_yes + 1) / (all_no + 1)), "weights": weights, "yes": yes, "no": no}
 
 
 def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5) -> DataFrame:
     """Per document: ``base`` and ``added``, arrays of (kind, start, end, span), ordered by kind and start."""
-    found = with_base(docs, F.col(text_col), [id_col])
-    model = fit(with_base(docs, F.col(text_col), []))
+    found = written(with_base(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_in")), F.col("_in"), ["_id"]), "pii-spans")
+    model = fit(found)
     named = lambda k, c: F.transform(c, lambda s: F.struct(F.lit(k).alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["span"].alias("span")))
     base = F.concat(*(named(k, F.col(f"_{k}")) for k in BASE))
     if model is None:
-        return found.select(id_col, base.alias("base"), F.slice(base, 1, 0).alias("added"))
+        return found.select(F.col("_id").alias(id_col), base.alias("base"), F.slice(base, 1, 0).alias("added"))
     table = F.transform(F.split(F.lit(",".join(f"{w:.9g}" for w in model["weights"])), ","), lambda x: x.cast("double"))
     scored = found.withColumn("_w", F.when(F.size("_more") > 0, table))
     logit = lambda s: F.aggregate(features(kind_of(s["span"]), s), F.lit(model["prior"]), lambda a, f: a + F.get(F.col("_w"), f.cast("int")))
@@ -226,7 +274,7 @@ def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     tagged = F.transform(passed, lambda s: F.struct(kind_of(s["span"]).alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["span"].alias("span")))
     only = lambda spans, k: F.filter(spans, lambda s: s["kind"] == k)
     added = F.concat(*(only(tagged, k) for k in MORE))
-    return scored.select(id_col, base.alias("base"), F.when(F.size("_more") > 0, added).otherwise(F.slice(base, 1, 0)).alias("added"))
+    return scored.select(F.col("_id").alias(id_col), base.alias("base"), F.when(F.size("_more") > 0, added).otherwise(F.slice(base, 1, 0)).alias("added"))
 
 
 def spelled(spans: Column) -> Column:

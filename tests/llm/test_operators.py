@@ -261,6 +261,46 @@ def test_pii_candidates_after_a_colon(spark):
     assert got[texts[4]] == [("mac", "00:11:22:33:44:55")] and not got[texts[5]] and not got[texts[6]]
 
 
+def test_pii_judges_candidates(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    assert sum(len(r.added) for r in pii.find_pii(docs).collect()) == 13
+    r = random.Random(12)
+    hexed = lambda n: "".join(r.choice("0123456789abcdef") for _ in range(n))
+    mixed = lambda n: "".join(r.choice("abcdefghijkmnpqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789") for _ in range(n))
+
+    def iban(good):
+        body = "".join(r.choice("0123456789") for _ in range(18))
+        check = 98 - int(body + "131400") % 97
+        return f"DE{check if good else (check + 7) % 97 + 2:02d}{body}"
+
+    personal = [f'token = "{hexed(40)}"' for _ in range(15)] + [f"api_key: 'sk_{mixed(30)}'" for _ in range(10)] + [f"password={mixed(32)}" for _ in range(10)]
+    personal += [f"my SSN: {r.randint(100, 665)}-{r.randint(10, 99)}-{r.randint(1000, 9999)}" for _ in range(10)] + [f"IBAN {iban(True)}" for _ in range(10)]
+    personal += [f"write to ann{i} [at] mail{i} [dot] com" for i in range(8)] + [f"mac: 3c:5a:{i:02d}:10:2b:7f" for i in range(8)]
+    harmless = [f"sha1 {hexed(40)} of the file" for _ in range(15)] + [f"commit {hexed(40)}" for _ in range(10)] + [f"checksum {hexed(64)} ok" for _ in range(8)]
+    harmless += [f"see src/main/part-{i}/some/deep/module_{i}/index" for i in range(15)] + [f"order 000-{i:02d}-0000 shipped" for i in range(1, 9)]
+    harmless += [f"part {iban(False).replace('DE', 'QX')} in stock" for _ in range(8)] + ["example 123-45-6789", "write x [at] example [dot] com", "model ff:ff:ff:ff:ff:ff"]
+    texts = [f"Some words. {x} and more." for x in personal + harmless]
+    got = {x.doc_id: x.added for x in pii.find_pii(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
+    caught = [i for i in range(len(personal)) if got[i]]
+    wrong = [texts[i] for i in range(len(personal), len(texts)) if got[i]]
+    assert len(caught) >= 0.9 * len(personal) and len(caught) >= 0.9 * (len(caught) + len(wrong)), (len(caught), wrong)
+    # and where look-alikes are all there is
+    alone = spark.createDataFrame(list(enumerate(t for t in texts if "sha1" in t or "commit" in t)), "doc_id bigint, text string")
+    assert not any(x.added for x in pii.find_pii(alone).collect())
+
+
+def test_pii_long_texts_and_columns(spark):
+    long = "a." * 300_000 + " token = '" + "0a" * 20 + "' " + "7" * 300_000 + " ssn 123-45-6780"
+    rows = [(1, long, 5, "x"), (1, long, 5, "x"), (None, 'secret: "' + "1f" * 20 + '"', 6, "y")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, _more int, kind string").withColumns({c: F.lit(0) for c in ("_text", "_id", "_in", "_email", "base", "added", "s")})
+    got = sorted((x.doc_id or 0, pii_kinds(x.added)) for x in pii.find_pii(docs).collect())
+    assert got == [(0, ["secret"]), (1, ["secret", "national"]), (1, ["secret", "national"])]
+
+
+def pii_kinds(spans):
+    return [s.kind for s in spans]
+
+
 def test_line_dedup(spark):
     r = random.Random(9)
     lines = [f"line {i}" for i in range(12)]
