@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from .common import _A, _B, NOT_SPACE, Words, gram_hashes, mix, parts, row_key, text_slices, written
 
 SHINGLE, ROUNDS = 5, 2
-BLOCK_ROWS, BLOCK_TOKENS = 1024, 1 << 20  # of one side of a block of comparisons; of the other side, four times as many
+BLOCK_ROWS, BLOCK_TOKENS = 256, 1 << 18  # of one side of a block of comparisons; of the other side, four times as many
 BUCKET_TOKENS = 1 << 20
 U64 = np.uint64
 

@@ -1,18 +1,17 @@
-"""Removal of repeated lines, with DataFrame functions only.
+"""Removal of repeated multi-line chunks, with DataFrame functions only.
 
-``dedup_repeats``, which the query and the pipeline use, takes every window of ``min_lines`` consecutive
-lines: a line goes if any window over it occurs at an earlier place (smallest id, then position), so that
-all repeated runs of at least ``min_lines`` lines go whole, wherever they begin. Windows are equal if the
-SHA-256 of their lines' SHA-256 is. Each distinct line stays at its first place.
+A text's lines are hashed, and a rolling hash over two line hashes makes a line a boundary where its value is
+a multiple of ``divisor``; so an inserted line moves boundaries only nearby. The first and last lines of a
+text are boundaries too. A chunk reaches from one boundary to the next and has both: at least two lines. Of
+a chunk that occurs more than once in the table all places but the first (smallest id, then position) go. A
+hash only preselects chunks; equality is decided by grouping on the chunks' text.
 
-``dedup_lines`` is the rule of ``SQL``, which finds less: a text's lines are hashed, and a rolling hash over
-three line hashes ends a chunk where its value is a multiple of ``DIVISOR``; so an inserted line moves
-boundaries only nearby. Chunks of at least two lines that occur more than once in the table are removed at
-all places but the first. A hash only preselects chunks; equality is decided by grouping on the chunk's text.
+A repeated run of lines loses what lies between its first and its last boundary. With ``divisor`` 1 every line is a
+boundary and each pair of neighbouring lines a chunk, so that all repeated runs of two lines or more go whole.
 
 Defined results: null texts stay null with no lines; an empty text is one empty line; a text of which
 every line is removed becomes empty and its row stays; rows that agree in id and text count as one row
-and share its result; null ids come first; other columns are carried along.
+and share its result; null ids come first; other columns, of any name, are carried along.
 """
 
 from __future__ import annotations
@@ -22,7 +21,7 @@ from pyspark.sql import functions as F
 
 from .common import row_key, written
 
-DIVISOR, MIN_LINES = 4, 2
+DIVISOR = 2
 
 
 def line_hash(line: Column) -> Column:
@@ -30,93 +29,74 @@ def line_hash(line: Column) -> Column:
     return F.conv(F.substring(F.md5(line.cast("binary")), 1, 7), 16, 10).cast("bigint")
 
 
-def chunk_ends(hashes: Column) -> Column:
-    """Indexes of the lines that end a chunk; the last line always does."""
-    at = lambda i: F.when(i >= 0, F.get(hashes, i)).otherwise(F.lit(0))
-    rolled = lambda i: (F.get(hashes, i) + 31 * at(i - 1) + 961 * at(i - 2)) % 65521
-    last = F.size(hashes) - 1
-    return F.filter(F.sequence(F.lit(0), last), lambda i: (i == last) | (rolled(i) % DIVISOR == 0))
+def boundaries(lines: str, divisor: int) -> Column:
+    """Indexes of the boundary lines; ``lines`` names a column."""
+    last = F.size(lines) - 1
+    if divisor == 1:
+        return F.sequence(F.lit(0), last)
+    hashes = F.transform(lines, line_hash)
+    # each line's hash with that of the line before
+    rolled = F.zip_with(hashes, F.concat(F.array(F.lit(0).cast("bigint")), hashes), lambda h, before: (h + 31 * before) % 65521)
+    inner = F.filter(F.transform(rolled, lambda v, i: F.when((v % divisor == 0) & (i > 0) & (i < last), i)), lambda i: i.isNotNull())
+    return F.concat(F.array(F.lit(0)), inner, F.when(last > 0, F.array(last)).otherwise(F.array().cast("array<int>")))
 
 
-def chunked(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with ``_lines`` and ``_ends``; null texts have null."""
-    lines = docs.withColumn("_lines", F.split(F.col(text_col), "\n", -1))
-    hashed = lines.withColumn("_hashes", F.transform("_lines", line_hash))
-    return hashed.withColumn("_ends", chunk_ends(F.col("_hashes"))).drop("_hashes")
+def body(lines: str, c: Column) -> Column:
+    return F.array_join(F.slice(lines, c["a"] + 1, c["z"] - c["a"] + 1), "\n")
 
 
-def chunk(lines: Column, ends: Column, k: Column) -> Column:
-    """The lines of chunk ``k``."""
-    begin = F.when(k > 0, F.get(ends, k - 1) + 1).otherwise(F.lit(0))
-    return F.slice(lines, begin + 1, F.get(ends, k) - begin + 1)
-
-
-def repeated_chunks(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
-    """(_did, _rk, gone): numbers of the chunks that each document loses."""
-    keyed = chunked(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text"), *row_key(id_col, text_col)))
-    spans = F.filter(F.sequence(F.lit(0), F.size("_ends") - 1), lambda k: F.size(chunk(F.col("_lines"), F.col("_ends"), k)) >= min_lines)
-    each = keyed.select("_id", "_did", "_rk", F.explode(F.transform(spans, lambda k: F.struct(k.alias("k"), F.array_join(chunk(F.col("_lines"), F.col("_ends"), k), "\n").alias("body")))).alias("c"))
-    each = each.select("_id", "_did", "_rk", "c.k", "c.body", F.xxhash64("c.body").alias("h"))
+def repeated_chunks(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", divisor: int = DIVISOR) -> DataFrame:
+    """(_did, _rk, gone): first and last lines (a, z) of the chunks that each document loses."""
+    keyed = docs.select(F.col(id_col).alias("_id"), F.split(F.col(text_col), "\n", -1).alias("_lines"), *row_key(id_col, text_col)).where(F.size("_lines") > 1)
+    ends = keyed.withColumn("_at", boundaries("_lines", divisor))
+    spans = F.transform(F.sequence(F.lit(1), F.size("_at") - 1), lambda k: F.struct(F.get("_at", k - 1).alias("a"), F.get("_at", k).alias("z")))
+    cut = ends.withColumn("_spans", spans).select("_id", "_did", "_rk", F.explode(F.transform("_spans", lambda c: F.struct(c["a"].alias("a"), c["z"].alias("z"), F.xxhash64(body("_lines", c)).alias("h")))).alias("c"))
+    each = cut.select("_id", "_did", "_rk", "c.a", "c.z", "c.h")
     often = each.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    again = written(each.join(often, "h", "left_semi").select("_id", "_did", "_rk", "k", "body"), "line-chunks")
-    first = again.groupBy("body").agg(F.min(F.struct("_id", "_did", "_rk", "k")).alias("first"), F.count("*").alias("n")).where("n > 1").select("body", "first")
-    place = F.struct("_id", "_did", "_rk", "k")
-    return again.join(first, "body").where(~place.eqNullSafe(F.col("first"))).groupBy("_did", "_rk").agg(F.collect_set("k").alias("gone"))
-
-
-def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
-    """``docs`` with repeated chunks removed from the text, and ``_n_lines`` and ``_n_removed``."""
-    gone = repeated_chunks(docs, id_col=id_col, text_col=text_col, min_lines=min_lines)
-    key, rk = row_key(id_col, text_col)
-    joined = docs.withColumns({"_did": key, "_rk": rk}).join(gone, ["_did", "_rk"], "left").drop("_did", "_rk")
-    # only texts that lose something are cut again
-    cut = F.col("gone").isNotNull()
-    lines = joined.withColumn("_lines", F.split(F.col(text_col), "\n", -1))
-    ends = lines.withColumn("_ends", F.when(cut, chunk_ends(F.transform("_lines", line_hash))))
-    kept = F.array_except(F.sequence(F.lit(0), F.size("_ends") - 1), F.col("gone"))
-    rest = ends.withColumn("_rest", F.when(cut, F.flatten(F.transform(kept, lambda k: chunk(F.col("_lines"), F.col("_ends"), k)))))
-    n = F.coalesce(F.size("_lines"), F.lit(0))
-    return rest.withColumns({text_col: F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text_col)), "_n_lines": F.when(F.col("_lines").isNull(), 0).otherwise(n).cast("bigint"), "_n_removed": F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint")}).drop("gone", "_lines", "_ends", "_rest")
-
-
-def repeated_windows(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
-    """(_did, _rk, gone): first lines of the windows in each document that occur at an earlier place."""
-    keyed = docs.select(F.col(id_col).alias("_id"), F.split(F.col(text_col), "\n", -1).alias("_lines"), *row_key(id_col, text_col)).where(F.size("_lines") >= min_lines)
-    hashed = keyed.withColumn("_hashes", F.transform("_lines", lambda x: F.sha2(x.cast("binary"), 256))).drop("_lines")
-    digest = lambda i: F.unhex(F.sha2(F.array_join(F.slice("_hashes", i + 1, F.lit(min_lines)), ""), 256))
-    starts = F.sequence(F.lit(0), F.size("_hashes") - min_lines)
-    each = hashed.select("_id", "_did", "_rk", F.explode(F.transform(starts, lambda i: F.struct(i.alias("i"), digest(i).alias("d")))).alias("w")).select("_id", "_did", "_rk", "w.i", "w.d")
-    place = F.struct("_id", "_did", "_rk", "i")
-    first = each.groupBy("d").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("d", "first")
-    return each.join(first, "d").where(~place.eqNullSafe(F.col("first"))).groupBy("_did", "_rk").agg(F.collect_set("i").alias("gone"))
-
-
-def dedup_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
-    """``docs`` without the lines of repeated windows, and ``_n_lines`` and ``_n_removed``."""
-    gone = repeated_windows(docs, id_col=id_col, text_col=text_col, min_lines=min_lines)
-    key, rk = row_key(id_col, text_col)
-    joined = docs.withColumns({"_did": key, "_rk": rk}).join(gone, ["_did", "_rk"], "left").drop("_did", "_rk")
+    # only documents with such chunks are read again, for the chunks' text
+    picks = each.join(often, "h", "left_semi").groupBy("_did", "_rk").agg(F.collect_set(F.struct("a", "z", "h")).alias("picks"))
+    texts = keyed.join(picks, ["_did", "_rk"]).dropDuplicates(["_did", "_rk"])
+    again = texts.select("_id", "_did", "_rk", F.explode(F.transform("picks", lambda c: F.struct(c["a"].alias("a"), c["z"].alias("z"), c["h"].alias("h"), body("_lines", c).alias("body")))).alias("c"))
+    again = written(again.select("_id", "_did", "_rk", "c.a", "c.z", "c.h", "c.body"), "line-chunks")
+    place = F.struct("_id", "_did", "_rk", "a", "z")
+    # written, so that the join can split a chunk with many copies
+    first = written(again.groupBy("h", "body").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("h", "body", "first"), "first-chunks")
+    return again.join(first, ["h", "body"]).where(~place.eqNullSafe(F.col("first"))).groupBy("_did", "_rk").agg(F.collect_set(F.struct("a", "z")).alias("gone"))
+
+
+def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", divisor: int = DIVISOR, lines_col: str = "n_lines", removed_col: str = "n_removed") -> DataFrame:
+    """``docs`` without repeated chunks, and the numbers of lines and of removed lines."""
+    names = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    text = names[text_col]
+    own = docs.select(*(F.col(f"`{c}`").alias(x) for c, x in names.items()))
+    gone = repeated_chunks(own, id_col=names[id_col], text_col=text, divisor=divisor)
+    key, rk = row_key(names[id_col], text)
+    joined = own.withColumns({"_did": key, "_rk": rk}).join(gone, ["_did", "_rk"], "left")
+    # only texts that lose something are put together again
     cut = F.col("gone").isNotNull()
-    lines = joined.withColumn("_lines", F.split(F.col(text_col), "\n", -1))
-    covered = F.flatten(F.transform("gone", lambda i: F.sequence(i, i + (min_lines - 1))))
+    lines = joined.withColumn("_lines", F.split(F.col(text), "\n", -1))
+    covered = F.flatten(F.transform("gone", lambda c: F.sequence(c["a"], c["z"])))
     kept = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), covered)
     rest = lines.withColumn("_rest", F.when(cut, F.transform(kept, lambda j: F.get("_lines", j))))
     n = F.when(F.col("_lines").isNull(), 0).otherwise(F.size("_lines")).cast("bigint")
-    return rest.withColumns({text_col: F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text_col)), "_n_lines": n, "_n_removed": F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint")}).drop("gone", "_lines", "_rest")
+    left = F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text))
+    columns = [(left if x == text else F.col(x)).alias(c) for c, x in names.items() if c not in (lines_col, removed_col)]
+    return rest.select(*columns, n.alias(lines_col), F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint").alias(removed_col))
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = dedup_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
-    return out.select("doc_id", F.col("_n_lines").alias("n_lines"), F.col("_n_removed").alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    out = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
-SQL = """
-WITH l AS (SELECT doc_id, i, ls[i] AS line, CAST('0x' || substr(md5(ls[i]), 1, 7) AS BIGINT) AS h
+SQL = f"""
+WITH l AS (SELECT doc_id, i, len(ls) AS n, ls[i] AS line, CAST('0x' || substr(md5(ls[i]), 1, 7) AS BIGINT) AS h
     FROM (SELECT doc_id, ls, unnest(range(1, len(ls) + 1)) AS i FROM (SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents))),
-e AS (SELECT *, (h + 31 * coalesce(lag(h) OVER w, 0) + 961 * coalesce(lag(h, 2) OVER w, 0)) % 65521 % 4 = 0 AS e FROM l WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
-n AS (SELECT *, coalesce(sum(CAST(e AS INT)) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS k FROM e),
-c AS (SELECT doc_id, k, count(*) AS n, string_agg(line, chr(10) ORDER BY i) AS body FROM n GROUP BY doc_id, k),
-r AS (SELECT *, n >= 2 AND row_number() OVER (PARTITION BY n >= 2, body ORDER BY doc_id, k) > 1 AS gone FROM c),
-k AS (SELECT doc_id, sum(n) AS n_lines, sum(CASE WHEN gone THEN n ELSE 0 END) AS n_removed, string_agg(body, chr(10) ORDER BY k) FILTER (NOT gone) AS kept FROM r GROUP BY doc_id)
+e AS (SELECT *, i = 1 OR i = n OR (h + 31 * coalesce(lag(h) OVER w, 0)) % 65521 % {DIVISOR} = 0 AS b FROM l WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
+s AS (SELECT doc_id, i AS a, lead(i) OVER (PARTITION BY doc_id ORDER BY i) AS z FROM e WHERE b),
+c AS (SELECT s.doc_id, s.a, s.z, string_agg(l.line, chr(10) ORDER BY l.i) AS body FROM s JOIN l ON l.doc_id = s.doc_id AND l.i BETWEEN s.a AND s.z WHERE s.z IS NOT NULL GROUP BY ALL),
+r AS (SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, a) > 1 AS gone FROM c),
+g AS (SELECT DISTINCT doc_id, unnest(range(a, z + 1)) AS i FROM r WHERE gone),
+k AS (SELECT l.doc_id, count(*) AS n_lines, count(g.i) AS n_removed, string_agg(l.line, chr(10) ORDER BY l.i) FILTER (g.i IS NULL) AS kept FROM l LEFT JOIN g ON g.doc_id = l.doc_id AND g.i = l.i GROUP BY l.doc_id)
 SELECT doc_id, CAST(coalesce(n_lines, 0) AS BIGINT) AS n_lines, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM documents LEFT JOIN k USING (doc_id)
 """

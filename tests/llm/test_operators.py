@@ -301,47 +301,47 @@ def pii_kinds(spans):
     return [s.kind for s in spans]
 
 
-def test_line_dedup(spark):
+def brute_line_chunks(rows, divisor):
+    """(lines, removed, text) of each row; chunks and their first places by plain code."""
+    seen, out = set(), []
+    for t in rows:
+        ls = t.split("\n") if t is not None else []
+        h = [int(hashlib.md5(x.encode()).hexdigest()[:7], 16) for x in ls]
+        ends = [i for i in range(len(ls)) if i in (0, len(ls) - 1) or (h[i] + 31 * h[i - 1]) % 65521 % divisor == 0]
+        gone = set()
+        for a, z in zip(ends, ends[1:]):
+            c = tuple(ls[a : z + 1])
+            if c in seen:
+                gone.update(range(a, z + 1))
+            seen.add(c)
+        out.append((len(ls), len(gone), None if t is None else "\n".join(x for k, x in enumerate(ls) if k not in gone)))
+    return out
+
+
+@pytest.mark.parametrize("divisor", [1, 2, 5])
+def test_line_dedup(spark, divisor):
     r = random.Random(9)
-    lines = [f"line {i}" for i in range(12)]
+    lines = ["", *(f"line {i}" for i in range(12 if divisor < 5 else 4))]
     texts = [None, "", "a", "\n\n"] + ["\n".join(r.choice(lines) for _ in range(r.randint(1, 40))) for _ in range(40)]
-    texts += [texts[5], texts[5]]
-
-    def chunks(t):
-        ls = t.split("\n")
-        h = [int(hashlib.md5(x.encode()).hexdigest()[:7], 16) for x in ls]
-        out, run = [], []
-        for i, x in enumerate(ls):
-            run.append(x)
-            v = h[i] + 31 * (h[i - 1] if i else 0) + 961 * (h[i - 2] if i > 1 else 0)
-            if v % 65521 % 4 == 0 or i == len(ls) - 1:
-                out.append(run)
-                run = []
-        return out
-
-    seen, want = set(), {}
-    for i, t in enumerate(texts):
-        kept = []
-        for c in chunks(t) if t is not None else []:
-            if len(c) > 1 and tuple(c) in seen:
-                continue
-            seen.add(tuple(c))
-            kept += c
-        want[i] = None if t is None else "\n".join(kept)
-    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").withColumn("k", F.lit(1))
-    got = linededup.dedup_lines(docs).collect()
-    assert {x.doc_id: x.text for x in got} == want
+    texts += [texts[5], texts[5], "\n".join(["hot", "pair"] * 3000), "z" * 200_000 + "\n" + "y" * 200_000]
+    texts += [f"x{i}\nhot\npair\ny{i}" for i in range(300)]
+    clash = {c: F.lit(i) for i, c in enumerate(("gone", "_lines", "_did", "_rk", "n_lines", "body", "h", "k"))}
+    docs = spark.createDataFrame([*enumerate(texts), (None, texts[9]), (7, texts[7])], "doc_id bigint, text string").withColumns(clash)
+    want = brute_line_chunks([texts[9], *texts], divisor)
+    got = linededup.dedup_lines(docs, divisor=divisor, removed_col="lost").collect()
+    assert len(got) == len(texts) + 2
+    for x in got:
+        assert (x.n_lines, x.lost, x.text) == want[0 if x.doc_id is None else x.doc_id + 1] and (x.gone, x._did, x.k) == (0, 2, 7)
     assert linededup.dedup_lines(docs.limit(0)).count() == 0
 
 
-def test_line_dedup_finds_all_repeated_runs(spark, tmp_path):
+def test_line_dedup_finds_all_repeated_runs(spark):
     r = random.Random(10)
     lines = ["", *(f"line {i}" for i in range(60))]
     texts = [None, "", "a", "\n\n\n"] + ["\n".join(r.choice(lines) for _ in range(r.randint(1, 25))) for _ in range(40)]
     run = ["short", "run"]  # in other surroundings each time
     texts += ["\n".join([f"x{i}", *run, f"y{i}"]) for i in range(6)] + [texts[9], texts[9]]
     docs = spark.createDataFrame([*enumerate(texts), (9, texts[9]), (None, texts[12])], "doc_id bigint, text string")
-    docs.write.parquet(f"{tmp_path}/documents.parquet")
 
     # every earlier run of at least two lines, compared line by line
     want, before = {}, []
@@ -355,15 +355,11 @@ def test_line_dedup_finds_all_repeated_runs(spark, tmp_path):
                         n += 1
                     if n > 1:
                         gone.update(range(k, k + n))
-        want[i] = len(own), len(gone), hashlib.sha256("\n".join(x for k, x in enumerate(own) if k not in gone).encode()).hexdigest()
+        want[i] = len(own), len(gone), "\n".join(x for k, x in enumerate(own) if k not in gone)
         before.append(own)
-    got = linededup.op8_line_dedup(spark, str(tmp_path)).collect()
-    assert len(got) == len(texts) + 2 and all((x.n_lines, x.n_removed, x.kept_sha256) == want[x.doc_id] for x in got)
+    got = linededup.dedup_lines(docs, divisor=1).collect()
+    assert len(got) == len(texts) + 2 and all((x.n_lines, x.n_removed, x.text or "") == want[x.doc_id] for x in got)
     assert want[len(texts) - 1][1] == len(texts[9].split("\n")) and all(want[44 + i][1] == 2 for i in range(1, 6))
-    out = linededup.dedup_repeats(docs).select("text").collect()
-    left = {x for t in out if t.text is not None for x in t.text.split("\n")}
-    assert left >= {x for t in texts if t is not None for x in t.split("\n")}
-    assert linededup.dedup_repeats(docs.limit(0)).count() == 0
 
 
 def test_mixing(spark):
