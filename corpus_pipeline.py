@@ -22,19 +22,23 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = linededup.dedup_repeats(docs)
+    """All repeated runs of lines leave the texts; rows stay, also empty ones, and null texts stay null."""
+    out = linededup.dedup_lines(docs, divisor=1, removed_col="_n_removed", lines_col="_n_lines")
     return out.withColumn("n_chars", F.when(F.col("_n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))).select(*docs.columns)
 
 
 def keep_one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return jaccard.one_per_class(docs).select(*docs.columns)
+    """Of each class of similar texts the row with the smallest id stays; rows without words all stay."""
+    return jaccard.one_per_class(docs)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows with too many words of benchmark windows go; rows without words stay."""
     return decontaminate.clean(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def sample_to_targets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows with at least one copy, with their topic, rate and copies; rows without words have none."""
     return mixing.mix(docs).where("copies > 0").select(*docs.columns, "topic", "rate", "copies")
 
 
