@@ -2,9 +2,11 @@
 in a language's training text, and the language that needs the fewest pieces wins.
 
 A suffix automaton per language finds the pieces. Its transitions become one dense table whose entry
-holds the next state and whether a new piece began, so that thousands of blocks of text are parsed side by
-side. Blocks are 256 bytes of normalised text (lower case; runs of other characters are one space), and
-all blocks of a text count. The count is multiplied with the logarithm of the training text's size, the
+holds the next state and whether a new piece began, so that thousands of blocks of normalised text (lower
+case; runs of other characters are one space) are stepped side by side. A block first begins with nothing
+open; then it is stepped again from the state in which the block before it ended, up to the place where the
+states agree, until no block ends otherwise than its successor began. So the pieces are those of one parse
+of the whole text. The count is multiplied with the logarithm of the training text's size, the
 usual estimate of cross entropy, so that unequal samples compare.
 
 Training takes a bounded sample: per language the ``docs_per_lang`` rows with the smallest hash of their
@@ -113,19 +115,44 @@ class Model:
         owner, start, length = owner[order], start[order], length[order]
         live = np.searchsorted(-length, -np.arange(BLOCK), "left")  # blocks longer than j
         chars = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(data, BLOCK)[start].T) if len(start) else np.zeros((BLOCK, 0), np.uint8)
+        before = np.empty(len(order), np.int64)  # the block before each one, in the same text
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        before[place] = np.where(within > 0, np.append(-1, place[:-1])[: len(place)], -1)
+        after = np.full(len(order), -1)
+        after[before[before >= 0]] = np.flatnonzero(before >= 0)
         out = np.zeros((len(texts), len(self.langs)))
         for k, table in enumerate(self.tables):
-            state = np.full(len(start), len(table) - self.width, np.int32)  # nothing is open
-            ends = np.zeros(len(start), np.int32)
+            none = np.int32(len(table) - self.width)  # nothing is open
+            states, begins = np.zeros((BLOCK, len(start)), np.int32), np.zeros((BLOCK, len(start)), np.uint8)
+            state = np.full(len(start), none)
             for j in range(BLOCK):
                 m = live[j]
                 if not m:
                     break
                 got = table[state[:m] + chars[j, :m]]
-                flag = got & 1
-                ends[:m] += flag
-                state[:m] = (got - flag) >> 1
-            out[:, k] = np.bincount(owner, ends, len(texts)) * self.log[k]
+                begins[j, :m] = got & 1
+                states[j, :m] = state[:m] = (got ^ (got & 1)) >> 1
+            # each block began with nothing open; now it begins as the block before it ended, until its states agree
+            todo = np.flatnonzero(before >= 0)
+            while len(todo):
+                state, moved = states[length[before[todo]] - 1, before[todo]], []
+                for j in range(BLOCK):
+                    got = table[state + chars[j, todo]]
+                    state = (got ^ (got & 1)) >> 1
+                    begins[j, todo] = got & 1
+                    differ = state != states[j, todo]
+                    todo, state = todo[differ], state[differ]
+                    states[j, todo] = state
+                    if len(over := todo[length[todo] == j + 1]):
+                        moved.append(over)
+                        more = length[todo] > j + 1
+                        todo, state = todo[more], state[more]
+                    if not len(todo):
+                        break
+                follow = after[np.concatenate(moved)] if moved else np.zeros(0, np.int64)
+                todo = follow[follow >= 0]
+            out[:, k] = np.bincount(owner, begins.sum(0, dtype=np.int64), len(texts)) * self.log[k]
         return out, size
 
     def predict(self, texts: list[bytes]) -> tuple[list[str], np.ndarray]:

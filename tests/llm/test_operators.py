@@ -107,21 +107,51 @@ def test_language(spark):
     assert {r.lang_pred for r in language.identify(odd, empty).collect()} == {"und"}
 
 
+def plain_pieces(doc, inside):
+    n = at = 0
+    while at < len(doc):
+        size = 1
+        while at + size < len(doc) and doc[at : at + size + 1] in inside:
+            size += 1
+        at, n = at + size, n + 1
+    return n
+
+
 def test_automaton_pieces():
     r = random.Random(2)
-    text = "".join(r.choice("abc") for _ in range(80))
-    model = language.Model({"x": text.encode()})
-    for _ in range(30):
-        doc = "".join(r.choice("abcd") for _ in range(r.randint(1, 200)))
-        n, at = 0, 0
-        inside = language.squeezed([text.encode()])[0].tobytes().decode()
-        while at < len(doc):
-            size = 1
-            while at + size <= len(doc) and doc[at : at + size + 1] in inside and at + size < len(doc):
-                size += 1
-            at, n = at + size, n + 1
-        cost, _ = model.pieces([doc.encode()])
-        assert abs(round(cost[0, 0] / model.log[0]) - n) <= 1
+    words = ["".join(r.choice("abcdef") for _ in range(r.randint(1, 7))) for _ in range(40)]
+    texts = {"x": " ".join(r.choice(words) for _ in range(300)), "y": "".join(r.choice("abc") for _ in range(80)), "z": "ab" * 700}
+    model = language.Model({k: t.encode() for k, t in texts.items()})
+    inside = {k: language.squeezed([t.encode()])[0].tobytes().decode() for k, t in texts.items()}
+    docs = ["", "a", "ab" * 2000, texts["x"], texts["x"][100:] + texts["x"][:900], "a" * 257, "f" * 256, texts["y"] * 30 + "q"]
+    docs += ["".join(r.choice("abcd ") for _ in range(r.randint(1, 3000))) for _ in range(30)] + [" ".join(r.choice(words) for _ in range(r.randint(1, 600))) for _ in range(30)]
+    for some in (docs, docs[3:4], docs[:1]):
+        cost, _ = model.pieces([d.encode() for d in some])
+        for d, row in zip(some, cost):
+            plain = language.squeezed([d.encode()])[0].tobytes().decode()
+            assert [round(c / x) for c, x in zip(row, model.log)] == [plain_pieces(plain, inside[k]) for k in model.langs]
+
+
+def test_language_predictions_by_plain_parsing(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model = language.train(docs.where(~language.held_out()), docs_per_lang=8, bytes_per_lang=3000)
+    rows = [*docs.where("n_chars < 1500").limit(60).select("doc_id", "text").collect(), (-1, None), (-2, "12 ."), (None, "the")]
+    small = spark.createDataFrame(rows, "doc_id bigint, text string").withColumns({c: F.lit("clash") for c in ("score", "lang_pred", "lang")})
+    got = {x.doc_id: x for x in language.identify(small, model).collect()}
+    data = {}
+    for r in sorted(docs.where(~language.held_out()).select("lang", F.xxhash64("doc_id").alias("h"), "doc_id", F.substring("text", 1, 2000).alias("t")).where("lang is not null and t is not null").collect(), key=lambda r: (r.h, r.doc_id)):
+        data.setdefault(r.lang, []).append(r.t)
+    for lang, texts in data.items():
+        have = b""
+        for t in texts[:8]:
+            have = have + t.encode()[: 3000 - len(have)] + b"\n" if len(have) < 3000 else have
+        data[lang] = language.squeezed([have])[0].tobytes().decode("latin-1")
+    for i, t in rows:
+        plain = language.squeezed([(t or "").encode()])[0].tobytes().decode("latin-1")
+        cost = {lang: plain_pieces(plain, inside) * np.log2(len(inside) + 2) for lang, inside in data.items()}
+        want = min(sorted(cost), key=lambda k: round(cost[k], 9)) if plain.strip() else "und"
+        assert got[i].lang_pred == want
+    assert language.identify(small.limit(0), model).count() == 0
 
 
 def brute_contamination(text, items):
