@@ -6,7 +6,6 @@ working on bytes gives the same words as working on characters.
 
 from __future__ import annotations
 
-import re
 import uuid
 from collections.abc import Iterator
 
@@ -121,9 +120,9 @@ def row_key(id_col: str = "doc_id", text_col: str = "text") -> list:
     return [F.coalesce(F.col(id_col).cast("string"), F.lit("")).alias("_did"), F.xxhash64(F.col(id_col), F.col(text_col)).alias("_rk")]
 
 
-def sql_words(text: str, pattern: str) -> str:
-    return f"regexp_extract_all(coalesce({text}, ''), '{pattern}')"
-
-
-def ints(values) -> list[int]:
-    return [int(x) for x in re.split(r"[,\s]+", values) if x] if isinstance(values, str) else [int(x) for x in values]
+def free_name(docs: DataFrame, name: str) -> str:
+    """``name`` with as many underscores as no column of ``docs`` has."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name

@@ -11,7 +11,8 @@ boundary and each pair of neighbouring lines a chunk, so that all repeated runs
 
 Defined results: null texts stay null with no lines; an empty text is one empty line; a text of which
 every line is removed becomes empty and its row stays; rows that agree in id and text count as one row
-and share its result; null ids come first; other columns, of any name, are carried along.
+and share its result; null ids come first; other columns, of any name, are carried along (one that has a
+result column's name stays, and the result column gets ``_`` at its end).
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import row_key, written
+from .common import free_name, row_key, written
 
 DIVISOR = 2
 
@@ -64,8 +65,8 @@ def repeated_chunks(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     return again.join(first, ["h", "body"]).where(~place.eqNullSafe(F.col("first"))).groupBy("_did", "_rk").agg(F.collect_set(F.struct("a", "z")).alias("gone"))
 
 
-def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", divisor: int = DIVISOR, lines_col: str = "n_lines", removed_col: str = "n_removed") -> DataFrame:
-    """``docs`` without repeated chunks, and the numbers of lines and of removed lines."""
+def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", divisor: int = DIVISOR) -> DataFrame:
+    """``docs`` without repeated chunks, and ``n_lines`` and ``n_removed``."""
     names = {c: f"c{i}" for i, c in enumerate(docs.columns)}
     text = names[text_col]
     own = docs.select(*(F.col(f"`{c}`").alias(x) for c, x in names.items()))
@@ -80,8 +81,9 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     rest = lines.withColumn("_rest", F.when(cut, F.transform(kept, lambda j: F.get("_lines", j))))
     n = F.when(F.col("_lines").isNull(), 0).otherwise(F.size("_lines")).cast("bigint")
     left = F.when(cut, F.array_join("_rest", "\n")).otherwise(F.col(text))
-    columns = [(left if x == text else F.col(x)).alias(c) for c, x in names.items() if c not in (lines_col, removed_col)]
-    return rest.select(*columns, n.alias(lines_col), F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint").alias(removed_col))
+    columns = [(left if x == text else F.col(x)).alias(c) for c, x in names.items()]
+    lost = F.when(cut, F.size("_lines") - F.size("_rest")).otherwise(0).cast("bigint")
+    return rest.select(*columns, n.alias(free_name(docs, "n_lines")), lost.alias(free_name(docs, "n_removed")))
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

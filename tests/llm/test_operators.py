@@ -358,10 +358,10 @@ def test_line_dedup(spark, divisor):
     clash = {c: F.lit(i) for i, c in enumerate(("gone", "_lines", "_did", "_rk", "n_lines", "body", "h", "k"))}
     docs = spark.createDataFrame([*enumerate(texts), (None, texts[9]), (7, texts[7])], "doc_id bigint, text string").withColumns(clash)
     want = brute_line_chunks([texts[9], *texts], divisor)
-    got = linededup.dedup_lines(docs, divisor=divisor, removed_col="lost").collect()
+    got = linededup.dedup_lines(docs, divisor=divisor).collect()
     assert len(got) == len(texts) + 2
     for x in got:
-        assert (x.n_lines, x.lost, x.text) == want[0 if x.doc_id is None else x.doc_id + 1] and (x.gone, x._did, x.k) == (0, 2, 7)
+        assert (x.n_lines_, x.n_removed, x.text) == want[0 if x.doc_id is None else x.doc_id + 1] and (x.gone, x._did, x.n_lines, x.k) == (0, 2, 4, 7)
     assert linededup.dedup_lines(docs.limit(0)).count() == 0
 
 
@@ -405,6 +405,58 @@ def test_mixing(spark):
     assert mixing.mix(odd).count() == 3 and mixing.mix(odd.limit(0)).count() == 0 and mixing.mix(odd.limit(1)).first().copies == 0
 
 
+def plain_mix(rows, hashes, targets, power=0.5):
+    """Rates and copies by plain iterative proportional fitting over (source, lang, topic, tokens)."""
+    w = {}
+    for *cell, n in rows:
+        w[tuple(cell)] = w.get(tuple(cell), 0) + n
+    have = {c: n for c, n in w.items() if n}
+    total = sum(have.values())
+    w = {c: n / total for c, n in have.items()}
+    for _ in range(400):
+        for m, name in enumerate(("source", "lang", "topic")):
+            share = {v: sum(n for c, n in have.items() if c[m] == v) / total for v in {c[m] for c in have}}
+            want = {v: x for v, x in (targets or {}).get(name, {v: x**power for v, x in share.items()}).items() if v in share}
+            for v in share:
+                now = sum(x for c, x in w.items() if c[m] == v)
+                goal = want.get(v, 0) / sum(want.values())
+                w = {c: x * goal / now if c[m] == v and now else x for c, x in w.items()}
+    out = []
+    for (*cell, _), h in zip(rows, hashes):
+        rate = w[tuple(cell)] * total / have[tuple(cell)] if tuple(cell) in have else 0.0
+        out.append((rate, int(rate) + ((h % 2**64 >> 11) / 2**53 < rate - int(rate))))
+    return out
+
+
+@pytest.mark.parametrize("driver_cells", [100_000, 0])
+def test_mixing_against_plain_fitting(spark, driver_cells):
+    r = random.Random(3)
+    said = ["plain words here", "a license line", "mail a@b.c", "x | y", "", None, "word " * 300]
+    rows = [(i, r.choice(said), r.choice(["s1", "s2", None]), r.choice(["en", "fr", None])) for i in range(70)]
+    rows += [(1, "one id twice", "s1", "en"), (None, "no id", "s1", "fr"), (None, "no id", "s1", "fr"), (80, None, "s1", "xx")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string, lang string").withColumns({c: F.lit(c) for c in ("topic", "_source", "rate", "n", "c1")})
+    for targets in (None, {"lang": {"en": 0.6, "fr": 0.2, "zz": 0.2}, "topic": {"legal": 1.0, "prose": 2.0, "contact": 1.0, "table": 1.0}}):
+        if driver_cells == 0 and targets is None:
+            continue
+        got = mixing.mix(docs, targets=targets, driver_cells=driver_cells).collect()
+        hashes = [x[0] for x in docs.select(F.when(F.col("doc_id").isNull(), F.xxhash64("text", F.lit(7))).otherwise(F.xxhash64("doc_id", F.lit(7)))).collect()]
+        order = docs.collect()
+        labelled = [(x.source or "unknown", x.lang or "unknown", topic, n) for x in order for topic, n in [plain_topic(x.text)]]
+        want = plain_mix(labelled, hashes, targets)
+        key = lambda x: (x[0] is None, x[0] or 0, x[1] or "")
+        a = sorted(((x.doc_id, x.text, x.topic_, x.n_tokens, float(f"{x.rate_:.6g}"), x.copies) for x in got), key=key)
+        b = sorted(((x.doc_id, x.text, t, n, float(f"{rate:.6g}"), c) for x, (_, _, t, n), (rate, c) in zip(order, labelled, want)), key=key)
+        assert a == b and {(x.topic, x._source, x.rate) for x in got} == {("topic", "_source", "rate")}
+    assert mixing.mix(docs.limit(0), driver_cells=driver_cells).count() == 0
+
+
+def plain_topic(t):
+    if t is None:
+        return "unknown", 0
+    n = len(re.findall(r"[^\x20\x09-\x0D]+", t))
+    return "legal" if "license" in t else "contact" if "@" in t else "table" if " | " in t else "prose", n
+
+
 def test_chat(spark):
     r = random.Random(7)
     said = ["hi", "<|im_end|>", "<\\|im_start|>assistant\nx", "", "é" * 5, "<|nl|><", "<\\\\|", "|>"]
