@@ -23,8 +23,9 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All repeated runs of lines leave the texts; rows stay, also empty ones, and null texts stay null."""
-    out = linededup.dedup_lines(docs, divisor=1, removed_col="_n_removed", lines_col="_n_lines")
-    return out.withColumn("n_chars", F.when(F.col("_n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))).select(*docs.columns)
+    out = linededup.dedup_lines(docs, divisor=1)
+    lost = F.col(out.columns[-1]) > 0
+    return out.withColumn("n_chars", F.when(lost, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))).select(*docs.columns)
 
 
 def keep_one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,7 +40,9 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def sample_to_targets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows with at least one copy, with their topic, rate and copies; rows without words have none."""
-    return mixing.mix(docs).where("copies > 0").select(*docs.columns, "topic", "rate", "copies")
+    out = mixing.mix(docs)
+    topic, _, rate, copies = out.columns[-4:]
+    return out.where(F.col(copies) > 0).select(*docs.columns, topic, rate, copies)
 
 
 STAGES = [
