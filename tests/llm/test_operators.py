@@ -164,22 +164,37 @@ def brute_contamination(text, items):
             for j in range(len(w) - size + 1):
                 if w[j : j + size] == iw[i : i + size]:
                     hit |= set(range(j, j + size))
-                    found.add(str(k))
+                    found |= set() if k is None else {str(k)}
     return len(w), len(hit), sorted(found), bool(hit) and 20 * len(hit) >= len(w)
 
 
 def test_decontaminate(spark):
     r = random.Random(6)
     words = ["Ab", "c", "dé", "E1", "ff"]
-    items = [(i, " ".join(r.choice(words) for _ in range(r.choice([1, 3, 13, 20])))) for i in range(8)] + [(20, None), (21, "..")]
-    texts = [None, "", "..."] + [" ".join(r.choice(words) for _ in range(r.randint(1, 30))) + r.choice(["", ", ", items[3][1].upper()]) for _ in range(40)] + [items[2][1] * 40]
+    items = [(i, " ".join(r.choice(words) for _ in range(r.choice([1, 3, 13, 20])))) for i in range(8)] + [(20, None), (21, ".."), (None, "zz yy xx"), (3, "c c E1 e1 ff")]
+    texts = [None, "", "...", "so zz. YY xx, and", "pad " * 30_000 + "zz yy xx"] + [" ".join(r.choice(words) for _ in range(r.randint(1, 30))) + r.choice(["", ", ", items[3][1].upper()]) for _ in range(40)] + [items[2][1] * 40]
     bench = spark.createDataFrame(items, "item_id bigint, text string")
-    got = decontaminate.contamination(table(spark, texts), bench).collect()
-    for r_ in got:
-        if r_.doc_id is not None:
-            assert (r_.n_words, r_.n_hit, r_.item_ids, r_.contaminated) == brute_contamination(texts[r_.doc_id], items)
-    kept = decontaminate.clean(table(spark, texts), bench)
-    assert kept.columns == ["doc_id", "text", "n_words", "score"]
+    docs = table(spark, texts, item_ids=F.lit(1), ranges=F.lit(2), c1=F.lit(3), n=F.lit(4))
+    for block_bytes in (1 << 20, 60):
+        got = decontaminate.contamination(docs, bench, block_bytes=block_bytes).collect()
+        assert len(got) == len(texts) + 2
+        for r_ in got:
+            if r_.doc_id is not None:
+                assert (r_.n_words, r_.n_hit, r_.item_ids, r_.contaminated) == brute_contamination(texts[r_.doc_id], items)
+        kept = decontaminate.clean(docs, bench, block_bytes=block_bytes)
+        assert kept.columns == docs.columns and {(x.item_ids, x.ranges, x.c1, x.n) for x in kept.collect()} == {(1, 2, 3, 4)}
+    assert decontaminate.contamination(docs.limit(0), bench).count() == 0
+    assert {(x.n_hit, x.contaminated) for x in decontaminate.contamination(docs, bench.limit(0)).collect()} == {(0, False)}
+
+
+def test_shift_table_buckets():
+    r = random.Random(11)
+    patterns = sorted({" ".join(r.choice(["ab", "abc", "b", "xyz"]) for _ in range(r.randint(2, 9))).encode() for _ in range(400)})
+    text = " ".join(r.choice(["ab", "abc", "b", "xyz"]) for _ in range(3000)).encode()
+    for some in (patterns, patterns[:1], [p for p in patterns if len(p) > 20]):
+        got = decontaminate.Matcher(some).find(np.frombuffer(text + b"\0" * 8, np.uint8), text)
+        want = [(p, i) for i, x in enumerate(some) for p in range(len(text)) if text.startswith(x, p)]
+        assert sorted(got) == sorted(want)
 
 
 def brute_classes(texts):
