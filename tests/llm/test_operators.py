@@ -482,8 +482,10 @@ def test_chat(spark):
     rows += [(None, 0, "user", "x"), (None, None, "assistant", "y"), (50, 0, "user", "hi"), (51, 0, "user", "hi"), rows[0]]
     df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").withColumn("key", F.lit(1))
     convs = chat.conversations(df)
+    counts = []
     for limit in (1 << 20, 20):
         trees = chat.format_trees(convs, max_tree_chars=limit)
+        counts.append(trees.all().select(F.sum(F.size("tokens"))).first()[0])
         got = {x.conv_id: x for x in convs.select("conv_id", "key").join(chat.read_back(trees), "key").collect()}
         for c in {x[0] for x in rows}:
             turns = sorted(((x[1], x[2] or "", x[3] or "") for x in rows if x[0] == c), key=lambda x: (x[0] is not None, x[0] or 0, x[1], x[2]))
@@ -491,11 +493,36 @@ def test_chat(spark):
             assert got[c].n_turns == len(turns) and got[c].loss_chars == len(loss)
             assert got[c].turns_sha256 == hashlib.sha256("".join(f"{a}\n{b}\n" for _, a, b in turns).encode()).hexdigest()
             assert got[c].loss_sha256 == hashlib.sha256(loss.encode()).hexdigest()
+    assert counts[0] == counts[1]  # nothing is emitted twice, however the trees are split
+    assert chat.read_back(chat.format_trees(chat.conversations(df.limit(0)))).count() == 0
     tree = chat.build_tree([("a", [("user", "x"), ("assistant", "y")]), ("b", [("user", "x"), ("assistant", "z")])])
     assert len(tree["node_start"]) == 3 and tree["attend"][2] == [[tree["node_start"][0], tree["node_end"][0]]]
     assert tree["position_ids"][tree["node_start"][2]] == tree["node_end"][0]
 
 
+def test_chat_splits_without_repeating(spark):
+    # a hot first turn, a long shared begin, and conversations that end inside it
+    common = [("user", "hello " * 20), ("assistant", "yes " * 20), ("user", "go on")]
+    convs = {c: [*common, ("assistant", f"answer {c % 7}"), ("user", f"more {c}")] for c in range(60)}
+    convs |= {100 + c: [*common[:2], ("user", f"else {c}")] for c in range(10)} | {200: common[:1], 201: common, 202: [("user", "other")], 203: common}
+    rows = [(c, t, *x) for c, turns in convs.items() for t, x in enumerate(turns)]
+    table = chat.conversations(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string"))
+    nodes = {tuple(turns[: i + 1]) for turns in convs.values() for i in range(len(turns))}
+    least = sum(len(chat.turn_tokens(*n[-1])[0]) for n in nodes)
+    for limit in (10, 300, 2000, 1 << 20):
+        trees = chat.format_trees(table, max_tree_chars=limit)
+        parts = trees.all().collect()
+        assert sum(len(p.tokens) for p in parts) == least and (len(parts) == 2) == (limit == 1 << 20)
+        at = {p.part: p for p in parts}
+        for p in parts:
+            above = sum(len(at[o].tokens) for o in p.outer)
+            assert p.base == above and all(p.position_ids[a] == n for a, n in zip(p.node_start, p.node_position))
+            assert all((n == above) == (up < 0) for n, up in zip(p.node_position, p.node_parent))
+        back = {x.conv_id: x for x in table.select("conv_id", "key").join(chat.read_back(trees), "key").collect()}
+        for c, turns in convs.items():
+            assert back[c].turns_sha256 == hashlib.sha256("".join(f"{a}\n{b}\n" for a, b in turns).encode()).hexdigest()
+
+
 def test_pipeline(spark):
     import corpus_pipeline
     from sigscreen.llm import queries
