@@ -3,7 +3,8 @@
 A window is 35 consecutive words. Each window has a key that only depends on its words (the smallest hash
 of its 12-word grams); consecutive windows with one key form a segment. Keys whose gram stands at one place
 of the table cannot belong to a repeated window and are set aside. The distinct segments of the other keys go to shards
-by key, so that equal windows meet: a shard sorts the suffixes of its segments, keeps their transform in a
+by key, so that equal windows meet; the windows of a key with more of them than fit are counted one by one
+first, and those that occur twice go to shards by a hash of the whole window. A shard sorts the suffixes of its segments, keeps their transform in a
 wavelet matrix (packed bits with block counts) and streams the segments right to left. Backward search
 extends a match by one word; where fewer than two occurrences would be left, the match is shortened to its
 parent interval. Wherever the statistic reaches 35 words, the window is repeated, and its words go.
@@ -11,7 +12,8 @@ Segments that occur several times are indexed once, with their number as weight.
 
 Hashes only decide where segments meet and which are equal within a key; words are compared by their
 bytes. Defined results: null and empty texts have no words; rows that agree in id and text count as
-separate occurrences and share their result; ids may be null; texts shorter than a window stay whole.
+separate occurrences and share their result; ids may be null; texts shorter than a window stay whole; no
+rows give no rows; columns but the id and the text are not read.
 """
 
 from __future__ import annotations
@@ -224,7 +226,27 @@ def repeated_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
             yield pa.RecordBatch.from_arrays([batch.column(0).take(owner), batch.column(1).take(owner), pa.array(at, pa.int32()), pa.array(n, pa.int32()), pa.array(m), pa.array(s)], names=["_did", "_rk", "j", "n", "m", "s"])
 
     often = keyed.select("text").mapInArrow(keys, "m bigint").groupBy("m").agg(F.count("*").alias("k")).where("k > 1").select("m")
-    found = written(keyed.mapInArrow(places, "_did string, _rk bigint, j int, n int, m bigint, s bigint").join(often, "m", "left_semi"), "segments")
+    found_schema = "_did string, _rk bigint, j int, n int, m bigint, s bigint"
+    found = written(keyed.mapInArrow(places, found_schema).join(often, "m", "left_semi"), "segments")
+    # a key with more distinct segments than half a shard, as of a passage with ever other neighbours, is cut into windows
+    heavy = written(found.groupBy("m", "s").agg(F.first("n").alias("n")).groupBy("m").agg(F.sum(F.col("n") + window - 1).alias("words")).where(F.col("words") * 2 > shard_words).select("m"), "heavy-keys")
+    if heavy.limit(1).count():
+        of_heavy = found.join(heavy, "m", "left_semi").groupBy("_did", "_rk").agg(F.collect_set(F.struct("j", "n")).alias("runs"))
+
+        def windows(batches):
+            for batch, texts in text_slices(batches):
+                w = Words(texts, NOT_SPACE)
+                h = w.hashes()
+                runs = [(i, r["j"] + k) for i, own in enumerate(batch.column(2).to_pylist()) for r in own for k in range(r["n"])]
+                owner, at = (pa.array([x[k] for x in runs], pa.int64()) for k in (0, 1))
+                first = w.first[:-1][owner.to_numpy()] + at.to_numpy() if runs else np.zeros(0, np.int64)
+                g = gram_hashes(h, window)[first]
+                m, s = (mix(g + x).view(np.int64) for x in (np.uint64(1), np.uint64(2)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(owner), batch.column(1).take(owner), at.cast(pa.int32()), pa.array(np.ones(len(runs), np.int32)), pa.array(m), pa.array(s)], names=["_did", "_rk", "j", "n", "m", "s"])
+
+        single = written(keyed.join(of_heavy, ["_did", "_rk"]).select("_did", "_rk", "runs", "text").mapInArrow(windows, found_schema), "windows")
+        twice = single.groupBy("m").agg(F.count("*").alias("k")).where("k > 1").select("m")
+        found = written(found.join(heavy, "m", "left_anti").unionByName(single.join(twice, "m", "left_semi")), "segments")
     distinct = found.groupBy("m", "s").agg(F.count("*").alias("c"), F.min(F.struct("_did", "_rk", "j", "n")).alias("r"))
     picks = distinct.groupBy(F.col("r._did"), F.col("r._rk")).agg(F.collect_list(F.struct("m", "s", "c", "r.j", "r.n")).alias("picks"))
     shards = max(1, -(-found.count() * (window + MOST_WINDOWS // 5) // shard_words))
@@ -256,9 +278,9 @@ def repeated_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     return found.join(marks, ["m", "s"]).groupBy("_did", "_rk").agg(F.collect_list(F.struct("j", "spans")).alias("marks"))
 
 
-def dedup_substrings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, with_text: bool = False) -> DataFrame:
+def dedup_substrings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, shard_words: int = SHARD_WORDS, with_text: bool = False) -> DataFrame:
     """Per document: id, n_words, n_removed, kept_sha256, and with ``with_text`` the kept words."""
-    marks = repeated_words(docs, id_col=id_col, text_col=text_col, window=window)
+    marks = repeated_words(docs, id_col=id_col, text_col=text_col, window=window, shard_words=shard_words)
     joined = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text"), *row_key(id_col, text_col)).join(marks, ["_did", "_rk"], "left").select("_id", "text", "marks")
     field = docs.schema[id_col]
     schema = f"`{field.name}` {field.dataType.simpleString()}, n_words bigint, n_removed bigint, kept_sha256 string" + ", kept string" * with_text

@@ -80,8 +80,7 @@ def test_warc_missing_segment(spark):
         assert (row.error is None) == (error is None) and (error is None or row.error.startswith(error))
 
 
-def test_substring(spark, texts):
-    rows = [(i, t) for i, t in enumerate(texts)] + [(None, "a null id"), (0, texts[0])]
+def brute_substrings(rows):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for _, t in rows]
     seen: dict = {}
     for w in words:
@@ -91,8 +90,22 @@ def test_substring(spark, texts):
     for (i, _), w in zip(rows, words):
         gone = {k for j in range(len(w) - 34) if seen[tuple(w[j : j + 35])] > 1 for k in range(j, j + 35)}
         want.append((str(i), len(w), len(gone), " ".join(x for k, x in enumerate(w) if k not in gone)))
-    got = [(str(r.doc_id), r.n_words, r.n_removed, r.kept) for r in substring.dedup_substrings(table(spark, texts), with_text=True).collect()]
-    assert sorted(got) == sorted(want)
+    return sorted(want)
+
+
+@pytest.mark.parametrize("shard_words", [1_500_000, 3000, 200])
+def test_substring(spark, texts, shard_words):
+    # one licence line among ever other words: a hot key whose windows are all different, but for some
+    r = random.Random(shard_words)
+    line = " ".join(f"lic{i}" for i in range(20))
+    odd = lambda n: " ".join(f"o{r.randint(0, 10**6)}" for _ in range(n))
+    more = [f"{odd(25)} {line} {odd(25)}" for _ in range(60)]
+    more += [f"{odd(4)} {more[0]} {odd(9)}", more[1].replace("lic3 ", "lic3 \n"), f"{line} " * 4]
+    rows = [(i, t) for i, t in enumerate(texts + more)] + [(None, "a null id"), (0, texts[0]), (len(texts), more[0])]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").withColumns({c: F.lit(1) for c in ("m", "s", "n_words", "marks")})
+    got = [(str(x.doc_id), x.n_words, x.n_removed, x.kept) for x in substring.dedup_substrings(docs, with_text=True, shard_words=shard_words).collect()]
+    assert sorted(got) == brute_substrings(rows)
+    assert substring.dedup_substrings(docs.limit(0)).count() == 0
 
 
 def test_language(spark):
