@@ -10,7 +10,7 @@ records carry the origin's id, their number and, in the last, the total length.
 origin, ordered by segment number, checked for gaps and for the total length, and then decoded; a failed
 check is reported in ``error`` instead of a payload. Defined results: null payloads are empty; a null id
 sorts after all others; rows that repeat an id each get a record, and if they tie for the smallest id of
-a payload, all of them are responses; extra columns are ignored.
+a payload, all of them are responses; extra columns, of any name, are ignored; no rows give no archives.
 """
 
 from __future__ import annotations
@@ -96,7 +96,8 @@ def write_archives(pages: DataFrame, *, id_col: str = "page_id", url_col: str =
     rows = pages.select(F.col(id_col).alias("id"), F.col(url_col).cast("string").alias("url"), F.coalesce(F.encode(F.col(payload_col), "UTF-8"), F.lit(b"")).alias("body"))
     rows = rows.withColumn("digest", F.sha2("body", 256))
     long = F.octet_length("body") >= min_dup_bytes
-    same = rows.where(long).groupBy("digest").agg(F.min("id").alias("least"), F.count("*").alias("n")).where("n > 1").select("digest", "least")
+    # written, so that the join can split a payload with many copies
+    same = written(rows.where(long).groupBy("digest").agg(F.min("id").alias("least"), F.count("*").alias("n")).where("n > 1").select("digest", "least"), "warc-equal")
     refers = F.when(long & F.col("least").isNotNull() & ~F.col("id").eqNullSafe(F.col("least")), F.col("least").cast("string"))
     planned = rows.join(same, "digest", "left").select(F.col("id").cast("string").alias("id"), "url", "body", "digest", refers.alias("refers"))
 
@@ -192,7 +193,8 @@ def read_archives(archives: DataFrame, *, with_payload: bool = True) -> DataFram
                 yield batch(rows, PAGES)
 
     chains = archives.select("archive").mapInArrow(segments, parts).groupBy("origin").agg(F.array_sort(F.collect_list(F.struct("segment", "total", "uri", "digest", "block"))).alias("pieces"))
-    pages = archives.select("archive").mapInArrow(whole, PAGES).unionByName(chains.mapInArrow(joined, PAGES))
+    # written, as revisits look up their responses: archives are parsed for whole records and for segments, once each
+    pages = written(archives.select("archive").mapInArrow(whole, PAGES).unionByName(chains.mapInArrow(joined, PAGES)), "warc-pages")
     named = pages.where("record_type = 'response'").select(F.col("id").alias("refers_to"), F.col("payload_bytes").alias("_size"), F.col("payload_digest").alias("_digest"))
     wanted = pages.where("record_type = 'revisit'").select("refers_to").distinct()
     sizes = named.join(wanted, "refers_to", "left_semi").groupBy("refers_to", "_digest").agg(F.max("_size").alias("_size"))

@@ -80,6 +80,19 @@ def test_warc_missing_segment(spark):
         assert (row.error is None) == (error is None) and (error is None or row.error.startswith(error))
 
 
+def test_warc_chains_across_archives_and_empty_tables(spark):
+    body = "é" * 40_000
+    pages = spark.createDataFrame([(1, "u", body), (2, "u", "x")], "page_id bigint, url string, html string").withColumns({c: F.lit(1) for c in ("id", "body", "digest", "refers", "n")})
+    assert warc.read_archives(warc.write_archives(pages.limit(0))).count() == 0
+    parts = warc.records_of("1", "u", body.encode(), hashlib.sha256(body.encode()).hexdigest(), None, 16_384)
+    assert len(parts) > 3
+    single = spark.createDataFrame([(bytearray(p), 1) for p in parts], "archive binary, n_records bigint").repartition(4)
+    row = warc.read_archives(single).collect()
+    assert [(r.id, r.payload_bytes, r.error) for r in row] == [("1", 80_000, None)]
+    small = warc.read_archives(warc.write_archives(pages, archive_bytes=1, segment_bytes=1000)).collect()
+    assert sorted((r.id, r.payload_bytes, r.error) for r in small) == [("1", 80_000, None), ("2", 1, None)]
+
+
 def brute_substrings(rows):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for _, t in rows]
     seen: dict = {}
