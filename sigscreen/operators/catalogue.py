@@ -6,13 +6,14 @@ import re
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bitvec
 from ..functions.hashing import FilterParams, digest_hashes, gram_hashes, positions
+from ..functions.models import auto_params
 from ..schemas import RUNS
+from ..sources.shared import written
 
 TOKEN = re.compile(r"\?\?|\*|\{(\d+)\}|\{(\d+)-(\d+)\}|\{-(\d+)\}|\{(\d+)-\}|\(([0-9a-fA-F|]+)\)|([0-9a-fA-F]{2})")
 NO_LIMIT = 1 << 30
@@ -81,26 +82,42 @@ def signature_grams(sigs: DataFrame, w: int) -> DataFrame:
     return each.select("sig_id", "run_no", "pos", F.substring(F.col("b"), F.col("pos") + 1, F.lit(w)).alias("gram"))
 
 
-def doc_freq(grams: DataFrame, clean: DataFrame, w: int, params: FilterParams | None = None) -> DataFrame:
-    """(gram, df): clean files per window, for windows that occur in one at least.
+def filter_for(n: int, w: int) -> FilterParams:
+    """A filter for an exact check afterwards: about 16 bits for each of ``n`` items."""
+    far = min(1 << 32, 1 << max(18, (16 * max(1, n) - 1).bit_length()))
+    return FilterParams(min(far, 1 << 22), far, 2, 4, w)
 
-    All windows become a temporary filter; clean files are screened with it, so that only a few windows of
-    the files are ever rows, and an exact join on the window's bytes removes the filter's errors."""
+
+MOST_GRAMS = 1 << 28  # windows of one temporary filter; more take several passes
+
+
+def gram_places(grams: DataFrame, files: DataFrame, w: int) -> DataFrame:
+    """(file_id, gram): files with a window of ``grams``. These become a temporary filter of a size that fits their
+    number; files are screened with it, so that only a few windows of the files are ever rows, and an
+    exact join on the window's bytes removes the filter's errors."""
     from .screen import screen_with
 
-    spark = clean.sparkSession
-    p = params or FilterParams(1 << 20, 1 << 22, 2, 4, w)
-    h1, h2 = gram_hashes(F.col("gram"), w)
     distinct = grams.select("gram").distinct()
-    bits = bitvec.to_bitmaps(bitvec.set_bits(distinct, positions(h1, h2, p, "tmp")))
-    near, far = (bitvec.to_words(bits, f"tmp_{x}", p.near_bits if x == "near" else p.far_bits) for x in ("near", "far"))
-    seen = screen_with(spark, clean, p, near, far, with_gram=True).where("off is not null").select("file_id", "gram").distinct()
-    return seen.join(distinct, "gram", "left_semi").groupBy("gram").agg(F.countDistinct("file_id").alias("df"))
+    n = distinct.count()
+    k, out = max(1, -(-n // MOST_GRAMS)), None
+    for i in range(k):
+        some = distinct if k == 1 else distinct.where(F.pmod(F.xxhash64("gram"), F.lit(k)) == i)
+        p = filter_for(-(-n // k), w)
+        h1, h2 = gram_hashes(F.col("gram"), w)
+        near, far = bitvec.pair(bitvec.to_bitmaps(bitvec.set_bits(some, positions(h1, h2, p, "tmp"))), "tmp", p.near_bits, p.far_bits)
+        got = screen_with(files.sparkSession, files, p, near, far, with_gram=True).where("off is not null").select("file_id", "gram").distinct().join(some, "gram", "left_semi")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+def doc_freq(grams: DataFrame, clean: DataFrame, w: int) -> DataFrame:
+    """(gram, df): clean files per window, for windows that occur in one at least."""
+    return gram_places(grams, clean, w).groupBy("gram").agg(F.count("*").alias("df"))
 
 
 def clean_seen(grams: DataFrame, clean: DataFrame, w: int) -> DataFrame:
     """Windows that occur in clean files: existence only."""
-    return doc_freq(grams, clean, w).select("gram")
+    return gram_places(grams, clean, w).select("gram").distinct()
 
 
 def select_fragments(grams: DataFrame, df: DataFrame | None, max_df: int = 0) -> DataFrame:
@@ -130,32 +147,53 @@ class Catalogue:
     digests: DataFrame
     bits: DataFrame
     words: dict[str, np.ndarray] = field(default_factory=dict)
+    counts: dict[tuple[str, str], int] = field(default_factory=dict)  # by kind and route
 
     @property
     def residual(self) -> DataFrame:
         return self.sigs.join(self.routes.where("route = 'residual'").select("sig_id"), "sig_id", "left_semi")
 
+    def has(self, kind: str | None = None, route: str | None = None) -> bool:
+        """Whether there is a signature of the kind and route."""
+        return any(n for (k, r), n in self.counts.items() if kind in (None, k) and route in (None, r))
+
 
 def hashed_fragments(fragments: DataFrame, w: int) -> DataFrame:
     h1, h2 = gram_hashes(F.col("gram"), w)
     return fragments.withColumns({"h1": h1, "h2": h2})
 
 
-def compile_catalogue(spark: SparkSession, sigs: DataFrame, clean: DataFrame | None, params: FilterParams | None = None, *, use_df: bool = True, max_df: int = 0) -> Catalogue:
+#: What sizes a filter when no parameters are given: false suspects among files of so many bytes, and a cache.
+TARGET_FPR, FILE_BYTES, CACHE_BYTES = 0.01, 1 << 16, 1 << 19
+
+
+def compile_catalogue(spark: SparkSession, sigs: DataFrame, clean: DataFrame | None, params: FilterParams | None = None, *, use_df: bool = True, max_df: int = 0, window: int = 12) -> Catalogue:
     """Step one: digests go into their filter whole; of each pattern one window that clean files do not
-    have; what has none is residual."""
-    p = params or FilterParams()
-    patterns = with_runs(sigs.where("kind in ('literal', 'wild')")).cache()
-    grams = signature_grams(patterns, p.window)
-    df = doc_freq(grams, clean, p.window) if use_df and clean is not None else None
-    fragments = hashed_fragments(select_fragments(grams, df, max_df), p.window).cache()
+    have; what has none is residual. Without ``params``, the far part is sized for the number of fragments."""
+    w = params.window if params else window
+    patterns = written(with_runs(sigs.where("kind in ('literal', 'wild')")), "patterns")
+    grams = signature_grams(patterns, w)
+    df = doc_freq(grams, clean, w) if use_df and clean is not None else None
+    fragments = written(hashed_fragments(select_fragments(grams, df, max_df), w), "fragments")
     digests = sigs.where("kind = 'digest'").select("sig_id", F.lower("digest").alias("digest"))
     d1, d2 = digest_hashes(F.col("digest"))
     digests = digests.withColumns({"h1": d1, "h2": d2})
-    bits = bitvec.set_bits(fragments, positions(F.col("h1"), F.col("h2"), p, "pattern")).unionByName(bitvec.set_bits(digests, positions(F.col("h1"), F.col("h2"), p, "digest"))).cache()
-    maps = bitvec.to_bitmaps(bits)
-    words = {f"pattern_{x}": bitvec.to_words(maps, f"pattern_{x}", p.near_bits if x == "near" else p.far_bits) for x in ("near", "far")}
-    return Catalogue(p, patterns, fragments, route(patterns, fragments, p.window), digests, bits, words)
+    routes = route(patterns, fragments, w)
+    counted = routes.join(patterns.select("sig_id", "kind"), "sig_id").groupBy("kind", "route").agg(F.count("*").alias("n"))
+    counted = counted.unionByName(digests.agg(F.lit("digest").alias("kind"), F.lit("digest").alias("route"), F.count("*").alias("n")))
+    counts = {(r.kind, r.route): r.n for r in counted.collect()}
+    n = sum(x for (_, r), x in counts.items() if r == "pattern")
+    p = params or auto_params(max(1, n, counts["digest", "digest"]), TARGET_FPR, FILE_BYTES, CACHE_BYTES, w)
+    bits = bitvec.set_bits(fragments, positions(F.col("h1"), F.col("h2"), p, "pattern")).unionByName(bitvec.set_bits(digests, positions(F.col("h1"), F.col("h2"), p, "digest")))
+    bits = written(bits, "bits")
+    near, far = bitvec.pair(bitvec.to_bitmaps(bits.where("part like 'pattern%'")), "pattern", p.near_bits, p.far_bits)
+    return Catalogue(p, patterns, fragments, routes, digests, bits, {"pattern_near": near, "pattern_far": far}, counts)
+
+
+def groups_of(sigs: DataFrame, most_bits: int | None = None) -> list[DataFrame]:
+    """The signatures in as many parts as have vectors that can be broadcast."""
+    k = max(1, -(-sigs.count() * 64 // (most_bits or bitvec.MAX_BROADCAST_BITS)))
+    return [sigs] if k == 1 else [sigs.where(F.pmod(F.xxhash64("sig_id"), F.lit(k)) == i) for i in range(k)]
 
 
 # Projected signature sets
@@ -194,13 +232,11 @@ def apply_whitelist(found: DataFrame, files: DataFrame, digests: DataFrame) -> D
     return found.join(good, "file_id", "left_anti")
 
 
-def advise_window(spark: SparkSession, sigs: DataFrame, clean: DataFrame, windows: tuple[int, ...] = (6, 8, 10, 12, 14, 16)) -> pd.DataFrame:
-    """Residual signatures by window and reason, to weigh accuracy against the residual scan."""
-    rows = []
-    patterns = with_runs(sigs.where("kind in ('literal', 'wild')")).cache()
+def advise_window(sigs: DataFrame, clean: DataFrame, windows: tuple[int, ...] = (6, 8, 10, 12, 14, 16)) -> DataFrame:
+    """(w, route, reason, n): residual signatures by window, to weigh accuracy against the residual scan."""
+    out = None
     for w in windows:
-        grams = signature_grams(patterns, w)
-        fragments = select_fragments(grams, doc_freq(grams, clean, w))
-        for r in route(patterns, fragments, w).groupBy("route", "reason").count().collect():
-            rows.append((w, r.route, r.reason, r["count"]))
-    return pd.DataFrame(rows, columns=["w", "route", "reason", "n"])
+        grams = signature_grams(sigs, w)
+        r = route(sigs, select_fragments(grams, doc_freq(grams, clean, w)), w).groupBy("route", "reason").agg(F.count("*").alias("n")).select(F.lit(w).alias("w"), "route", "reason", "n")
+        out = r if out is None else out.unionByName(r)
+    return out

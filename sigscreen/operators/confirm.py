@@ -20,17 +20,29 @@ def confirm_anchored(hits: DataFrame, narrowed: DataFrame, files: DataFrame, cat
     found = candidates(hits, narrowed)
     content = files.select("file_id", F.col("kind").alias("file_kind"), "content")
     defs = cat.sigs.select("sig_id", F.col("kind").alias("sig_kind"), F.unhex(F.when(F.col("kind") == "literal", F.col("pattern"))).alias("body"), "regex")
-    lit = found.join(defs.where("sig_kind = 'literal'"), "sig_id").select("file_id", "file_kind", "sig_id", (F.col("off") - F.col("pos")).alias("at"), "body").where("at >= 0").distinct()
-    same = F.substring(F.col("content"), (F.col("at") + 1).cast("int"), F.octet_length("body")) == F.col("body")
-    literal = lit.join(content, ["file_id", "file_kind"]).where(same).select("file_id", "file_kind", "sig_id")
-    wild = found.join(defs.where("sig_kind = 'wild'"), "sig_id").select("file_id", "file_kind", "sig_id", "regex").distinct()
-    matched = wild.join(content, ["file_id", "file_kind"]).where(F.rlike(F.decode("content", "ISO-8859-1"), F.col("regex"))).select("file_id", "file_kind", "sig_id")
-    return literal.unionByName(matched).distinct()
+    out = []
+    if cat.has("literal", "pattern"):
+        lit = found.join(defs.where("sig_kind = 'literal'"), "sig_id").select("file_id", "file_kind", "sig_id", (F.col("off") - F.col("pos")).alias("at"), "body").where("at >= 0").distinct()
+        same = F.substring(F.col("content"), (F.col("at") + 1).cast("int"), F.octet_length("body")) == F.col("body")
+        out.append(lit.join(content, ["file_id", "file_kind"]).where(same).select("file_id", "file_kind", "sig_id"))
+    if cat.has("wild", "pattern"):
+        wild = found.join(defs.where("sig_kind = 'wild'"), "sig_id").select("file_id", "file_kind", "sig_id", "regex").distinct()
+        out.append(wild.join(content, ["file_id", "file_kind"]).where(F.rlike(F.decode("content", "ISO-8859-1"), F.col("regex"))).select("file_id", "file_kind", "sig_id"))
+    if not out:
+        return files.sparkSession.createDataFrame([], "file_id bigint, file_kind string, sig_id bigint")
+    return (out[0] if len(out) == 1 else out[0].unionByName(out[1])).distinct()
+
+
+def confirm_rescan(suspects: DataFrame, narrowed: DataFrame, cat: Catalogue) -> DataFrame:
+    """The same detections by an exact scan of the suspect files with the narrowed signatures only."""
+    from .baselines import pattern_scan
+
+    return pattern_scan(suspects, cat.sigs.join(narrowed.select("sig_id"), "sig_id", "left_semi"))
 
 
 def confirm_digest(passed: DataFrame, digests: DataFrame) -> DataFrame:
-    """(file_id, sig_id) of rows whose digest is a signature's."""
-    return passed.select("file_id", "digest").join(digests.select("sig_id", "digest"), "digest").select("file_id", "sig_id").distinct()
+    """(file_id, file_kind, sig_id) of rows whose digest is a signature's."""
+    return passed.join(digests.select("sig_id", "digest"), "digest").select("file_id", "file_kind", "sig_id").distinct()
 
 
 def scan_residual(files: DataFrame, residual: DataFrame) -> DataFrame:

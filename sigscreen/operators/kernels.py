@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections import defaultdict, deque
+from collections import deque
 
 import numpy as np
 
@@ -100,94 +100,158 @@ class Screen:
 
 
 class AhoCorasick:
-    """All occurrences of byte strings, one transition per byte."""
+    """All occurrences of byte strings. The automaton is one dense table over the bytes that the strings have;
+    lanes walk strips of the data side by side. A lane begins as many bytes before its strip as the longest string
+    has, after which its state depends on nothing earlier."""
 
-    def __init__(self, patterns: list[bytes]):
+    def __init__(self, patterns: list[bytes], strip: int = 2048):
         self.patterns = patterns
-        self.next: list[dict[int, int]] = [{}]
-        self.out: list[list[int]] = [[]]
+        used = sorted(set(b"".join(patterns)))
+        self.code = np.zeros(256, np.uint8 if len(used) < 255 else np.uint16)
+        self.code[used] = np.arange(1, len(used) + 1)
+        self.width = len(used) + 1
+        step: list[dict[int, int]] = [{}]
+        own: list[list[int]] = [[]]
         for i, p in enumerate(patterns):
             s = 0
-            for b in p:
-                if b not in self.next[s]:
-                    self.next[s][b] = len(self.next)
-                    self.next.append({})
-                    self.out.append([])
-                s = self.next[s][b]
+            for c in self.code[np.frombuffer(p, np.uint8)].tolist():
+                t = step[s].get(c)
+                if t is None:
+                    t = step[s][c] = len(step)
+                    step.append({})
+                    own.append([])
+                s = t
             if p:
-                self.out[s].append(i)
-        self.fail = [0] * len(self.next)
-        todo = deque(self.next[0].values())
+                own[s].append(i)
+        self.n_states = len(step)
+        table = np.zeros((self.n_states, self.width), np.int32)
+        fail = [0] * self.n_states
+        todo = deque([0])
         while todo:
             s = todo.popleft()
-            for b, t in self.next[s].items():
-                f = self.fail[s]
-                while f and b not in self.next[f]:
-                    f = self.fail[f]
-                self.fail[t] = self.next[f].get(b, 0)
-                self.out[t] = self.out[t] + self.out[self.fail[t]]
+            if s:
+                table[s] = table[fail[s]]
+            for c, t in step[s].items():
+                fail[t] = int(table[s, c])
+                own[t] = own[t] + own[fail[t]]
+                table[s, c] = t
                 todo.append(t)
-        self.visited = 0
+        self.out = own
+        ends = np.array([bool(x) for x in own])
+        # an entry is the next state's row, twice, and whether a string ends there
+        self.table = (table.astype(np.int64) * self.width * 2 + ends[table]).ravel()
+        self.reach = max(map(len, patterns), default=1) - 1
+        self.strip = max(strip, 4 * self.reach)
+        self.visited, self.seen = 0, np.zeros(self.n_states, bool)
+
+    def find(self, raw: bytes, track: bool = False) -> tuple[np.ndarray, np.ndarray]:
+        """(pattern, offset) of each occurrence; with ``track``, ``seen`` marks the states visited."""
+        self.visited += len(raw)
+        lanes = -(-len(raw) // self.strip)
+        if not lanes or self.n_states == 1:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        code = np.zeros(self.reach + lanes * self.strip, self.code.dtype)
+        code[self.reach : self.reach + len(raw)] = self.code[np.frombuffer(raw, np.uint8)]
+        chars = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(code, self.reach + self.strip)[:: self.strip].T)
+        state, hits = np.zeros(lanes, np.int64), []
+        for t in range(len(chars)):
+            got = self.table[state + chars[t]]
+            flag = got & 1
+            state = got >> 1
+            if track:
+                self.seen[state // self.width] = True
+            if t >= self.reach and flag.any():
+                lane = np.flatnonzero(flag)
+                hits.append((lane * self.strip + (t - self.reach), state[lane] // self.width))
+        found, where = [], []
+        for at, states in hits:
+            for i, s in zip(at.tolist(), states.tolist()):
+                if i < len(raw):
+                    for p in self.out[s]:
+                        found.append(p)
+                        where.append(i + 1 - len(self.patterns[p]))
+        return np.array(found, np.int64), np.array(where, np.int64)
 
     def scan(self, data: bytes) -> list[tuple[int, int]]:
-        """(pattern, offset) of each occurrence."""
-        found, s = [], 0
-        nxt, fail, out = self.next, self.fail, self.out
-        for i, b in enumerate(data):
-            while s and b not in nxt[s]:
-                s = fail[s]
-            s = nxt[s].get(b, 0)
-            if out[s]:
-                found += [(p, i + 1 - len(self.patterns[p])) for p in out[s]]
-        self.visited += len(data)
-        return found
+        return list(zip(*(x.tolist() for x in self.find(data))))
 
 
 class WuManber:
-    """All occurrences of byte strings by a shift table over blocks; strings shorter than a block, and
-    classes of very short strings, go to an automaton. Cursors walk strips of the data side by side."""
+    """All occurrences of byte strings by a shift table over blocks; strings shorter than two blocks go to an
+    automaton. A block with shift 0 leads, by its hash, to the bucket of strings whose compared part ends with
+    such a block; their first bytes narrow it, and the bytes decide. Cursors walk strips side by side."""
+
+    BITS = 18
 
     def __init__(self, patterns: list[bytes], block: int = 3, strip: int = 1024):
         self.patterns, self.block, self.strip = patterns, block, strip
-        long = [i for i, p in enumerate(patterns) if len(p) >= 2 * block]
-        self.short_ids = [i for i, p in enumerate(patterns) if 0 < len(p) < 2 * block]
+        self.long = [i for i, p in enumerate(patterns) if len(p) >= 2 * block]
+        self.short_ids = np.array([i for i, p in enumerate(patterns) if 0 < len(p) < 2 * block], np.int64)
         self.short = AhoCorasick([patterns[i] for i in self.short_ids])
-        self.m = min((len(patterns[i]) for i in long), default=0)
-        self.shift = np.full(1 << 18, max(1, self.m - block + 1), np.int32)
-        self.buckets: dict[bytes, list[int]] = defaultdict(list)
-        for i in long:
-            head = patterns[i][: self.m]
-            self.buckets[head].append(i)
-            for j in range(self.m - block + 1):
-                k = self._slot(int.from_bytes(head[j : j + block], "little"))
-                self.shift[k] = min(self.shift[k], self.m - block - j)
+        self.m = m = min((len(patterns[i]) for i in self.long), default=0)
         self.lookups = 0
+        if not m:
+            return
+        heads = np.frombuffer(b"".join(patterns[i][:m] for i in self.long), np.uint8).reshape(-1, m)
+        eight = self._eight(np.append(heads.ravel(), np.zeros(8, np.uint8)))[: heads.size].reshape(-1, m)
+        self.mask = np.uint64((1 << 8 * block) - 1)
+        self.shift = np.full(1 << self.BITS, m - block + 1, np.int64)
+        for j in range(m - block + 1):
+            np.minimum.at(self.shift, self._slot(eight[:, j]), m - block - j)
+        self.head = np.uint64((1 << 8 * min(8, m)) - 1)
+        slot, first = self._slot(eight[:, m - block]), eight[:, 0] & self.head
+        self.order = np.lexsort((first, slot))
+        self.first = first[self.order]
+        self.bucket = np.searchsorted(slot[self.order], np.arange((1 << self.BITS) + 1))
 
     @staticmethod
-    def _slot(v):
-        return (v * 2654435761 >> 7) & ((1 << 18) - 1)
+    def _eight(data: np.ndarray) -> np.ndarray:
+        """Eight bytes from each place on, as one number."""
+        return np.ndarray((len(data) - 7,), "<u8", data, strides=(1,))
 
-    def scan(self, data: bytes) -> list[tuple[int, int]]:
-        found = [(self.short_ids[p], at) for p, at in self.short.scan(data)] if self.short_ids else []
-        n = len(data) - self.m + 1
+    def _slot(self, v: np.ndarray) -> np.ndarray:
+        return ((v & self.mask) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - self.BITS)).astype(np.int64)
+
+    def _place(self, slot: np.ndarray, value: np.ndarray, right: bool) -> np.ndarray:
+        """Where each value would be put in its bucket, left or right of equal ones."""
+        lo, hi = self.bucket[slot], self.bucket[slot + 1]
+        while (live := lo < hi).any():
+            mid = (lo + hi) >> 1
+            there = self.first[np.minimum(mid, len(self.first) - 1)]
+            up = live & ((there <= value) if right else (there < value))
+            lo, hi = np.where(up, mid + 1, lo), np.where(live & ~up, mid, hi)
+        return lo
+
+    def find(self, raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """(pattern, offset) of each occurrence."""
+        found, where = self.short.find(raw) if len(self.short_ids) else (np.zeros(0, np.int64),) * 2
+        found = self.short_ids[found] if len(found) else found
+        n = len(raw) - self.m + 1
         if not self.m or n <= 0:
-            return found
-        x = np.frombuffer(data, np.uint8)
+            return found, where
+        eight = self._eight(np.frombuffer(raw + b"\0" * 8, np.uint8))
         at = np.arange(0, n, self.strip)
         stop = np.minimum(at + self.strip, n)
-        b = self.block
+        stops = []
         while len(at):
-            tail = at + self.m - b
-            v = np.zeros(len(at), np.int64)
-            for i in range(b):
-                v |= x[tail + i].astype(np.int64) << (8 * i)
-            step = self.shift[self._slot(v)]
+            step = self.shift[self._slot(eight[at + self.m - self.block])]
             self.lookups += len(at)
-            for p in at[step == 0].tolist():
-                for i in self.buckets.get(data[p : p + self.m], ()):
-                    if data.startswith(self.patterns[i], p):
-                        found.append((i, p))
+            if (hit := at[step == 0]).size:
+                stops.append(hit)
             at = at + np.maximum(step, 1)
             live = at < stop
             at, stop = at[live], stop[live]
-        return found
+        if not stops:
+            return found, where
+        at = np.concatenate(stops)
+        slot, value = self._slot(eight[at + self.m - self.block]), eight[at] & self.head
+        lo, hi = self._place(slot, value, False), self._place(slot, value, True)
+        some = lo < hi
+        more = [(self.long[i], p) for p, a, z in zip(at[some].tolist(), lo[some].tolist(), hi[some].tolist()) for i in self.order[a:z].tolist() if raw.startswith(self.patterns[self.long[i]], p)]
+        if not more:
+            return found, where
+        x, y = (np.array(c, np.int64) for c in zip(*more))
+        return np.append(found, x), np.append(where, y)
+
+    def scan(self, data: bytes) -> list[tuple[int, int]]:
+        return list(zip(*(x.tolist() for x in self.find(data))))

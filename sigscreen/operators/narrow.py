@@ -18,8 +18,7 @@ def narrow(fragments: DataFrame, echo: DataFrame, p: FilterParams, part: str = "
     if mode == "all":
         return fragments
     maps = bitvec.to_bitmaps(echo.where(F.col("part").startswith(part)))
-    words = [bitvec.to_words(maps, f"{part}_{x}", p.near_bits if x == "near" else p.far_bits) for x in ("near", "far")]
-    shared = fragments.sparkSession.sparkContext.broadcast(words)
+    shared = fragments.sparkSession.sparkContext.broadcast(bitvec.pair(maps, part, p.near_bits, p.far_bits))
     at = [f.name for f in fragments.schema].index("h1"), [f.name for f in fragments.schema].index("h2")
 
     def run(batches):

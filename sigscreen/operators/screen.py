@@ -39,16 +39,25 @@ def screen_with(spark: SparkSession, files: DataFrame, p: FilterParams, near: np
     return files.select("file_id", "client_id", "kind", "content").mapInArrow(run, HITS)
 
 
+def no_hits(spark: SparkSession) -> DataFrame:
+    return spark.createDataFrame([], HITS)
+
+
 def screen(files: DataFrame, cat: Catalogue) -> DataFrame:
     """Pattern screen of the files against a catalogue."""
     return screen_with(files.sparkSession, files, cat.params, cat.words["pattern_near"], cat.words["pattern_far"])
 
 
+def windows_of(files: DataFrame, w: int) -> DataFrame:
+    """(file_id, off, gram): each window as a row of its own, without the content beside it."""
+    n = F.octet_length("content")
+    each = F.transform(F.sequence(F.lit(0), n - w), lambda i: F.struct(i.cast("bigint").alias("off"), F.substring(F.col("content"), i + 1, F.lit(w)).alias("gram")))
+    return files.where(n >= w).select("file_id", F.explode(each).alias("x")).select("file_id", "x.off", "x.gram")
+
+
 def screen_sql(files: DataFrame, bits: DataFrame, p: FilterParams) -> DataFrame:
     """The same hits with native expressions only: every window is a row, joined with the set bits."""
-    n = F.octet_length("content")
-    rows = files.where(n >= p.window).select("file_id", "content", F.explode(F.sequence(F.lit(0), n - p.window)).alias("off"))
-    grams = rows.select("file_id", F.col("off").cast("bigint").alias("off"), F.substring(F.col("content"), F.col("off") + 1, F.lit(p.window)).alias("gram"))
+    grams = windows_of(files, p.window)
     h1, h2 = gram_hashes(F.col("gram"), p.window)
     hashed = grams.select("gram").distinct().withColumns({"h1": h1, "h2": h2})
     probes = hashed.select("gram", "h1", "h2", F.explode(F.array_distinct(positions(F.col("h1"), F.col("h2"), p, "pattern"))).alias("p")).select("gram", "h1", "h2", "p.part", "p.pos")
@@ -59,10 +68,7 @@ def screen_sql(files: DataFrame, bits: DataFrame, p: FilterParams) -> DataFrame:
 
 def screen_exact_grams(files: DataFrame, fragments: DataFrame, w: int) -> DataFrame:
     """Suspects of a screen without hash errors: exact equality of windows and fragments."""
-    n = F.octet_length("content")
-    rows = files.where(n >= w).select("file_id", "content", F.explode(F.sequence(F.lit(0), n - w)).alias("off"))
-    grams = rows.select("file_id", F.substring(F.col("content"), F.col("off") + 1, F.lit(w)).alias("gram"))
-    return grams.join(F.broadcast(fragments.select("gram").distinct()), "gram", "left_semi").select("file_id").distinct()
+    return windows_of(files, w).join(fragments.select("gram").distinct(), "gram", "left_semi").select("file_id").distinct()
 
 
 def screen_digests(hashes: DataFrame, cat: Catalogue) -> DataFrame:

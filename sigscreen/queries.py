@@ -16,6 +16,7 @@ from .operators import catalogue as cat_
 from .operators.kernels import roll_hash
 from .plans import pipeline
 from .sources import files as src
+from .sources.shared import written
 from .streaming import streams
 
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -75,22 +76,20 @@ def truth(spark, sf):
 
 
 def clean(spark, sf):
-    """Documents labelled good and not toxic, without exact detections."""
+    """Documents labelled good and not toxic, without those in which a first pass of the engine finds a literal."""
     good = spark.read.parquet(f"{sf}/labels.parquet").where("quality = 1 and toxic = 0").select(F.col("doc_id").alias("file_id"))
-    return docs(spark, sf).join(good, "file_id", "left_semi").join(truth(spark, sf).select("file_id").distinct(), "file_id", "left_anti")
+    files = docs(spark, sf).join(good, "file_id", "left_semi")
+    found = pipeline.rewrite_contains_join(files, lits(spark, sf).select("sig_id", "pattern"))
+    return files.join(found.select("file_id").distinct(), "file_id", "left_anti")
 
 
 def cat(spark, sf, sigs=None, use_df=False, p=P):
     return cat_.compile_catalogue(spark, lits(spark, sf) if sigs is None else sigs, clean(spark, sf) if use_df else None, p, use_df=use_df)
 
 
-def exact_hits(spark, sf, files, fragments, w):
+def exact_hits(files, fragments, w):
     """Files with a window equal to a fragment: the vector screen, then equality of the bytes."""
-    h = cat_.hashed_fragments(fragments, w)
-    p = FilterParams(1 << 20, 1 << 22, 2, 4, w)
-    maps = bitvec.to_bitmaps(bitvec.set_bits(h, positions(F.col("h1"), F.col("h2"), p, "x")))
-    got = screen.screen_with(spark, files, p, bitvec.to_words(maps, "x_near", p.near_bits), bitvec.to_words(maps, "x_far", p.far_bits), with_gram=True)
-    return got.where("off is not null").join(F.broadcast(fragments.select("gram").distinct()), "gram", "left_semi").select("file_id").distinct()
+    return cat_.gram_places(fragments, files, w).select("file_id").distinct()
 
 
 # ---- SQL pieces
@@ -229,7 +228,7 @@ def pipeline_wild_runs_range(spark, sf):
     frag = cat_.hashed_fragments(runs.select((F.col("sig_id") * 10 + F.col("run_no")).alias("sig_id"), "run_no", F.lit(0).alias("pos"), F.substring(F.col("body"), 1, 12).alias("gram")), 12)
     maps = bitvec.to_bitmaps(bitvec.set_bits(frag, positions(F.col("h1"), F.col("h2"), P, "r")))
     d = docs(spark, sf)
-    hits = screen.screen_with(spark, d, P, bitvec.to_words(maps, "r_near", P.near_bits), bitvec.to_words(maps, "r_far", P.far_bits))
+    hits = screen.screen_with(spark, d, P, *bitvec.pair(maps, "r", P.near_bits, P.far_bits))
     spots = confirm.candidates(hits, frag).select("file_id", (F.col("sig_id") / 10).cast("bigint").alias("sig_id"), "run_no", "off").distinct()
     at = spots.join(runs, ["sig_id", "run_no"]).join(d.select("file_id", "content"), "file_id").where(F.substring(F.col("content"), (F.col("off") + 1).cast("int"), F.octet_length("body")) == F.col("body"))
     one, two = (at.where(F.col("run_no") == i).select("file_id", "sig_id", F.col("off").alias(f"o{i}"), F.octet_length("body").alias(f"n{i}"), F.col("low").alias(f"low{i}"), F.col("high").alias(f"high{i}")) for i in (0, 1))
@@ -475,7 +474,7 @@ def _fpr_sql(w: int, use_df: bool, held: bool = True) -> str:
 
 def _fpr(spark, sf, w, use_df):
     held = docs(spark, sf).join(truth(spark, sf).select("file_id").distinct(), "file_id", "left_anti").join(clean(spark, sf).select("file_id"), "file_id", "left_anti")
-    s = exact_hits(spark, sf, held, _fragments(spark, sf, w, use_df), w)
+    s = exact_hits(held, _fragments(spark, sf, w, use_df), w)
     return metrics.file_fpr(held, s, s.limit(0)).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr")
 
 
@@ -502,7 +501,7 @@ def fpr_by_kind(spark, sf):
     out = []
     for files in (docs(spark, sf), src.pages(spark, sf)):
         found = baselines.contains_scan(files, lits(spark, sf))
-        out.append(metrics.file_fpr(files, exact_hits(spark, sf, files, fr, 8), found, "kind"))
+        out.append(metrics.file_fpr(files, exact_hits(files, fr, 8), found, "kind"))
     return _union(out)
 
 
@@ -517,13 +516,9 @@ def fpr_cv10(spark, sf):
 def cv10(spark, sf, w):
     """False positives on each tenth of the clean files, with document frequencies of the other nine. One
     pass finds which windows occur in which folds; each fold then leaves out its own."""
-    c = clean(spark, sf)
+    c = written(clean(spark, sf), "clean")
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
-    p = FilterParams(1 << 20, 1 << 22, 2, 4, w)
-    h = cat_.hashed_fragments(grams.select("gram").distinct(), w)
-    maps = bitvec.to_bitmaps(bitvec.set_bits(h, positions(F.col("h1"), F.col("h2"), p, "x")))
-    got = screen.screen_with(spark, c, p, bitvec.to_words(maps, "x_near", p.near_bits), bitvec.to_words(maps, "x_far", p.far_bits), with_gram=True).where("off is not null")
-    seen = got.select("file_id", "gram").distinct().join(grams.select("gram").distinct(), "gram", "left_semi").withColumn("fold", F.col("file_id") % 10).cache()
+    seen = written(cat_.gram_places(grams, c, w).withColumn("fold", F.col("file_id") % 10), "seen")
     presence = seen.groupBy("gram").agg(F.collect_set("fold").alias("folds"))
     each = grams.join(presence, "gram", "left").withColumn("fold", F.explode(F.array(*(F.lit(i).cast("bigint") for i in range(10)))))
     free = each.where(F.col("folds").isNull() | (F.size(F.array_except("folds", F.array("fold"))) == 0))

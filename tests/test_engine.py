@@ -61,7 +61,7 @@ def test_grammar():
 def test_bitmap_edges(spark):
     pos = [0, 1, 32766, 32767, 32768, 65535, 70000]
     bits = spark.createDataFrame([("x", p) for p in pos], "part string, pos bigint")
-    words = bitvec.to_words(bitvec.to_bitmaps(bits), "x", 1 << 17)
+    words = bitvec.packed(bitvec.to_bitmaps(bits), {"x": 1 << 17})["x"]
     assert np.flatnonzero(np.unpackbits(words, bitorder="little")).tolist() == pos
 
 
