@@ -60,6 +60,16 @@ def ship_files(files: DataFrame) -> DataFrame:
     return files.groupBy("client_id").agg(F.sum(F.octet_length("content")).cast("bigint").alias("n_bytes"), F.count("*").alias("n_files"))
 
 
+def server_scan(files: DataFrame, cat: Catalogue) -> DataFrame:
+    """(client_id, n_files, n_bytes, n_detections): clients ship all files to a server that screens and confirms."""
+    from ..plans.pipeline import scan
+
+    found = scan(files, cat).detections.select("file_id", F.col("file_kind").alias("kind"), "sig_id").distinct()
+    n = found.groupBy("file_id", "kind").agg(F.count("*").alias("n"))
+    both = files.select("client_id", "file_id", "kind", F.octet_length("content").alias("size")).join(n, ["file_id", "kind"], "left")
+    return both.groupBy("client_id").agg(F.count("*").alias("n_files"), F.sum("size").cast("bigint").alias("n_bytes"), F.sum(F.coalesce("n", F.lit(0))).cast("bigint").alias("n_detections"))
+
+
 def ship_all(sigs: DataFrame) -> DataFrame:
     """Bytes when all signatures go to a client."""
     return sigs.groupBy("kind").agg(F.count("*").alias("n_sigs"), F.sum(pattern_bytes(sigs)).cast("bigint").alias("n_bytes"))
@@ -113,9 +123,9 @@ def privacy_report(echoes: DataFrame, files: DataFrame) -> DataFrame:
     return ship_files(files).join(up, "client_id", "left").select("client_id", F.col("n_bytes").alias("file_bytes"), F.coalesce("echo_bytes", F.lit(0)).cast("bigint").alias("echo_bytes"))
 
 
-def client_memory(cat: Catalogue, narrowed: DataFrame) -> dict[str, int]:
-    """Bytes a small client holds: the larger of vectors and narrowed set, plus the residual set."""
+def client_memory(cat: Catalogue, narrowed: DataFrame) -> DataFrame:
+    """Bytes that a small client holds: the vectors, the narrowed set that takes their place, the residual set."""
     p = cat.params
-    rest = cat.residual.agg(F.sum(F.length("pattern") / 2)).first()[0] or 0
-    own = narrowed.join(cat.sigs.select("sig_id", "pattern"), "sig_id").agg(F.sum(F.length("pattern") / 2)).first()[0] or 0
-    return {"vectors": 2 * (p.near_bits + p.far_bits) // 8, "narrowed": int(own), "residual": int(rest)}
+    size = lambda rows, name: rows.agg(F.coalesce(F.sum(F.length("pattern") / 2), F.lit(0)).cast("bigint").alias(name))
+    own = size(narrowed.join(cat.sigs.select("sig_id", "pattern"), "sig_id"), "narrowed_bytes")
+    return own.crossJoin(F.broadcast(size(cat.residual, "residual_bytes"))).select(F.lit(2 * (p.near_bits + p.far_bits) // 8).cast("bigint").alias("vector_bytes"), "narrowed_bytes", "residual_bytes")

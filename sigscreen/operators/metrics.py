@@ -17,8 +17,20 @@ def file_fpr(files: DataFrame, suspects: DataFrame, found: DataFrame, *by: str)
     return marked.groupBy(*by).agg(n.alias("n_clean"), F.sum(F.coalesce("s", F.lit(0))).cast("bigint").alias("n_false"), F.round(F.sum(F.coalesce("s", F.lit(0))) / n, 9).alias("fpr"))
 
 
-def screen_out(total: int, kept: int) -> float:
-    return 1 - kept / total if total else 0.0
+def screen_out(files: DataFrame, sigs: DataFrame, report) -> DataFrame:
+    """One row: files and suspects, signatures and narrowed ones, of these the ones that matched nothing, and the
+    shares excluded."""
+    one = lambda df, name: df.agg(F.count("*").alias(name))
+    needless = report.narrowed.select("sig_id").join(report.detections.select("sig_id").distinct(), "sig_id", "left_anti")
+    counts = one(files, "n_files")
+    for df, name in ((report.suspects, "n_suspects"), (sigs, "n_sigs"), (report.narrowed, "n_narrowed"), (needless, "n_needless")):
+        counts = counts.crossJoin(F.broadcast(one(df, name)))  # single rows
+    return counts.withColumns({"files_out": F.round(1 - F.col("n_suspects") / F.col("n_files"), 9), "sigs_out": F.round(1 - F.col("n_narrowed") / F.col("n_sigs"), 9)})
+
+
+def speed_up(seconds: float, baseline_seconds: float) -> float:
+    """How many times faster than the baseline."""
+    return baseline_seconds / seconds if seconds else float("inf")
 
 
 def false_negatives(exact: DataFrame, found: DataFrame) -> DataFrame:

@@ -256,10 +256,13 @@ def pipeline_all_classes(spark, sf):
     return pipeline.screen_and_confirm(spark, docs(spark, sf), sigs, None, P, use_df=False).detections.select("file_id", "sig_id").distinct()
 
 
-@query(f"WITH {LIT}, {FOUND}, f AS (SELECT DISTINCT * FROM found) SELECT file_id, CAST(500000000 + g AS BIGINT) AS sig_id FROM (SELECT file_id, sig_id // 2 AS g, count(*) AS n FROM f WHERE sig_id < 40 GROUP BY ALL) WHERE n = 2 UNION SELECT DISTINCT file_id, 500001000 FROM f WHERE sig_id IN (0, 1)")
+@query(f"WITH {LIT}, {FOUND}, f AS (SELECT DISTINCT file_id, sig_id FROM found), l AS (SELECT doc_id AS file_id FROM documents WHERE contains(text, 'License')) SELECT DISTINCT file_id, CAST(500000000 + sig_id // 2 AS BIGINT) AS sig_id FROM f WHERE sig_id < 40 UNION ALL SELECT file_id, 500001000 FROM l WHERE file_id IN (SELECT doc_id FROM documents WHERE contains(text, 'MIT Lic')) OR file_id IN (SELECT file_id FROM f WHERE sig_id < 40)")
 def logical_signatures(spark, sf):
-    rules = [(500_000_000 + i, [[2 * i, 2 * i + 1]]) for i in range(20)] + [(500_001_000, [[0], [1]])]
-    return cat_.logical_hits(truth(spark, sf), rules)
+    """Either of two literals; and a short literal together with another one, or with any of 40 literals."""
+    lic, mit = 300_000_001, 300_000_003
+    rules = [(500_000_000 + i, [[2 * i], [2 * i + 1]]) for i in range(20)] + [(500_001_000, [[lic, mit], *([lic, i] for i in range(40))])]
+    found = pipeline.screen_and_confirm(spark, docs(spark, sf), lits(spark, sf).unionByName(short_lits(spark)), None, P, use_df=False).detections
+    return cat_.logical_hits(found, rules)
 
 
 @query(f"WITH {LIT}, {FOUND} SELECT DISTINCT file_id, sig_id FROM found JOIN documents d ON d.doc_id = file_id WHERE md5(d.text) NOT IN (SELECT md5(text) FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1))")
@@ -319,11 +322,7 @@ def _route_sql(w):
 
 @query(" UNION ALL ".join(map(_route_sql, (6, 8, 12))))
 def residual_routing_by_window(spark, sf):
-    sigs, out = cat_.with_runs(lits(spark, sf)), None
-    for w in (6, 8, 12):
-        r = cat_.route(sigs, _fragments(spark, sf, w, True), w).groupBy("route", "reason").agg(F.count("*").alias("n")).select(F.lit(w).alias("w"), "route", "reason", "n")
-        out = r if out is None else out.unionByName(r)
-    return out
+    return cat_.advise_window(cat_.with_runs(lits(spark, sf)), written(clean(spark, sf), "clean"), (6, 8, 12))
 
 
 # ---- digests
@@ -374,15 +373,15 @@ def gram_hash_values(spark, sf):
     return grams.withColumns({"h1": h1, "h2": h2}).withColumn("gram", F.hex("gram"))
 
 
-@query("SELECT CAST(0 AS BIGINT) AS n_different")
+@query(f"WITH {LIT}, {sql_grams(12)} SELECT count(DISTINCT gram) AS n_windows, CAST(0 AS BIGINT) AS n_different FROM grams")
 def rolling_hash_equals_direct(spark, sf):
-    """Windows of all signatures whose vector hash differs from the expression's."""
+    """Windows of all signatures, and those whose vector hash differs from the expression's."""
     @F.pandas_udf("bigint")
     def vector(g: pd.Series) -> pd.Series:
         return g.map(lambda x: int(roll_hash(np.frombuffer(bytes(x), np.uint8), len(x), np_table(1))[0]))
 
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), 12).select("gram").distinct()
-    return grams.select(vector("gram").alias("a"), gram_hashes(F.col("gram"), 12)[0].alias("b")).where("a <> b").agg(F.count("*").alias("n_different"))
+    return grams.select(vector("gram").alias("a"), gram_hashes(F.col("gram"), 12)[0].alias("b")).agg(F.count("*").alias("n_windows"), F.count(F.when(F.col("a") != F.col("b"), 1)).alias("n_different"))
 
 
 @query(f"WITH {SCREEN} SELECT part, pos FROM bits")
@@ -790,7 +789,7 @@ def stream_echo(spark, sf):
 
 # ---- SQL surface
 
-@query(f"WITH {LIT}, {sql_grams(12)}, {TABLES} SELECT sig_id, pos, {sql_hash('t1')} AS h FROM grams, tab WHERE sig_id < 5")
+@query(f"WITH {LIT}, {sql_grams(12)}, {TABLES} SELECT sig_id, pos, {sql_hash('t1')} AS h FROM grams, tab")
 def sql_table_functions(spark, sf):
     """Windows and hashes of all signatures through the registered SQL functions."""
     from .functions.register import register
@@ -800,15 +799,28 @@ def sql_table_functions(spark, sf):
     return spark.sql("SELECT sig_id, g.pos, roll_hash(g.gram, 1) AS h FROM sigscreen_lits, LATERAL grams(body, 12) g")
 
 
-@query("SELECT source, count(DISTINCT doc_id) AS n FROM documents WHERE doc_id % 3 = 0 GROUP BY source")
+@query("SELECT source, count(DISTINCT doc_id) AS n FROM documents GROUP BY source")
 def files_by_client(spark, sf):
     return docs(spark, sf).groupBy("client_id").agg(F.countDistinct("file_id").alias("n")).withColumnRenamed("client_id", "source")
 
 
-@query("SELECT page_id AS file_id, count(*) FILTER (kind = 'page') AS n_whole, count(*) FILTER (kind = 'page.text') AS n_text FROM (SELECT page_id, 'page' AS kind FROM pages UNION ALL SELECT page_id, 'page.text' FROM pages) GROUP BY page_id")
+SIGNS = (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "''"), ("&nbsp;", " "), ("&amp;", "&"))
+PLAIN = "regexp_replace(regexp_replace(html, '(?is)<script\\b.*?</script>|<style\\b.*?</style>', ' ', 'g'), '(?s)<!--.*?-->|<[^>]*>', ' ', 'g')"
+for _name, _sign in SIGNS:
+    PLAIN = f"replace({PLAIN}, '{_name}', '{_sign}')"
+
+
+@query(f"SELECT page_id AS file_id, 'page' AS kind, md5(coalesce(html, '')) AS digest FROM pages UNION ALL SELECT page_id, 'page.text', md5({PLAIN}) FROM (SELECT page_id, coalesce(html, '') AS html FROM pages)")
 def unpacked_pages(spark, sf):
-    u = src.unpack(src.pages(spark, sf))
-    return u.groupBy("file_id").agg(F.count(F.when(F.col("kind") == "page", 1)).alias("n_whole"), F.count(F.when(F.col("kind") == "page.text", 1)).alias("n_text"))
+    """Pages, and what is left of them as text."""
+    return src.unpack(src.pages(spark, sf)).select("file_id", "kind", F.md5("content").alias("digest"))
+
+
+@query(f"WITH {LIT}, p AS (SELECT page_id, coalesce(html, '') AS html FROM pages), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text FROM documents UNION ALL SELECT page_id, 'page', html FROM p UNION ALL SELECT page_id, 'page.text', {PLAIN} FROM p) SELECT DISTINCT file_id, kind, sig_id FROM f JOIN lit ON contains(f.text, lit.body)")
+def pipeline_unpacked(spark, sf):
+    """The pipeline over documents, pages and the text inside pages."""
+    files = src.unpack(docs(spark, sf).unionByName(src.pages(spark, sf)))
+    return pipeline.screen_and_confirm(spark, files, lits(spark, sf), None, P, use_df=False).detections.select("file_id", F.col("file_kind").alias("kind"), "sig_id").distinct()
 
 
 @query("SELECT doc_id AS file_id, CAST(i * 1024 AS BIGINT) AS base, CAST(least(1035, octet_length(b) - i * 1024) AS BIGINT) AS n FROM (SELECT doc_id, b, unnest(range(0, greatest(1, (octet_length(b) + 1023) // 1024))) AS i FROM (SELECT doc_id, encode(text) AS b FROM documents))")

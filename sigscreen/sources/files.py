@@ -40,7 +40,7 @@ def directory(spark: SparkSession, path: str, pattern: str = "*") -> DataFrame:
 def unpack(files: DataFrame) -> DataFrame:
     """Files and, for web pages, their visible text as another file of kind ``page.text``."""
     text = F.decode("content", "UTF-8")
-    plain = F.regexp_replace(F.regexp_replace(text, r"(?is)<(script|style)\b.*?</\1>", " "), r"(?s)<!--.*?-->|<[^>]*>", " ")
+    plain = F.regexp_replace(F.regexp_replace(text, r"(?is)<script\b.*?</script>|<style\b.*?</style>", " "), r"(?s)<!--.*?-->|<[^>]*>", " ")
     for name, sign in (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&nbsp;", " "), ("&amp;", "&")):
         plain = F.replace(plain, F.lit(name), F.lit(sign))
     return files.unionByName(files.where("kind = 'page'").select("file_id", "client_id", F.lit("page.text").alias("kind"), F.encode(plain, "UTF-8").alias("content")))
@@ -59,6 +59,28 @@ def segments(files: DataFrame, seg_bytes: int, overlap: int) -> DataFrame:
     return files.select("file_id", "client_id", "kind", "content", at).select("file_id", "client_id", "kind", F.substring(F.col("content"), F.col("base") + 1, F.lit(seg_bytes + overlap)).alias("content"), F.col("base").cast("bigint").alias("base"))
 
 
+def signature_list(spark: SparkSession, path: str, kind: str) -> DataFrame:
+    """Signatures (sig_id, kind, pattern, digest) from a list: Parquet, JSON, CSV with a header, or text with one
+    ``number:kind:value`` per line, the value being a digest or a pattern."""
+    schema = "sig_id bigint, kind string, pattern string, digest string"
+    if kind != "text":
+        reader = spark.read.schema(schema)
+        return (reader.option("header", "true") if kind == "csv" else reader).format(kind).load(path)
+    x = F.split("value", ":", 3)
+    rows = spark.read.text(path).select(x[0].cast("bigint").alias("sig_id"), x[1].alias("kind"), x[2].alias("v"))
+    digest = F.col("kind") == "digest"
+    return rows.select("sig_id", "kind", F.when(~digest, F.col("v")).alias("pattern"), F.when(digest, F.col("v")).alias("digest"))
+
+
+def write_signatures(sigs: DataFrame, path: str, kind: str) -> None:
+    """The list that ``signature_list`` reads."""
+    if kind == "text":
+        sigs.select(F.concat_ws(":", "sig_id", "kind", F.coalesce("digest", "pattern"))).write.text(path)
+    else:
+        w = sigs.select("sig_id", "kind", "pattern", "digest").write
+        (w.option("header", "true") if kind == "csv" else w).format(kind).save(path)
+
+
 def write_catalogue(tables: dict[str, DataFrame], path: str) -> None:
     for name, df in tables.items():
         df.write.mode("overwrite").parquet(f"{path}/{name}")
