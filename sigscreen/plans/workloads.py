@@ -17,15 +17,22 @@ from ..functions.hashing import FilterParams
 from ..operators import baselines, exchange, metrics, narrow, screen
 from ..operators import catalogue as cat_
 from ..sources import files as src
+from ..sources.shared import written
 from . import pipeline
 
 W: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+SQL: dict[str, str] = {}
 W12 = FilterParams(1 << 18, 1 << 20, 2, 4, 12)
 
 
-def workload(f):
-    W[f.__name__] = f
-    return f
+def workload(f=None, *, sql: str | None = None):
+    def keep(g):
+        W[g.__name__] = g
+        if sql:
+            SQL[g.__name__] = sql
+        return g
+
+    return keep(f) if f else keep
 
 
 def sigs(spark, sf, factor: int, base: int | None = None):
@@ -34,6 +41,16 @@ def sigs(spark, sf, factor: int, base: int | None = None):
     return own if factor == 1 else own.unionByName(cat_.project_literals(own, factor - 1))
 
 
+def mixed(spark, sf, factor: float):
+    """Literals and digests, 16 to 84: a part of the given literals, or all and projected ones, with as many digests
+    (those of the given documents first) as make the share."""
+    own = q.lits(spark, sf)
+    lit = own.where(F.pmod(F.xxhash64("sig_id"), F.lit(100)) < 100 * factor) if factor < 1 else sigs(spark, sf, int(factor))
+    n = round(lit.count() * 84 / 16)
+    bad = q.digs(spark, sf)
+    return lit.unionByName(bad).unionByName(cat_.project_digests(spark, max(0, n - bad.count())))
+
+
 def n_bytes(files: DataFrame) -> int:
     return files.agg(F.sum(F.octet_length("content"))).first()[0] or 0
 
@@ -42,15 +59,27 @@ def rows(spark, data, schema):
     return spark.createDataFrame(data, schema)
 
 
-@workload
-def w01_growth_and_visits(spark, sf):
-    """Catalogue growth by release, and bytes that an automaton over it visits."""
-    grown = q.catalogue_growth(spark, sf)
-    visits = n_bytes(q.docs(spark, sf))
-    return grown.withColumn("state_visits", F.lit(visits).cast("bigint"))
+GROWTH = f"""WITH {q.LIT}, {q.DIG}, l AS (SELECT sig_id % 12 AS snapshot, pat FROM lit), s AS (SELECT unnest(range(0, 12)) AS snapshot),
+pre AS (SELECT min(snapshot) AS snapshot FROM (SELECT snapshot, substr(pat, 1, 2 * unnest(range(1, length(pat) // 2 + 1))) AS x FROM l) GROUP BY x)
+SELECT CAST(snapshot AS BIGINT) AS snapshot, (SELECT count(*) FROM l WHERE l.snapshot <= s.snapshot) AS n_literal, (SELECT count(*) FROM dig WHERE sig_id % 12 <= s.snapshot) AS n_digest,
+1 + (SELECT count(*) FROM pre WHERE pre.snapshot <= s.snapshot) AS n_states FROM s"""
 
 
-@workload
+@workload(sql=GROWTH)
+def w01_growth_and_visits(spark, sf):
+    """The catalogue by release: literals, digests, and states of the exact scanner's automaton. How many of these a
+    scan visits is in w06."""
+    when = (F.col("sig_id") % 12).alias("snapshot")
+    lit = q.lits(spark, sf).select(when, "pattern")
+    prefixes = lit.select("snapshot", F.explode(F.transform(F.sequence(F.lit(1), (F.length("pattern") / 2).cast("int")), lambda i: F.substring(F.col("pattern"), F.lit(1), 2 * i))).alias("x"))
+    parts = [lit.groupBy("snapshot").agg(F.count("*").alias("n")).withColumn("what", F.lit("n_literal")), q.digs(spark, sf).groupBy(when).agg(F.count("*").alias("n")).withColumn("what", F.lit("n_digest")), prefixes.groupBy("x").agg(F.min("snapshot").alias("snapshot")).groupBy("snapshot").agg(F.count("*").alias("n")).withColumn("what", F.lit("n_states"))]
+    months = spark.range(12).withColumnRenamed("id", "month")  # a dozen rows
+    upto = q._union(parts).join(F.broadcast(months), F.col("snapshot") <= F.col("month")).groupBy("month").pivot("what", ["n_literal", "n_digest", "n_states"]).agg(F.sum("n"))
+    zero = lambda c: F.coalesce(F.col(c), F.lit(0)).cast("bigint")
+    return upto.select(F.col("month").alias("snapshot"), zero("n_literal").alias("n_literal"), zero("n_digest").alias("n_digest"), (zero("n_states") + 1).alias("n_states"))
+
+
+@workload(sql=f"WITH {q.ARR}, f AS (SELECT event_id, sig_id FROM arr JOIN found USING (file_id)), n AS (SELECT sig_id, count(*) AS detections FROM f GROUP BY sig_id) SELECT sig_id, row_number() OVER (ORDER BY detections DESC, sig_id) AS sig_rank, detections, round(sum(detections) OVER (ORDER BY detections DESC, sig_id) / sum(detections) OVER (), 9) AS cum_share FROM n")
 def w02_gateway_coverage(spark, sf):
     """Arriving files: how few signatures cover all detections."""
     n = spark.read.parquet(f"{sf}/documents.parquet").count()
@@ -58,54 +87,61 @@ def w02_gateway_coverage(spark, sf):
     return metrics.coverage_curve(arr.join(q.truth(spark, sf), "file_id"))
 
 
-@workload
+@workload(sql=q.SQL["dedup_then_scan"])
 def w03_deduplicated_corpus(spark, sf):
     return q.dedup_then_scan(spark, sf)
 
 
 @workload
-def w04_throughput_by_signatures(spark, sf, factors=(1, 4)):
-    files, out = q.docs(spark, sf).cache(), []
+def w04_throughput_by_signatures(spark, sf, factors=(0.25, 1, 4, 6)):
+    """Rates of both engines over growing mixes of digests and literals, and how many times faster the screen is."""
+    files, out = written(q.docs(spark, sf), "files"), []
     size = n_bytes(files)
     for f in factors:
-        s = sigs(spark, sf, f)
-        c = cat_.compile_catalogue(spark, s, None, W12, use_df=False)
-        for engine, run in (("screened", lambda c=c: pipeline.scan(files, c, whole_digests=False).detections.count()), ("exact", lambda c=c: baselines.pattern_scan(files, c.sigs).count())):
-            t = metrics.throughput(run, size, 2)
-            out.append((f, c.sigs.count(), engine, t["mb_s"]))
-    return rows(spark, out, "factor int, n_sigs bigint, engine string, mb_s double")
+        c = cat_.compile_catalogue(spark, written(mixed(spark, sf, f), "mixed"), None, use_df=False)
+        digests = written(c.digests.select("sig_id", "digest"), "digests")
+        exact = metrics.throughput(lambda: baselines.exact_scan(files, c.sigs, digests).count(), size, 2)
+        screened = metrics.throughput(lambda: pipeline.scan(files, c).detections.count(), size, 2)
+        n = sum(c.counts.values())
+        for engine, t in (("screened", screened), ("exact", exact)):
+            out.append((float(f), n, c.counts["digest", "digest"], engine, t["mb_s"], metrics.speed_up(t["sec"], exact["sec"])))
+    return rows(spark, out, "factor double, n_sigs bigint, n_digest bigint, engine string, mb_s double, speed_up double")
 
 
 @workload
 def w05_exact_by_class(spark, sf):
-    """The exact scanner with digests only and with more and more patterns."""
-    files, out = q.docs(spark, sf).cache(), []
+    """The exact scanner with more and more digests only, and with more and more patterns besides."""
+    files, out = written(q.docs(spark, sf), "files"), []
     size = n_bytes(files)
-    dig = q.digs(spark, sf).select("sig_id", "digest")
-    for n_lit in (0, 1, 4):
-        s = cat_.with_runs(sigs(spark, sf, max(1, n_lit)))
-        kinds = ("digest",) if not n_lit else ("digest", "pattern")
-        t = metrics.throughput(lambda s=s, kinds=kinds: baselines.exact_scan(files, s, dig, kinds).count(), size, 2)
-        out.append((n_lit, s.count() if n_lit else 0, size, t["mb_s"]))
-    return rows(spark, out, "factor int, n_lit bigint, bytes bigint, mb_s double")
+    own = written(q.digs(spark, sf).select("sig_id", "digest"), "digests")
+    base = own.count()
+    for kind, k in (("digest", 1), ("digest", 10), ("digest", 100), ("pattern", 1), ("pattern", 4)):
+        dig = own if kind == "pattern" or k == 1 else own.unionByName(cat_.project_digests(spark, (k - 1) * base).select("sig_id", "digest"))
+        s = written(cat_.with_runs(sigs(spark, sf, k)), "patterns") if kind == "pattern" else None
+        kinds = ("digest", "pattern") if kind == "pattern" else ("digest",)
+        t = metrics.throughput(lambda: baselines.exact_scan(files, s, dig, kinds).count(), size, 2)
+        out.append((kind, k, dig.count(), 0 if s is None else s.count(), size, t["mb_s"]))
+    return rows(spark, out, "sweep string, factor int, n_digest bigint, n_lit bigint, bytes bigint, mb_s double")
 
 
 @workload
 def w06_memory_accesses(spark, sf, factors=(1, 2, 4)):
-    """Far probes of the screen against lookups and visits of the exact scanners, as a stand-in for misses."""
+    """Far probes of the screen against lookups of the shift table and states that the automaton visits in a task,
+    as stand-ins for misses."""
     files, out = q.docs(spark, sf), []
     for f in factors:
         c = cat_.compile_catalogue(spark, sigs(spark, sf, f), None, W12, use_df=False)
         k = screen.counters(screen.screen(files, c)).first()
-        visits = baselines.wu_manber_scan(files, c.sigs).agg(F.sum("visits")).first()[0]
-        out.append((f, c.sigs.count(), k.windows, k.near_probes, k.far_probes, visits))
-    return rows(spark, out, "factor int, n_sigs bigint, windows bigint, near_probes bigint, far_probes bigint, exact_lookups bigint")
+        lookups = baselines.wu_manber_scan(files, c.sigs).agg(F.sum("visits")).first()[0]
+        states = baselines.aho_corasick_scan(files, c.sigs).agg(F.max("states")).first()[0]
+        out.append((f, c.sigs.count(), k.windows, k.near_probes, k.far_probes, lookups, states))
+    return rows(spark, out, "factor int, n_sigs bigint, windows bigint, near_probes bigint, far_probes bigint, exact_lookups bigint, states_visited bigint")
 
 
 @workload
 def w07_filter_size(spark, sf, far=(1 << 12, 1 << 14, 1 << 16, 1 << 18)):
     """Near part constant, far part growing: fill, suspects and false positives."""
-    files, found, out = q.docs(spark, sf), q.truth(spark, sf).select("file_id").distinct().cache(), []
+    files, found, out = q.docs(spark, sf), written(q.truth(spark, sf).select("file_id").distinct(), "found"), []
     n = files.count()
     for m in far:
         p = FilterParams(1 << 10, m, 2, 4, 12)
@@ -121,28 +157,37 @@ def w07_filter_size(spark, sf, far=(1 << 12, 1 << 14, 1 << 16, 1 << 18)):
 
 @workload
 def w08_step_times(spark, sf, factors=(1, 4)):
-    files, out = src.all_kinds(spark, sf).cache(), []
+    files, out = written(src.all_kinds(spark, sf), "files"), []
     for f in factors:
-        r = pipeline.screen_and_confirm(spark, files, sigs(spark, sf, f), None, W12, use_df=False, timed=True)
+        r = pipeline.screen_and_confirm(spark, files, mixed(spark, sf, f), None, W12, use_df=False, timed=True)
         steps = {k: v for k, v in r.seconds.items() if k != "build"}
         for k, v in r.seconds.items():
             out.append((f, k, v, v / sum(steps.values()) if k != "build" else None))
     return rows(spark, out, "factor int, step string, sec double, share double")
 
 
-@workload
+VECTORS = 2 * (q.P.near_bits + q.P.far_bits) // 8
+
+
+@workload(sql=f"{q.SQL['memory_model'].replace('SELECT factor,', 'SELECT factor, round(%d / (factor * count(*)), 9) AS vector_bytes_per_sig, round(sum(length(pat) // 2) / count(*), 9) AS exact_bytes_per_sig,' % VECTORS, 1)}")
 def w09_memory(spark, sf):
-    return q.memory_model(spark, sf).withColumn("vector_bytes_per_sig", F.col("vector_bytes") / F.col("n_sigs")).withColumn("exact_bytes_per_sig", F.col("exact_bytes") / F.col("n_sigs"))
+    per = lambda c: F.round(F.col(c) / F.col("n_sigs"), 9)
+    return q.memory_model(spark, sf).withColumns({"vector_bytes_per_sig": per("vector_bytes"), "exact_bytes_per_sig": per("exact_bytes")})
 
 
 @workload
-def w10_small_memory_guard(spark, sf):
-    """Where the exact scanner refuses to build its automaton, the screen's vectors still fit."""
-    out = []
-    for n in (10_000, 1_000_000, 3_000_000):
-        p = models.auto_params(n, 0.01, 4096)
-        out.append((n, n <= baselines.MAX_DRIVER_PATTERNS, p.far_bits, (p.near_bits + p.far_bits) // 4, models.window_fpr(n, p)))
-    return rows(spark, out, "n_sigs bigint, exact_builds boolean, far_bits bigint, vector_bytes bigint, window_fpr double")
+def w10_small_memory_guard(spark, sf, factors=(1, 4, 16), limit: int = 16 << 20):
+    """With memory for ``limit`` bytes: whether the automaton fits that the exact scanner builds, the vectors that the
+    screen needs instead, and what the screened engine finds with them."""
+    files, out = written(q.docs(spark, sf), "files"), []
+    for f in factors:
+        c = cat_.compile_catalogue(spark, sigs(spark, sf, f), None, use_df=False)
+        strings = [bytes.fromhex(r.pattern) for r in c.sigs.select("pattern").collect()]
+        automaton = sum(a.table.nbytes for a, _ in baselines._automata(strings))
+        vectors = 2 * sum(x.nbytes for x in c.words.values())
+        found = pipeline.scan(files, c).detections.select("file_id", "sig_id").distinct().count() if vectors <= limit else None
+        out.append((f, len(strings), automaton, automaton <= limit, vectors, vectors <= limit, found))
+    return rows(spark, out, "factor int, n_sigs bigint, automaton_bytes bigint, exact_fits boolean, vector_bytes bigint, screen_fits boolean, detections bigint")
 
 
 @workload
@@ -153,7 +198,7 @@ def w11_traffic_by_kind(spark, sf):
     sets = {"random": src.random_files(spark, 200, 256), "clean": q.clean(spark, sf), "page": src.pages(spark, sf), "infected": q.docs(spark, sf).join(found, "file_id", "left_semi")}
     out = []
     for kind, files in sets.items():
-        one = files.withColumn("client_id", F.lit(kind)).cache()
+        one = written(files.withColumn("client_id", F.lit(kind)), "files")
         hits = screen.screen(one, c)
         e = exchange.client_echo(hits, q.P)
         t = exchange.traffic(e, exchange.serve(e, c.fragments, q.P), c.sigs).first()
@@ -174,7 +219,7 @@ def w12_initial_download(spark, sf, factors=(1, 2, 4)):
     return rows(spark, out, "factor int, n_sigs bigint, full_bytes bigint, vector_bytes bigint")
 
 
-@workload
+@workload(sql=f"SELECT client_id, round(0.001 + total_bytes / 1e6, 6) AS sec_local, round(0.5 + total_bytes / 1e6, 6) AS sec_wan FROM ({q.SQL['client_traffic']})")
 def w13_latency(spark, sf):
     t = q.client_traffic(spark, sf)
     return t.select("client_id", *(F.round(models.latency(F.col("total_bytes"), rtt, 1e6), 6).alias(f"sec_{name}") for name, rtt in (("local", 0.001), ("wan", 0.5))))
@@ -224,12 +269,12 @@ def infected_mix(bad: DataFrame, good: DataFrame, bad_sizes: list, good_sizes: l
 @workload
 def w14_infection_ratio(spark, sf, percents=(0, 10, 25, 50, 75, 100)):
     bad_ids = q.truth(spark, sf).select("file_id").distinct()
-    bad, good = (q.docs(spark, sf).join(bad_ids, "file_id", how).cache() for how in ("left_semi", "left_anti"))
+    bad, good = (written(q.docs(spark, sf).join(bad_ids, "file_id", how), how) for how in ("left_semi", "left_anti"))
     c, out = q.cat(spark, sf), []
     sizes = sizes_by_slot(bad), sizes_by_slot(good)
     for p in percents:
         mix, n, size, infected = infected_mix(bad, good, *sizes, p)
-        for engine, run in (("screened", lambda: pipeline.scan(mix, c, whole_digests=False).detections.count()), ("exact", lambda: baselines.pattern_scan(mix, c.sigs).count())):
+        for engine, run in (("screened", lambda: pipeline.scan(mix, c, rescan=True).detections.count()), ("exact", lambda: baselines.pattern_scan(mix, c.sigs).count())):
             t = metrics.throughput(run, size, 2)
             out.append((p, engine, size, t["mb_s"], n, infected))
     return rows(spark, out, "pct int, engine string, bytes bigint, mb_s double, n_files bigint, infected_bytes bigint")
@@ -238,30 +283,34 @@ def w14_infection_ratio(spark, sf, percents=(0, 10, 25, 50, 75, 100)):
 WINDOWS = (6, 8, 10, 12, 14, 16)
 
 
-@workload
+@workload(sql=" UNION ALL ".join(q._fpr_sql(w, u) for w in WINDOWS[:4] for u in (False, True)))
 def w15_document_frequency(spark, sf, windows=WINDOWS[:4]):
-    return q._union(q._fpr(spark, sf, w, use_df) for w in windows for use_df in (False, True))
+    return q.false_positives(spark, sf, [(w, use_df) for w in windows for use_df in (False, True)])
 
 
-@workload
+CV = " UNION ALL ".join(f"(SELECT {w} AS w, round(avg(fpr), 9) AS avg_fpr, max(fpr) AS max_fpr, (WITH {q.sql_df(w)} SELECT count(*) FROM lit WHERE sig_id NOT IN (SELECT sig_id FROM grams WHERE gram NOT IN (SELECT gram FROM df))) AS n_residual FROM ({q.cv_sql(w)}))" for w in WINDOWS)
+
+
+@workload(sql=CV)
 def w16_cross_validation(spark, sf, windows=WINDOWS):
     """False positives over ten folds, and the signatures without a window that clean files do not have."""
-    s, out = cat_.with_runs(q.lits(spark, sf)), []
+    s, c, out = written(cat_.with_runs(q.lits(spark, sf)), "patterns"), written(q.clean(spark, sf), "clean"), []
     for w in windows:
-        left = cat_.route(s, q._fragments(spark, sf, w, True), w).where("route = 'residual'").agg(F.count("*").alias("n_residual"))
-        out.append(q.cv10(spark, sf, w).agg(F.lit(w).alias("w"), F.avg("fpr").alias("avg_fpr"), F.max("fpr").alias("max_fpr")).crossJoin(F.broadcast(left)))
+        grams = cat_.signature_grams(s, w)
+        left = cat_.route(s, cat_.select_fragments(grams, cat_.doc_freq(grams, c, w)), w).where("route = 'residual'").agg(F.count("*").alias("n_residual"))
+        out.append(q.cv10(spark, sf, w, c).agg(F.lit(w).alias("w"), F.round(F.avg("fpr"), 9).alias("avg_fpr"), F.max("fpr").alias("max_fpr")).crossJoin(F.broadcast(left)))
     return q._union(out)
 
 
-@workload
+@workload(sql=" UNION ALL ".join(q._fpr_sql(w, True) for w in WINDOWS))
 def w17_window(spark, sf, windows=WINDOWS):
-    return q._union(q._fpr(spark, sf, w, True) for w in windows)
+    return q.false_positives(spark, sf, [(w, True) for w in windows])
 
 
 @workload
 def w18_plain_prescreen(spark, sf, factors=(1, 4)):
     """Accesses outside the cache and times of the single filter against the partitioned one."""
-    files, out = q.docs(spark, sf).cache(), []
+    files, out = written(q.docs(spark, sf), "files"), []
     size = n_bytes(files)
     for f in factors:
         c = cat_.compile_catalogue(spark, sigs(spark, sf, f), None, W12, use_df=False)
@@ -276,13 +325,16 @@ def w18_plain_prescreen(spark, sf, factors=(1, 4)):
 @workload
 def w19_server_capacity(spark, sf):
     c, h = q._hits(spark, sf)
-    e = exchange.client_echo(h, q.P).cache()
+    e = written(exchange.client_echo(h, q.P), "echo")
     clients = e.select("client_id").distinct().count()
     t = metrics.throughput(lambda: exchange.serve(e, c.fragments, q.P).count(), 1, 2)
     return rows(spark, [(clients, exchange.serve(e, c.fragments, q.P).count(), clients / t["sec"])], "clients bigint, sigs_returned bigint, requests_per_s double")
 
 
-@workload
+_SIZE = f"CAST(sum({q.VAR.format('gap')} + {q.VAR.format('len')}) AS BIGINT)"
+
+
+@workload(sql=f"WITH {q.V2}, x AS ((SELECT * FROM new EXCEPT SELECT * FROM old) UNION ALL (SELECT * FROM old EXCEPT SELECT * FROM new)) SELECT (WITH {q.RLE.format(k='', r='x')} SELECT {_SIZE} FROM gaps) AS delta_bytes, (WITH {q.RLE.format(k='', r='new')} SELECT {_SIZE} FROM gaps) AS full_bytes")
 def w20_update_cost(spark, sf):
     old, new = q._versions(spark, sf)
     d = bitvec.bits_xor(old, new).select("part", "pos")
@@ -294,7 +346,7 @@ def w20_update_cost(spark, sf):
 @workload
 def w21_deniability(spark, sf, rates=(0, 5, 50, 100)):
     c, h = q._hits(spark, sf)
-    e, out = screen.echo(h.where("off is not null"), q.P).cache(), []
+    e, out = written(screen.echo(h.where("off is not null"), q.P), "echo"), []
     for r in rates:
         covered = exchange.add_cover(e, q.P, r)
         size = bitvec.rle_bytes(bitvec.runs(covered)).agg(F.sum("rle_bytes")).first()[0]
@@ -302,7 +354,7 @@ def w21_deniability(spark, sf, rates=(0, 5, 50, 100)):
     return rows(spark, out, "per_mille int, narrowed bigint, echo_bytes bigint")
 
 
-@workload
+@workload(sql=f"WITH {q.SCREEN}, {q.NARROWED}, half AS (SELECT DISTINCT part, pos FROM {q.sql_pos(q.P, 'pattern', '(SELECT DISTINCT h1, h2 FROM hits WHERE file_id % 2 = 0)')}), n1 AS (SELECT sig_id FROM (SELECT sig_id, part, pos FROM {q.sql_pos(q.P, 'pattern', 'hfrag')}) LEFT JOIN (SELECT *, 1 AS e FROM half) USING (part, pos) GROUP BY sig_id HAVING count(*) = count(e)) SELECT 'first' AS scan, (SELECT count(*) FROM n1) AS sigs_fetched UNION ALL SELECT 'second', (SELECT count(*) FROM (SELECT sig_id FROM narrowed EXCEPT SELECT sig_id FROM n1))")
 def w22_repeat_scan(spark, sf):
     c, h = q._hits(spark, sf)
     h = h.where("off is not null")

@@ -293,9 +293,9 @@ def clean_seen(spark, sf):
     return cat_.clean_seen(cat_.signature_grams(cat_.with_runs(lits(spark, sf)), 6), clean(spark, sf), 6).select(F.hex("gram").alias("gram"))
 
 
-def _fragments(spark, sf, w, use_df, max_df=0):
+def _fragments(spark, sf, w, use_df, max_df=0, files=None):
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
-    return cat_.select_fragments(grams, cat_.doc_freq(grams, clean(spark, sf), w) if use_df else None, max_df)
+    return cat_.select_fragments(grams, cat_.doc_freq(grams, clean(spark, sf) if files is None else files, w) if use_df else None, max_df)
 
 
 CHOSEN = "SELECT sig_id, min(run_no) AS run_no, min(pos) AS pos, arg_min(gram, pos) AS gram FROM grams {} GROUP BY sig_id"
@@ -471,10 +471,17 @@ def _fpr_sql(w: int, use_df: bool, held: bool = True) -> str:
     return f"(WITH {sql_df(w)}, fr AS (SELECT arg_min(gram, pos) AS gram FROM grams {pick} GROUP BY sig_id), t AS (SELECT doc_id AS file_id, hex(encode(text)) AS x FROM documents WHERE doc_id NOT IN (SELECT file_id FROM found) AND doc_id NOT IN (SELECT file_id FROM clean)), s AS (SELECT DISTINCT file_id FROM (SELECT file_id, substr(x, 2 * i + 1, {2 * w}) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - {w} + 1)) AS i FROM t WHERE length(x) // 2 >= {w})) WHERE gram IN (SELECT gram FROM fr)) SELECT {w} AS w, {str(use_df).lower()} AS use_df, count(*) AS n_clean, count(s.file_id) AS n_false, round(count(s.file_id) / count(*), 9) AS fpr FROM t LEFT JOIN s USING (file_id))"
 
 
-def _fpr(spark, sf, w, use_df):
-    held = docs(spark, sf).join(truth(spark, sf).select("file_id").distinct(), "file_id", "left_anti").join(clean(spark, sf).select("file_id"), "file_id", "left_anti")
-    s = exact_hits(held, _fragments(spark, sf, w, use_df), w)
-    return metrics.file_fpr(held, s, s.limit(0)).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr")
+def false_positives(spark, sf, configs):
+    """False suspects among documents that are neither clean nor infected, for pairs of window and use of
+    document frequencies."""
+    good = written(clean(spark, sf), "clean")
+    found = pipeline.rewrite_contains_join(docs(spark, sf), lits(spark, sf).select("sig_id", "pattern"))
+    held = written(docs(spark, sf).join(found.select("file_id").distinct(), "file_id", "left_anti").join(good.select("file_id"), "file_id", "left_anti"), "held")
+    out = []
+    for w, use_df in configs:
+        s = exact_hits(held, _fragments(spark, sf, w, use_df, files=good), w)
+        out.append(metrics.file_fpr(held, s, s.limit(0)).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr"))
+    return _union(out)
 
 
 def _union(frames):
@@ -486,12 +493,12 @@ def _union(frames):
 
 @query(" UNION ALL ".join(_fpr_sql(w, u) for w in (6, 8) for u in (False, True)))
 def fpr_df_ablation(spark, sf):
-    return _union(_fpr(spark, sf, w, u) for w in (6, 8) for u in (False, True))
+    return false_positives(spark, sf, [(w, u) for w in (6, 8) for u in (False, True)])
 
 
 @query(" UNION ALL ".join(_fpr_sql(w, True) for w in (8, 10, 12)))
 def fpr_window_sweep(spark, sf):
-    return _union(_fpr(spark, sf, w, True) for w in (8, 10, 12))
+    return false_positives(spark, sf, [(w, True) for w in (8, 10, 12)])
 
 
 @query(f"WITH {LIT}, {sql_grams(8)}, fr AS (SELECT arg_min(gram, pos) AS gram FROM grams GROUP BY sig_id), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text FROM documents UNION ALL SELECT page_id, 'page', html FROM pages), found AS (SELECT DISTINCT file_id, kind FROM f JOIN lit ON contains(f.text, lit.body)), t AS (SELECT file_id, kind, hex(encode(text)) AS x FROM f ANTI JOIN found USING (file_id, kind)), s AS (SELECT DISTINCT file_id, kind FROM (SELECT file_id, kind, substr(x, 2 * i + 1, 16) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - 7)) AS i FROM t WHERE length(x) >= 16)) WHERE gram IN (SELECT gram FROM fr)) SELECT kind, count(*) AS n_clean, count(s.file_id) AS n_false, round(count(s.file_id) / count(*), 9) AS fpr FROM t LEFT JOIN s USING (file_id, kind) GROUP BY kind")
@@ -507,15 +514,19 @@ def fpr_by_kind(spark, sf):
 CV_W = 8
 
 
-@query(f"WITH {LIT}, {FOUND}, {CLEAN}, {sql_grams(CV_W)}, cw AS (SELECT DISTINCT file_id, file_id % 10 AS fold, substr(x, 2 * i + 1, {2 * CV_W}) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - {CV_W} + 1)) AS i FROM clean WHERE length(x) // 2 >= {CV_W})), pres AS (SELECT DISTINCT gram, fold FROM cw WHERE gram IN (SELECT gram FROM grams)), folds AS (SELECT unnest(range(0, 10)) AS fold), fr AS (SELECT fold, sig_id, arg_min(gram, pos) AS gram FROM folds, grams WHERE NOT EXISTS (SELECT 1 FROM pres WHERE pres.gram = grams.gram AND pres.fold <> folds.fold) GROUP BY ALL), s AS (SELECT DISTINCT cw.file_id, cw.fold FROM cw JOIN fr ON cw.gram = fr.gram AND cw.fold = fr.fold), r AS (SELECT c.file_id % 10 AS fold, count(*) AS n_clean, count(s.file_id) AS n_false FROM clean c LEFT JOIN s ON s.file_id = c.file_id GROUP BY ALL) SELECT fold, n_clean, n_false, round(n_false / n_clean, 9) AS fpr FROM r")
+def cv_sql(w: int) -> str:
+    return f"WITH {LIT}, {FOUND}, {CLEAN}, {sql_grams(w)}, cw AS (SELECT DISTINCT file_id, file_id % 10 AS fold, substr(x, 2 * i + 1, {2 * w}) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - {w} + 1)) AS i FROM clean WHERE length(x) // 2 >= {w})), pres AS (SELECT DISTINCT gram, fold FROM cw WHERE gram IN (SELECT gram FROM grams)), folds AS (SELECT unnest(range(0, 10)) AS fold), fr AS (SELECT fold, sig_id, arg_min(gram, pos) AS gram FROM folds, grams WHERE NOT EXISTS (SELECT 1 FROM pres WHERE pres.gram = grams.gram AND pres.fold <> folds.fold) GROUP BY ALL), s AS (SELECT DISTINCT cw.file_id, cw.fold FROM cw JOIN fr ON cw.gram = fr.gram AND cw.fold = fr.fold), r AS (SELECT c.file_id % 10 AS fold, count(*) AS n_clean, count(s.file_id) AS n_false FROM clean c LEFT JOIN s ON s.file_id = c.file_id GROUP BY ALL) SELECT fold, n_clean, n_false, round(n_false / n_clean, 9) AS fpr FROM r"
+
+
+@query(cv_sql(CV_W))
 def fpr_cv10(spark, sf):
     return cv10(spark, sf, CV_W)
 
 
-def cv10(spark, sf, w):
+def cv10(spark, sf, w, files=None):
     """False positives on each tenth of the clean files, with document frequencies of the other nine. One
     pass finds which windows occur in which folds; each fold then leaves out its own."""
-    c = written(clean(spark, sf), "clean")
+    c = written(clean(spark, sf), "clean") if files is None else files
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
     seen = written(cat_.gram_places(grams, c, w).withColumn("fold", F.col("file_id") % 10), "seen")
     presence = seen.groupBy("gram").agg(F.collect_set("fold").alias("folds"))
