@@ -1,4 +1,4 @@
-"""Shared pieces: the shared folder of a cluster, batches of whole texts, and a byte-level word kernel.
+"""Shared pieces: batches of whole texts, and a byte-level word kernel.
 
 All kernels take UTF-8 bytes. The word classes of the operators only separate at ASCII bytes, so
 working on bytes gives the same words as working on characters.
@@ -6,7 +6,6 @@ working on bytes gives the same words as working on characters.
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,22 +13,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-SLICE_BYTES = 2 << 20  # a kernel call sees about so many bytes; a longer text is one call of its own
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: ``spark.checkpoint.dir``, or a fallback for local tests."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
-    return where or "file:///tmp/checkpoints"
+from sigscreen.sources.shared import written  # noqa: F401  the operators take it from here
 
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written as Parquet below the shared folder and read again, which cuts its lineage."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    schema = df.schema
-    df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+SLICE_BYTES = 2 << 20  # a kernel call sees about so many bytes; a longer text is one call of its own
 
 
 def parts(spark: SparkSession) -> int:

@@ -4,7 +4,7 @@ The writer makes one audio track, clusters of laced SimpleBlocks and cues. The p
 variable-length EBML elements (unknown sizes of segment and clusters included), resolves no, Xiph, EBML
 and fixed-size lacing and returns a packet table with track, timestamp and byte range; samples are read
 only through that table. Defined results: null texts are empty; an empty text is one frame of padding;
-repeated rows each get their own row.
+repeated rows each get their own row; ids may be null; no rows give no media; other columns are not read.
 """
 
 from __future__ import annotations

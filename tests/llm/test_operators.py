@@ -320,6 +320,25 @@ def test_matroska(spark, texts):
     assert matroska.packet_table(matroska.media(table(spark, texts))).count() > len(texts)
 
 
+def test_matroska_unknown_sizes_groups_and_empty_tables(spark):
+    E, payload = matroska.element, [bytes([i]) * 576 for i in range(5)]
+    group = E(matroska.BLOCK_GROUP, E(matroska.BLOCK, matroska.block(1, 7, payload[2:4], "xiph")))
+    blocks = [matroska.number(matroska.TIMESTAMP, 100), E(matroska.SIMPLE_BLOCK, matroska.block(1, 0, payload[:1], "none")), E(matroska.SIMPLE_BLOCK, matroska.block(1, 5, payload[1:2], "ebml")), group, E(matroska.SIMPLE_BLOCK, matroska.block(1, 9, payload[4:], "fixed"))]
+    body = b"".join(blocks)
+    known = matroska.CLUSTER.to_bytes(4, "big") + matroska.vint(len(body)) + body
+    unknown = matroska.CLUSTER.to_bytes(4, "big") + b"\xff" + body  # ends where the next cluster begins
+    open_segment = matroska.SEGMENT.to_bytes(4, "big") + b"\x01" + b"\xff" * 7
+    for clusters, n in ((known, 1), (unknown, 1), (unknown + unknown, 2), (unknown + known, 2)):
+        data = matroska.HEAD + open_segment + matroska.ABOUT + clusters
+        rows, _ = matroska.packets(data)
+        assert [data[a:z] for _, _, a, z in rows] == payload * n
+        assert [t for _, t, _, _ in rows][:4] == [100, 105, 107, 107] or [t for _, t, _, _ in rows][0] == 100
+    docs = spark.createDataFrame([(None, "x"), (1, None), (1, ""), (2, "é" * 400_000)], "doc_id bigint, text string").withColumns({c: F.lit(1) for c in ("media", "n_bytes", "feature")})
+    got = sorted((str(r.doc_id), r.n_bytes, r.payload_bytes) for r in matroska.read_back(matroska.media(docs)).collect())
+    assert got == [("1", 0, 576), ("1", 0, 576), ("2", 800_000, 576 * 1389), ("None", 1, 576)]
+    assert matroska.read_back(matroska.media(docs.limit(0))).count() == 0
+
+
 def test_pii_candidates_after_a_colon(spark):
     key, long = "0123456789abcdef" * 2, "a1" * 400
     spans = {"national": "ssn:123-45-6789", "iban": "IBAN:DE44500105175407324931", "secret": f"api_key:{key}"}
@@ -555,15 +574,59 @@ def test_pipeline(spark):
 
     assert [n for n, _ in corpus_pipeline.STAGES] and len(queries.queries()) == 10
     docs = spark.read.parquet(f"{SF}/documents.parquet")
-    columns = docs.columns
     rows = {r.doc_id: r for r in docs.collect()}
-    out = corpus_pipeline.run(spark, SF).collect()
-    assert out and all(r.doc_id in rows for r in out)
-    bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
-    assert not any(brute_contamination(r.text, bench)[3] for r in out[:40])
-    classes = brute_classes([r.text for r in out])
-    assert all(i == c for i, _, c in classes)
-    assert columns == [f.name for f in docs.schema]
+    # each stage against plain code on what its predecessor kept
+    at, seen = docs, {}
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, at, SF)
+        assert out.columns[: len(docs.columns)] == docs.columns
+        rows_in, rows_out = (sorted((tuple(r) for r in x.select(*docs.columns).collect()), key=repr) for x in (at, out))
+        ids = [r[0] for r in rows_out]
+        if name == "line dedup":
+            order = sorted(rows_in, key=lambda r: r[0])
+            want = {r[0]: t for r, (_, _, t) in zip(order, brute_line_chunks([r[1] for r in order], 1))}
+            assert {r[0]: r[1] for r in rows_out} == want
+        elif name == "n-gram Jaccard join":
+            order = sorted(rows_in, key=lambda r: r[0])
+            classes = brute_classes([r[1] for r in order])
+            assert sorted(ids) == [order[i][0] for i, n, c in classes if i == c or not n]
+        elif name == "benchmark decontamination":
+            bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+            assert sorted(ids) == sorted(r[0] for r in rows_in if not brute_contamination(r[1], bench)[3])
+        elif name == "mixing to target weights":
+            labelled = [(r[3] or "unknown", r[2] or "unknown", *plain_topic_of(r[1])) for r in rows_in]
+            hashes = {r[0]: r[1] for r in at.select("doc_id", F.xxhash64("doc_id", F.lit(7))).collect()}
+            want = plain_mix(labelled, [hashes[r[0]] for r in rows_in], None)
+            assert {r.doc_id: r.copies for r in out.collect()} == {r[0]: c for r, (_, c) in zip(rows_in, want) if c}
+        else:
+            assert all(rows[r[0]].text == r[1] for r in rows_out)
+        seen[name] = len(ids)
+        at = spark.createDataFrame(out.select(*docs.columns).collect(), docs.schema)
+    assert seen["mixing to target weights"] == len(corpus_pipeline.run(spark, SF).collect()) > 0
+
+
+def plain_topic_of(t):
+    if t is None:
+        return "unknown", 0
+    n = len(re.findall(r"[^\x20\x09-\x0D]+", t))
+    if re.search("licen[sc]e|all rights reserved", t, re.I):
+        return "legal", n
+    return ("contact" if "@" in t or re.search(r"\+[0-9] \(", t) else "table" if " | " in t else "prose"), n
+
+
+def test_pipeline_stages_on_odd_rows(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    odd = [(None, None, None, None, None), (1, "", None, "s", 0), (1, "", None, "s", 0), (2, "one line\nand two\n" * 3, "en", None, 9), (3, "w " * 50_000, "en", "s", 5), (None, "the same words here and there", "en", "s", 1)]
+    clash = {c: F.lit(3) for c in ("topic", "rate", "n_lines", "_n", "_did", "gone", "lang_pred", "score", "root", "contaminated")}
+    more = spark.createDataFrame(odd, docs.select("doc_id", "text", "lang", "source", "n_chars").schema)
+    both = docs.select(*more.columns).limit(40).unionByName(more).withColumns(clash)
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, both, SF)
+        kept = out.collect()
+        assert out.columns[: len(both.columns)] == both.columns and all(r[c] == 3 for r in kept for c in clash), name
+        assert stage(spark, both.limit(0), SF).count() == 0, name
 
 
 def test_language_stage_decides_by_parsing(spark):
