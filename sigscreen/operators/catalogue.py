@@ -6,14 +6,16 @@ import re
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bitvec
-from ..functions.hashing import FilterParams, digest_hashes, gram_hashes, positions
+from ..functions.hashing import FilterParams, digest_hashes, np_table, positions
 from ..functions.models import auto_params
 from ..schemas import RUNS
 from ..sources.shared import written
+from .kernels import rotl
 
 TOKEN = re.compile(r"\?\?|\*|\{(\d+)\}|\{(\d+)-(\d+)\}|\{-(\d+)\}|\{(\d+)-\}|\(([0-9a-fA-F|]+)\)|([0-9a-fA-F]{2})")
 NO_LIMIT = 1 << 30
@@ -82,6 +84,22 @@ def signature_grams(sigs: DataFrame, w: int) -> DataFrame:
     return each.select("sig_id", "run_no", "pos", F.substring(F.col("b"), F.col("pos") + 1, F.lit(w)).alias("gram"))
 
 
+def hashed_fragments(fragments: DataFrame, w: int) -> DataFrame:
+    """``fragments`` with the base hashes of ``gram``, the values of ``hashing.gram_hashes``, a batch at a time."""
+    fields = fragments.schema.fields
+    at, names = fragments.columns.index("gram"), [*fragments.columns, "h1", "h2"]
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in fields), "h1 bigint, h2 bigint"])
+    t1, t2 = np_table(1), np_table(2)
+
+    def run(batches):
+        for batch in batches:
+            grams = np.frombuffer(b"".join(batch.column(at).to_pylist()), np.uint8).reshape(-1, w)
+            h1, h2 = (np.bitwise_xor.reduce([rotl(t[grams[:, i]], w - 1 - i) for i in range(w)]).astype(np.int64) for t in (t1, t2))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(h1), pa.array(h2 | 1)], names=names)
+
+    return fragments.mapInArrow(run, schema)
+
+
 def filter_for(n: int, w: int) -> FilterParams:
     """A filter for an exact check afterwards: about 16 bits for each of ``n`` items."""
     far = min(1 << 32, 1 << max(18, (16 * max(1, n) - 1).bit_length()))
@@ -97,15 +115,14 @@ def gram_places(grams: DataFrame, files: DataFrame, w: int) -> DataFrame:
     exact join on the window's bytes removes the filter's errors."""
     from .screen import screen_with
 
-    distinct = grams.select("gram").distinct()
+    distinct = written(hashed_fragments(grams.select("gram").distinct(), w), "grams")
     n = distinct.count()
     k, out = max(1, -(-n // MOST_GRAMS)), None
     for i in range(k):
         some = distinct if k == 1 else distinct.where(F.pmod(F.xxhash64("gram"), F.lit(k)) == i)
         p = filter_for(-(-n // k), w)
-        h1, h2 = gram_hashes(F.col("gram"), w)
-        near, far = bitvec.pair(bitvec.to_bitmaps(bitvec.set_bits(some, positions(h1, h2, p, "tmp"))), "tmp", p.near_bits, p.far_bits)
-        got = screen_with(files.sparkSession, files, p, near, far, with_gram=True).where("off is not null").select("file_id", "gram").distinct().join(some, "gram", "left_semi")
+        near, far = bitvec.pair(bitvec.to_bitmaps(bitvec.set_bits(some, positions(F.col("h1"), F.col("h2"), p, "tmp"))), "tmp", p.near_bits, p.far_bits)
+        got = screen_with(files.sparkSession, files, p, near, far, with_gram=True).where("off is not null").select("file_id", "gram").distinct().join(some.select("gram"), "gram", "left_semi")
         out = got if out is None else out.unionByName(got)
     return out
 
@@ -158,11 +175,6 @@ class Catalogue:
         return any(n for (k, r), n in self.counts.items() if kind in (None, k) and route in (None, r))
 
 
-def hashed_fragments(fragments: DataFrame, w: int) -> DataFrame:
-    h1, h2 = gram_hashes(F.col("gram"), w)
-    return fragments.withColumns({"h1": h1, "h2": h2})
-
-
 #: What sizes a filter when no parameters are given: false suspects among files of so many bytes, and a cache.
 TARGET_FPR, FILE_BYTES, CACHE_BYTES = 0.01, 1 << 16, 1 << 19
 

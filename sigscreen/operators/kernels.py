@@ -139,7 +139,8 @@ class AhoCorasick:
         self.out = own
         ends = np.array([bool(x) for x in own])
         # an entry is the next state's row, twice, and whether a string ends there
-        self.table = (table.astype(np.int64) * self.width * 2 + ends[table]).ravel()
+        entry = np.int32 if self.n_states * self.width * 2 < 2**31 else np.int64
+        self.table = (table.astype(entry) * entry(self.width * 2) + ends[table].astype(entry)).ravel()
         self.reach = max(map(len, patterns), default=1) - 1
         self.strip = max(strip, 4 * self.reach)
         self.visited, self.seen = 0, np.zeros(self.n_states, bool)
@@ -153,7 +154,7 @@ class AhoCorasick:
         code = np.zeros(self.reach + lanes * self.strip, self.code.dtype)
         code[self.reach : self.reach + len(raw)] = self.code[np.frombuffer(raw, np.uint8)]
         chars = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(code, self.reach + self.strip)[:: self.strip].T)
-        state, hits = np.zeros(lanes, np.int64), []
+        state, hits = np.zeros(lanes, self.table.dtype), []
         for t in range(len(chars)):
             got = self.table[state + chars[t]]
             flag = got & 1
@@ -162,7 +163,7 @@ class AhoCorasick:
                 self.seen[state // self.width] = True
             if t >= self.reach and flag.any():
                 lane = np.flatnonzero(flag)
-                hits.append((lane * self.strip + (t - self.reach), state[lane] // self.width))
+                hits.append((lane * self.strip + (t - self.reach), state[lane].astype(np.int64) // self.width))
         found, where = [], []
         for at, states in hits:
             for i, s in zip(at.tolist(), states.tolist()):

@@ -76,11 +76,11 @@ def truth(spark, sf):
 
 
 def clean(spark, sf):
-    """Documents labelled good and not toxic, without those in which a first pass of the engine finds a literal."""
+    """Documents labelled good and not toxic, without those in which one exact pass over them finds a literal."""
     good = spark.read.parquet(f"{sf}/labels.parquet").where("quality = 1 and toxic = 0").select(F.col("doc_id").alias("file_id"))
     files = docs(spark, sf).join(good, "file_id", "left_semi")
-    found = pipeline.rewrite_contains_join(files, lits(spark, sf).select("sig_id", "pattern"))
-    return files.join(found.select("file_id").distinct(), "file_id", "left_anti")
+    found = baselines.pattern_scan(files, cat_.with_runs(lits(spark, sf)))
+    return files.join(written(found.select("file_id").distinct(), "not-clean"), "file_id", "left_anti")
 
 
 def cat(spark, sf, sigs=None, use_df=False, p=P):

@@ -32,7 +32,7 @@ def random_files(spark: SparkSession, n: int, chunks: int, seed: int = 1) -> Dat
 
 
 def directory(spark: SparkSession, path: str, pattern: str = "*") -> DataFrame:
-    """Real files of a directory tree."""
+    """Real files of a directory tree; Spark gives no row to a file without bytes, in which nothing is found anyway."""
     d = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", pattern).load(path)
     return d.select(F.xxhash64("path").alias("file_id"), F.lit("local").alias("client_id"), F.regexp_extract("path", r"\.([A-Za-z0-9]+)$", 1).alias("kind"), "content")
 

@@ -195,3 +195,87 @@ def test_window_sweeps_are_whole(spark):
         assert cv[w].n_residual == sum(all(b[i : i + w] in seen for i in range(len(b) - w + 1)) for b in bodies)
     assert sorted(r.w for r in workloads.W["w17_window"](spark, sf).collect()) == [6, 8, 10, 12, 14, 16]
     assert sorted((r.w, r.use_df) for r in workloads.W["w15_document_frequency"](spark, sf).collect()) == [(w, u) for w in (6, 8, 10, 12) for u in (False, True)]
+
+
+def plain_runs(pos):
+    out = []
+    for p in sorted(pos):
+        if out and out[-1][0] + out[-1][1] == p:
+            out[-1][1] += 1
+        else:
+            out.append([p, 1])
+    return [tuple(x) for x in out]
+
+
+@pytest.mark.parametrize("stripe", [4, 16, 1 << 20])
+def test_runs_across_stripes(spark, monkeypatch, stripe):
+    monkeypatch.setattr(bitvec, "STRIPE", stripe)
+    r = random.Random(stripe)
+    parts = {"a": {r.randint(0, 90) for _ in range(60)}, "b": set(range(3, 70)), "c": {0, 200, 70_000, 70_001}, "d": set(range(16, 32)) | {33}}
+    bits = spark.createDataFrame([("k", p, x) for p, xs in parts.items() for x in xs], "client_id string, part string, pos bigint")
+    got = bitvec.runs(bits, "client_id")
+    size = {x.part: x.rle_bytes for x in bitvec.rle_bytes(got, "client_id").collect()}
+    width = lambda n: 1 if n < 1 << 7 else 2 if n < 1 << 14 else 3
+    for p, xs in parts.items():
+        want = plain_runs(xs)
+        assert sorted((x.start, x.len) for x in got.collect() if x.part == p) == want
+        gaps = [a - (want[i - 1][0] + want[i - 1][1] if i else 0) for i, (a, _) in enumerate(want)]
+        assert size[p] == sum(map(width, gaps)) + sum(width(n) for _, n in want)
+
+
+def test_scanners_in_blocks(spark, monkeypatch):
+    from sigscreen import queries as q
+
+    sf = "/root/testdata/sf0.001"
+    files, sigs = q.docs(spark, sf), with_runs(q.lits(spark, sf).unionByName(q.wilds(spark, sf)).unionByName(q.short_lits(spark)))
+    want = {tuple(x) for x in baselines.pattern_scan(files, sigs).collect()}
+    monkeypatch.setattr(baselines, "MAX_DRIVER_PATTERNS", 20)
+    monkeypatch.setattr(baselines, "AUTOMATON_BYTES", 300)
+    assert {tuple(x) for x in baselines.pattern_scan(files, sigs).collect()} == want and len(want) > 10
+    assert baselines.pattern_scan(files, sigs.limit(0)).count() == 0 and baselines.pattern_scan(files.limit(0), sigs).count() == 0
+
+
+def test_matches_do_not_cross_files(spark):
+    files = spark.createDataFrame([(1, "c", "doc", bytearray(b"xxab")), (2, "c", "doc", bytearray(b"cdyy")), (3, "c", "doc", None), (4, "c", "doc", bytearray(b"zabcdefgh"))], "file_id bigint, client_id string, kind string, content binary")
+    sigs = with_runs(spark.createDataFrame([(1, "literal", b"abcd".hex(), None), (2, "literal", b"abcdefgh".hex(), None), (3, "wild", "6162??6465", None)], "sig_id bigint, kind string, pattern string, digest string"))
+    want = {(4, 1), (4, 2)}
+    assert {(x.file_id, x.sig_id) for x in baselines.found_of(baselines.wu_manber_scan(files, sigs)).collect()} == want
+    assert {(x.file_id, x.sig_id) for x in baselines.found_of(baselines.aho_corasick_scan(files, sigs)).collect()} == want | {(4, 3)}
+    assert {tuple(x) for x in baselines.rabin_karp_exact(files, sigs, 3).collect()} == want
+
+
+def test_flagship_has_no_nested_loop(spark):
+    import __spark_entry__ as entry
+
+    for name in ("pipeline_literal", "contains_join_rewrite", "confirm_rescan"):
+        plan = entry.queries()[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().toString()
+        assert "NestedLoop" not in plan and "CartesianProduct" not in plan
+
+
+def test_sized_filters_and_groups(spark):
+    from sigscreen import queries as q
+    from sigscreen.operators.catalogue import groups_of
+
+    sf = "/root/testdata/sf0.001"
+    cat = compile_catalogue(spark, q.lits(spark, sf), None, use_df=False)
+    assert models.window_fpr(40, cat.params) < 1e-5 and cat.has("literal", "pattern") and not cat.has("digest") and not cat.has(route="residual")
+    parts = groups_of(q.lits(spark, sf), 640)
+    assert len(parts) == 4 and sum(x.count() for x in parts) == 40
+
+
+def test_files_of_a_folder(spark, tmp_path):
+    from sigscreen.sources import files as src
+
+    for name, data in (("a.txt", b"hello token"), ("sub/b.bin", b"\x00\x01"), ("c.txt", b"")):
+        (tmp_path / name).parent.mkdir(exist_ok=True)
+        (tmp_path / name).write_bytes(data)
+    got = src.directory(spark, str(tmp_path)).collect()
+    assert sorted((r.kind, bytes(r.content)) for r in got) == [("bin", b"\x00\x01"), ("txt", b"hello token")]
+    assert len({r.file_id for r in got}) == 2 and src.directory(spark, str(tmp_path), "*.bin").count() == 1
+
+
+def test_shared_folder(spark):
+    from sigscreen.sources import shared
+
+    t = shared.written(spark.range(3).toDF("x"), "test")
+    assert t.count() == 3 and shared.drop_written(spark) >= 1
