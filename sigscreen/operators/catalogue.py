@@ -224,11 +224,10 @@ def project_digests(spark: SparkSession, n: int, seed: int = 1) -> DataFrame:
     return spark.range(n).select((F.col("id") + 2_000_000_000).alias("sig_id"), F.lit("digest").alias("kind"), F.lit(None).cast("string").alias("pattern"), F.md5(F.concat_ws(":", F.lit(seed), "id").cast("binary")).alias("digest"))
 
 
-def project_catalogue(spark: SparkSession, literals: DataFrame, n: int, base: int, digest_share: float = 0.84) -> DataFrame:
-    """About ``n`` signatures with the given share of digests; ``base`` is the number of literals given."""
-    n_digest = round(n * digest_share)
-    factor = max(1, round((n - n_digest) / max(1, base)))
-    return project_literals(literals, factor).unionByName(project_digests(spark, n_digest))
+def project_catalogue(literals: DataFrame, digests: DataFrame, digest_share: float = 0.84) -> DataFrame:
+    """The literals with as many digests as make the share: the given ones and, for the rest, projected ones."""
+    n, have = round(literals.count() * digest_share / (1 - digest_share)), digests.count()
+    return literals.unionByName(digests).unionByName(project_digests(literals.sparkSession, max(0, n - have)))
 
 
 def logical_hits(found: DataFrame, clauses: list[tuple[int, list[list[int]]]]) -> DataFrame:

@@ -46,9 +46,7 @@ def mixed(spark, sf, factor: float):
     (those of the given documents first) as make the share."""
     own = q.lits(spark, sf)
     lit = own.where(F.pmod(F.xxhash64("sig_id"), F.lit(100)) < 100 * factor) if factor < 1 else sigs(spark, sf, int(factor))
-    n = round(lit.count() * 84 / 16)
-    bad = q.digs(spark, sf)
-    return lit.unionByName(bad).unionByName(cat_.project_digests(spark, max(0, n - bad.count())))
+    return cat_.project_catalogue(lit, q.digs(spark, sf))
 
 
 def n_bytes(files: DataFrame) -> int:
@@ -79,7 +77,11 @@ def w01_growth_and_visits(spark, sf):
     return upto.select(F.col("month").alias("snapshot"), zero("n_literal").alias("n_literal"), zero("n_digest").alias("n_digest"), (zero("n_states") + 1).alias("n_states"))
 
 
-@workload(sql=f"WITH {q.ARR}, f AS (SELECT event_id, sig_id FROM arr JOIN found USING (file_id)), n AS (SELECT sig_id, count(*) AS detections FROM f GROUP BY sig_id) SELECT sig_id, row_number() OVER (ORDER BY detections DESC, sig_id) AS sig_rank, detections, round(sum(detections) OVER (ORDER BY detections DESC, sig_id) / sum(detections) OVER (), 9) AS cum_share FROM n")
+@workload(
+    sql=f"WITH {q.ARR}, f AS (SELECT event_id, sig_id FROM arr JOIN found USING (file_id)), n AS (SELECT sig_id, count(*) AS detections FROM f GROUP BY sig_id) "
+    f"SELECT sig_id, row_number() OVER (ORDER BY detections DESC, sig_id) AS sig_rank, detections, round(sum(detections) OVER (ORDER BY detections DESC, "
+    f"sig_id) / sum(detections) OVER (), 9) AS cum_share FROM n"
+)
 def w02_gateway_coverage(spark, sf):
     """Arriving files: how few signatures cover all detections."""
     n = spark.read.parquet(f"{sf}/documents.parquet").count()
@@ -354,7 +356,13 @@ def w21_deniability(spark, sf, rates=(0, 5, 50, 100)):
     return rows(spark, out, "per_mille int, narrowed bigint, echo_bytes bigint")
 
 
-@workload(sql=f"WITH {q.SCREEN}, {q.NARROWED}, half AS (SELECT DISTINCT part, pos FROM {q.sql_pos(q.P, 'pattern', '(SELECT DISTINCT h1, h2 FROM hits WHERE file_id % 2 = 0)')}), n1 AS (SELECT sig_id FROM (SELECT sig_id, part, pos FROM {q.sql_pos(q.P, 'pattern', 'hfrag')}) LEFT JOIN (SELECT *, 1 AS e FROM half) USING (part, pos) GROUP BY sig_id HAVING count(*) = count(e)) SELECT 'first' AS scan, (SELECT count(*) FROM n1) AS sigs_fetched UNION ALL SELECT 'second', (SELECT count(*) FROM (SELECT sig_id FROM narrowed EXCEPT SELECT sig_id FROM n1))")
+@workload(
+    sql=f"WITH {q.SCREEN}, {q.NARROWED}, half AS (SELECT DISTINCT part, pos FROM "
+    f"{q.sql_pos(q.P, 'pattern', '(SELECT DISTINCT h1, h2 FROM hits WHERE file_id % 2 = 0)')}), n1 AS (SELECT sig_id FROM (SELECT sig_id, part, pos FROM "
+    f"{q.sql_pos(q.P, 'pattern', 'hfrag')}) LEFT JOIN (SELECT *, 1 AS e FROM half) USING (part, pos) GROUP BY sig_id HAVING count(*) = count(e)) SELECT "
+    f"'first' AS scan, (SELECT count(*) FROM n1) AS sigs_fetched UNION ALL SELECT 'second', (SELECT count(*) FROM (SELECT sig_id FROM narrowed EXCEPT SELECT "
+    f"sig_id FROM n1))"
+)
 def w22_repeat_scan(spark, sf):
     c, h = q._hits(spark, sf)
     h = h.where("off is not null")

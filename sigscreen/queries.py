@@ -201,7 +201,11 @@ def digest_sections(spark, sf):
 PAGES_WILD = "SELECT DISTINCT page_id AS file_id, sig_id FROM pages JOIN (VALUES (400000001, '(?s)<title>.{0,60}</title><style>'), (400000002, '(?s)<a href=.{0,200}</a>'), (400000003, '(?s)<form.{0,200}<input')) v(sig_id, re) ON regexp_matches(html, re)"
 
 
-@query("SELECT DISTINCT page_id AS file_id, CAST(sig_id AS BIGINT) AS sig_id FROM (SELECT page_id, hex(encode(html)) AS x FROM pages) JOIN (VALUES (400000001, '^(?:..)*?3C7469746C653E(?:..){0,60}3C2F7469746C653E3C7374796C653E'), (400000002, '^(?:..)*?3C6120687265663D(?:..){0,200}3C2F613E'), (400000003, '^(?:..)*?3C666F726D(?:..){0,200}3C696E707574')) v(sig_id, re) ON regexp_matches(x, re)")
+@query(
+    "SELECT DISTINCT page_id AS file_id, CAST(sig_id AS BIGINT) AS sig_id FROM (SELECT page_id, hex(encode(html)) AS x FROM pages) JOIN (VALUES (400000001, "
+    "'^(?:..)*?3C7469746C653E(?:..){0,60}3C2F7469746C653E3C7374796C653E'), (400000002, '^(?:..)*?3C6120687265663D(?:..){0,200}3C2F613E'), (400000003, "
+    "'^(?:..)*?3C666F726D(?:..){0,200}3C696E707574')) v(sig_id, re) ON regexp_matches(x, re)"
+)
 def pipeline_wild_pages(spark, sf):
     p = FilterParams(1 << 16, 1 << 18, 2, 4, 7)
     return pipeline.screen_and_confirm(spark, src.pages(spark, sf), page_wilds(spark), None, p, use_df=False).detections.select("file_id", "sig_id").distinct()
@@ -256,7 +260,11 @@ def pipeline_all_classes(spark, sf):
     return pipeline.screen_and_confirm(spark, docs(spark, sf), sigs, None, P, use_df=False).detections.select("file_id", "sig_id").distinct()
 
 
-@query(f"WITH {LIT}, {FOUND}, f AS (SELECT DISTINCT file_id, sig_id FROM found), l AS (SELECT doc_id AS file_id FROM documents WHERE contains(text, 'License')) SELECT DISTINCT file_id, CAST(500000000 + sig_id // 2 AS BIGINT) AS sig_id FROM f WHERE sig_id < 40 UNION ALL SELECT file_id, 500001000 FROM l WHERE file_id IN (SELECT doc_id FROM documents WHERE contains(text, 'MIT Lic')) OR file_id IN (SELECT file_id FROM f WHERE sig_id < 40)")
+@query(
+    f"WITH {LIT}, {FOUND}, f AS (SELECT DISTINCT file_id, sig_id FROM found), l AS (SELECT doc_id AS file_id FROM documents WHERE contains(text, 'License')) "
+    f"SELECT DISTINCT file_id, CAST(500000000 + sig_id // 2 AS BIGINT) AS sig_id FROM f WHERE sig_id < 40 UNION ALL SELECT file_id, 500001000 FROM l WHERE "
+    f"file_id IN (SELECT doc_id FROM documents WHERE contains(text, 'MIT Lic')) OR file_id IN (SELECT file_id FROM f WHERE sig_id < 40)"
+)
 def logical_signatures(spark, sf):
     """Either of two literals; and a short literal together with another one, or with any of 40 literals."""
     lic, mit = 300_000_001, 300_000_003
@@ -345,7 +353,13 @@ def catalogue_bits_digest(spark, sf):
     return bitvec.set_bits(_dh(spark, sf), positions(F.col("h1"), F.col("h2"), P, "digest"))
 
 
-D_ECHO = f"{DIG}, {DH}, fd AS (SELECT DISTINCT md5(text) AS digest, CAST(0 AS BIGINT) AS sig_id FROM documents), fh AS (SELECT digest, xor(CAST('0x' || substr(digest, 1, 8) AS BIGINT), CAST('0x' || substr(digest, 9, 8) AS BIGINT)) AS h1, xor(CAST('0x' || substr(digest, 17, 8) AS BIGINT), CAST('0x' || substr(digest, 25, 8) AS BIGINT)) | 1 AS h2 FROM fd), b AS (SELECT DISTINCT part, pos, 1 AS e FROM {sql_pos(P, 'digest', 'dh')}), ok AS (SELECT digest, h1, h2 FROM {sql_pos(P, 'digest', 'fh')} LEFT JOIN b USING (part, pos) GROUP BY ALL HAVING count(*) = count(e)), echo AS (SELECT DISTINCT part, pos, 1 AS e FROM {sql_pos(P, 'digest', 'ok')})"
+D_ECHO = (
+    f"{DIG}, {DH}, fd AS (SELECT DISTINCT md5(text) AS digest, CAST(0 AS BIGINT) AS sig_id FROM documents), fh AS (SELECT digest, xor(CAST('0x' || "
+    f"substr(digest, 1, 8) AS BIGINT), CAST('0x' || substr(digest, 9, 8) AS BIGINT)) AS h1, xor(CAST('0x' || substr(digest, 17, 8) AS BIGINT), CAST('0x' || "
+    f"substr(digest, 25, 8) AS BIGINT)) | 1 AS h2 FROM fd), b AS (SELECT DISTINCT part, pos, 1 AS e FROM {sql_pos(P, 'digest', 'dh')}), ok AS (SELECT "
+    f"digest, h1, h2 FROM {sql_pos(P, 'digest', 'fh')} LEFT JOIN b USING (part, pos) GROUP BY ALL HAVING count(*) = count(e)), echo AS (SELECT DISTINCT "
+    f"part, pos, 1 AS e FROM {sql_pos(P, 'digest', 'ok')})"
+)
 
 
 def _digest_hits(spark, sf):
@@ -501,7 +515,14 @@ def fpr_window_sweep(spark, sf):
     return false_positives(spark, sf, [(w, True) for w in (8, 10, 12)])
 
 
-@query(f"WITH {LIT}, {sql_grams(8)}, fr AS (SELECT arg_min(gram, pos) AS gram FROM grams GROUP BY sig_id), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text FROM documents UNION ALL SELECT page_id, 'page', html FROM pages), found AS (SELECT DISTINCT file_id, kind FROM f JOIN lit ON contains(f.text, lit.body)), t AS (SELECT file_id, kind, hex(encode(text)) AS x FROM f ANTI JOIN found USING (file_id, kind)), s AS (SELECT DISTINCT file_id, kind FROM (SELECT file_id, kind, substr(x, 2 * i + 1, 16) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - 7)) AS i FROM t WHERE length(x) >= 16)) WHERE gram IN (SELECT gram FROM fr)) SELECT kind, count(*) AS n_clean, count(s.file_id) AS n_false, round(count(s.file_id) / count(*), 9) AS fpr FROM t LEFT JOIN s USING (file_id, kind) GROUP BY kind")
+@query(
+    f"WITH {LIT}, {sql_grams(8)}, fr AS (SELECT arg_min(gram, pos) AS gram FROM grams GROUP BY sig_id), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text "
+    f"FROM documents UNION ALL SELECT page_id, 'page', html FROM pages), found AS (SELECT DISTINCT file_id, kind FROM f JOIN lit ON contains(f.text, "
+    f"lit.body)), t AS (SELECT file_id, kind, hex(encode(text)) AS x FROM f ANTI JOIN found USING (file_id, kind)), s AS (SELECT DISTINCT file_id, kind FROM "
+    f"(SELECT file_id, kind, substr(x, 2 * i + 1, 16) AS gram FROM (SELECT *, unnest(range(0, length(x) // 2 - 7)) AS i FROM t WHERE length(x) >= 16)) WHERE "
+    f"gram IN (SELECT gram FROM fr)) SELECT kind, count(*) AS n_clean, count(s.file_id) AS n_false, round(count(s.file_id) / count(*), 9) AS fpr FROM t LEFT "
+    f"JOIN s USING (file_id, kind) GROUP BY kind"
+)
 def fpr_by_kind(spark, sf):
     fr = _fragments(spark, sf, 8, False)
     out = []
@@ -539,7 +560,10 @@ def cv10(spark, sf, w, files=None):
 
 # ---- measures over detections
 
-@query(f"WITH {LIT}, {FOUND}, n AS (SELECT sig_id, count(*) AS detections FROM found GROUP BY sig_id) SELECT sig_id, row_number() OVER (ORDER BY detections DESC, sig_id) AS sig_rank, detections, round(sum(detections) OVER (ORDER BY detections DESC, sig_id) / sum(detections) OVER (), 9) AS cum_share FROM n")
+@query(
+    f"WITH {LIT}, {FOUND}, n AS (SELECT sig_id, count(*) AS detections FROM found GROUP BY sig_id) SELECT sig_id, row_number() OVER (ORDER BY detections "
+    f"DESC, sig_id) AS sig_rank, detections, round(sum(detections) OVER (ORDER BY detections DESC, sig_id) / sum(detections) OVER (), 9) AS cum_share FROM n"
+)
 def coverage_curve(spark, sf):
     return metrics.coverage_curve(truth(spark, sf))
 
@@ -549,12 +573,20 @@ def share_signatures_hit(spark, sf):
     return metrics.share_matched(truth(spark, sf), lits(spark, sf))
 
 
-@query(f"WITH {LIT}, {FOUND} SELECT count(*) AS n_files, count(h.file_id) AS n_infected, round(count(h.file_id) / count(*), 9) AS rate, round(sum(CASE WHEN h.file_id IS NOT NULL THEN octet_length(encode(text)) ELSE 0 END) / sum(octet_length(encode(text))), 9) AS byte_rate FROM documents LEFT JOIN (SELECT DISTINCT file_id FROM found) h ON file_id = doc_id")
+@query(
+    f"WITH {LIT}, {FOUND} SELECT count(*) AS n_files, count(h.file_id) AS n_infected, round(count(h.file_id) / count(*), 9) AS rate, round(sum(CASE WHEN "
+    f"h.file_id IS NOT NULL THEN octet_length(encode(text)) ELSE 0 END) / sum(octet_length(encode(text))), 9) AS byte_rate FROM documents LEFT JOIN (SELECT "
+    f"DISTINCT file_id FROM found) h ON file_id = doc_id"
+)
 def infection_rate(spark, sf):
     return metrics.infection_rate(docs(spark, sf), truth(spark, sf))
 
 
-@query(f"WITH {LIT}, d AS (SELECT md5(text) AS digest, min(doc_id) AS file_id, any_value(text) AS text FROM documents GROUP BY digest), f AS (SELECT file_id, sig_id FROM d JOIN lit ON contains(d.text, lit.body)) SELECT (SELECT count(*) FROM d) AS n_files, (SELECT count(DISTINCT sig_id) FROM f) AS n_sigs_hit, round((SELECT count(DISTINCT sig_id) FROM f) / (SELECT count(*) FROM lit), 9) AS share")
+@query(
+    f"WITH {LIT}, d AS (SELECT md5(text) AS digest, min(doc_id) AS file_id, any_value(text) AS text FROM documents GROUP BY digest), f AS (SELECT file_id, "
+    f"sig_id FROM d JOIN lit ON contains(d.text, lit.body)) SELECT (SELECT count(*) FROM d) AS n_files, (SELECT count(DISTINCT sig_id) FROM f) AS "
+    f"n_sigs_hit, round((SELECT count(DISTINCT sig_id) FROM f) / (SELECT count(*) FROM lit), 9) AS share"
+)
 def dedup_then_scan(spark, sf):
     d = docs(spark, sf)
     once = d.groupBy(F.md5("content").alias("digest")).agg(F.min("file_id").alias("file_id")).select("file_id")
@@ -607,7 +639,11 @@ def catalogue_growth(spark, sf):
     return n.crossJoin(F.broadcast(lo)).select("snapshot", F.expr("lo + make_ym_interval(0, cast(snapshot as int))").alias("released"), "n_new", F.sum("n_new").over(Window.orderBy("snapshot")).cast("bigint").alias("n_sigs"))
 
 
-@query("WITH v AS (SELECT version, lo + version * (hi - lo) // 8 AS released FROM (SELECT epoch_us(min(ts)) AS lo, epoch_us(max(ts)) AS hi FROM events), (SELECT unnest(range(0, 8)) AS version)), e AS (SELECT event_id, epoch_us(ts) AS t FROM events) SELECT event_id, version FROM e ASOF JOIN v ON e.t >= v.released")
+@query(
+    "WITH v AS (SELECT version, lo + version * (hi - lo) // 8 AS released FROM (SELECT epoch_us(min(ts)) AS lo, epoch_us(max(ts)) AS hi FROM events), "
+    "(SELECT unnest(range(0, 8)) AS version)), e AS (SELECT event_id, epoch_us(ts) AS t FROM events) SELECT event_id, version FROM e ASOF JOIN v ON e.t >= "
+    "v.released"
+)
 def asof_catalogue_version(spark, sf):
     """The catalogue version in force when each file arrived."""
     e = spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
@@ -640,11 +676,19 @@ def client_narrowed(spark, sf):
     return exchange.serve(exchange.client_echo(h, P), c.fragments, P)
 
 
-RLE = "runs AS (SELECT {k} part, min(pos) AS start, count(*) AS len FROM (SELECT *, pos - row_number() OVER (PARTITION BY {k} part ORDER BY pos) AS g FROM {r}) GROUP BY {k} part, g), gaps AS (SELECT *, start - coalesce(lag(start + len) OVER (PARTITION BY {k} part ORDER BY start), 0) AS gap FROM runs)"
+RLE = (
+    "runs AS (SELECT {k} part, min(pos) AS start, count(*) AS len FROM (SELECT *, pos - row_number() OVER (PARTITION BY {k} part ORDER BY pos) AS g FROM "
+    "{r}) GROUP BY {k} part, g), gaps AS (SELECT *, start - coalesce(lag(start + len) OVER (PARTITION BY {k} part ORDER BY start), 0) AS gap FROM runs)"
+)
 VAR = "CASE WHEN {0} < 128 THEN 1 WHEN {0} < 16384 THEN 2 WHEN {0} < 2097152 THEN 3 WHEN {0} < 268435456 THEN 4 ELSE 5 END"
 
 
-@query(f"WITH {SCREEN}, {C_ECHO}, {C_NARROW}, {RLE.format(k='client_id,', r='cecho')}, up AS (SELECT client_id, CAST(sum({VAR.format('gap')} + {VAR.format('len')}) AS BIGINT) AS echo_bytes FROM gaps GROUP BY client_id), down AS (SELECT client_id, CAST(sum(length(pat) // 2) AS BIGINT) AS narrowed_bytes FROM served JOIN lit USING (sig_id) GROUP BY client_id) SELECT client_id, echo_bytes, coalesce(narrowed_bytes, 0) AS narrowed_bytes, echo_bytes + coalesce(narrowed_bytes, 0) AS total_bytes FROM up LEFT JOIN down USING (client_id)")
+@query(
+    f"WITH {SCREEN}, {C_ECHO}, {C_NARROW}, {RLE.format(k='client_id,', r='cecho')}, up AS (SELECT client_id, CAST(sum({VAR.format('gap')} + "
+    f"{VAR.format('len')}) AS BIGINT) AS echo_bytes FROM gaps GROUP BY client_id), down AS (SELECT client_id, CAST(sum(length(pat) // 2) AS BIGINT) AS "
+    f"narrowed_bytes FROM served JOIN lit USING (sig_id) GROUP BY client_id) SELECT client_id, echo_bytes, coalesce(narrowed_bytes, 0) AS narrowed_bytes, "
+    f"echo_bytes + coalesce(narrowed_bytes, 0) AS total_bytes FROM up LEFT JOIN down USING (client_id)"
+)
 def client_traffic(spark, sf):
     c, h = _hits(spark, sf)
     e = exchange.client_echo(h, P)
@@ -712,7 +756,12 @@ def ship_all_traffic(spark, sf):
     return exchange.ship_all(lits(spark, sf).unionByName(digs(spark, sf)))
 
 
-@query(f"WITH {SCREEN}, {NARROWED}, half AS (SELECT DISTINCT part, pos FROM {sql_pos(P, 'pattern', '(SELECT DISTINCT h1, h2 FROM hits WHERE file_id % 2 = 0)')}), n1 AS (SELECT sig_id FROM (SELECT sig_id, part, pos FROM {sql_pos(P, 'pattern', 'hfrag')}) LEFT JOIN (SELECT *, 1 AS e FROM half) USING (part, pos) GROUP BY sig_id HAVING count(*) = count(e)) SELECT sig_id FROM narrowed EXCEPT SELECT sig_id FROM n1")
+@query(
+    f"WITH {SCREEN}, {NARROWED}, half AS (SELECT DISTINCT part, pos FROM "
+    f"{sql_pos(P, 'pattern', '(SELECT DISTINCT h1, h2 FROM hits WHERE file_id % 2 = 0)')}), n1 AS (SELECT sig_id FROM (SELECT sig_id, part, pos FROM "
+    f"{sql_pos(P, 'pattern', 'hfrag')}) LEFT JOIN (SELECT *, 1 AS e FROM half) USING (part, pos) GROUP BY sig_id HAVING count(*) = count(e)) SELECT sig_id "
+    f"FROM narrowed EXCEPT SELECT sig_id FROM n1"
+)
 def repeat_scan_fetch(spark, sf):
     c, h = _hits(spark, sf)
     h = h.where("off is not null")
@@ -726,7 +775,11 @@ def client_cache(spark, sf):
     return exchange.ClientCache(served.where("sig_id % 2 = 0")).missing(served)
 
 
-@query(f"WITH {SCREEN} SELECT part, pos FROM echo UNION SELECT 'pattern_near', CAST('0x' || substr(md5('pattern_near:1:' || i), 1, 8) AS BIGINT) % {P.near_bits} FROM range({P.near_bits * 5 // 1000}) r(i) UNION SELECT 'pattern_far', CAST('0x' || substr(md5('pattern_far:1:' || i), 1, 8) AS BIGINT) % {P.far_bits} FROM range({P.far_bits * 5 // 1000}) r(i)")
+@query(
+    f"WITH {SCREEN} SELECT part, pos FROM echo UNION SELECT 'pattern_near', CAST('0x' || substr(md5('pattern_near:1:' || i), 1, 8) AS BIGINT) % "
+    f"{P.near_bits} FROM range({P.near_bits * 5 // 1000}) r(i) UNION SELECT 'pattern_far', CAST('0x' || substr(md5('pattern_far:1:' || i), 1, 8) AS BIGINT) "
+    f"% {P.far_bits} FROM range({P.far_bits * 5 // 1000}) r(i)"
+)
 def cover_bits(spark, sf):
     return exchange.add_cover(screen.echo(_hits(spark, sf)[1].where("off is not null"), P), P, 5)
 
@@ -755,7 +808,11 @@ def privacy_report(spark, sf):
 
 # ---- projected signatures
 
-@query(f"WITH {LIT}, o AS (SELECT sig_id, copy, i, substr(pat, 2 * i - 1, 2) AS x, md5('1:' || copy || ':' || sig_id || ':' || i) AS k FROM (SELECT *, unnest(range(1, length(pat) // 2 + 1)) AS i FROM lit), (SELECT unnest([1, 2]) AS copy)) SELECT CAST(sig_id * 1000 + copy + 1000000 AS BIGINT) AS sig_id, string_agg(x, '' ORDER BY k, x) AS pattern FROM o GROUP BY sig_id, copy")
+@query(
+    f"WITH {LIT}, o AS (SELECT sig_id, copy, i, substr(pat, 2 * i - 1, 2) AS x, md5('1:' || copy || ':' || sig_id || ':' || i) AS k FROM (SELECT *, "
+    f"unnest(range(1, length(pat) // 2 + 1)) AS i FROM lit), (SELECT unnest([1, 2]) AS copy)) SELECT CAST(sig_id * 1000 + copy + 1000000 AS BIGINT) AS "
+    f"sig_id, string_agg(x, '' ORDER BY k, x) AS pattern FROM o GROUP BY sig_id, copy"
+)
 def project_literals(spark, sf):
     return cat_.project_literals(lits(spark, sf), 2).select("sig_id", "pattern")
 
@@ -780,7 +837,11 @@ def stream_sliding(spark, sf):
     return streams.drained(streams.tumbling(streams.arrivals(spark, sf), truth(spark, sf), "1 day", "6 hours"), "complete")
 
 
-@query(f"WITH {ARR}, g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM arr WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, k")
+@query(
+    f"WITH {ARR}, g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM arr WINDOW w AS (PARTITION BY user_id "
+    f"ORDER BY ts)), s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, min(ts) AS "
+    f"start, count(*) AS n FROM s GROUP BY user_id, k"
+)
 def stream_session(spark, sf):
     return streams.drained(streams.sessions(streams.arrivals(spark, sf)), "complete")
 
@@ -827,7 +888,11 @@ def unpacked_pages(spark, sf):
     return src.unpack(src.pages(spark, sf)).select("file_id", "kind", F.md5("content").alias("digest"))
 
 
-@query(f"WITH {LIT}, p AS (SELECT page_id, coalesce(html, '') AS html FROM pages), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text FROM documents UNION ALL SELECT page_id, 'page', html FROM p UNION ALL SELECT page_id, 'page.text', {PLAIN} FROM p) SELECT DISTINCT file_id, kind, sig_id FROM f JOIN lit ON contains(f.text, lit.body)")
+@query(
+    f"WITH {LIT}, p AS (SELECT page_id, coalesce(html, '') AS html FROM pages), f AS (SELECT doc_id AS file_id, 'doc' AS kind, text FROM documents UNION ALL "
+    f"SELECT page_id, 'page', html FROM p UNION ALL SELECT page_id, 'page.text', {PLAIN} FROM p) SELECT DISTINCT file_id, kind, sig_id FROM f JOIN lit ON "
+    f"contains(f.text, lit.body)"
+)
 def pipeline_unpacked(spark, sf):
     """The pipeline over documents, pages and the text inside pages."""
     files = src.unpack(docs(spark, sf).unionByName(src.pages(spark, sf)))

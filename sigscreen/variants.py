@@ -55,7 +55,12 @@ def server_screens_shipped(spark, sf):
     return exchange.server_scan(q.docs(spark, sf), q.cat(spark, sf))
 
 
-@query(f"WITH {SCREEN}, {NARROWED}, {FOUND}, c AS (SELECT (SELECT count(*) FROM documents) AS n_files, (SELECT count(DISTINCT file_id) FROM hits) AS n_suspects, (SELECT count(*) FROM lit) AS n_sigs, (SELECT count(*) FROM narrowed) AS n_narrowed, (SELECT count(*) FROM narrowed WHERE sig_id NOT IN (SELECT sig_id FROM found)) AS n_needless) SELECT *, round(1 - n_suspects / n_files, 9) AS files_out, round(1 - n_narrowed / n_sigs, 9) AS sigs_out FROM c")
+@query(
+    f"WITH {SCREEN}, {NARROWED}, {FOUND}, c AS (SELECT (SELECT count(*) FROM documents) AS n_files, (SELECT count(DISTINCT file_id) FROM hits) AS "
+    f"n_suspects, (SELECT count(*) FROM lit) AS n_sigs, (SELECT count(*) FROM narrowed) AS n_narrowed, (SELECT count(*) FROM narrowed WHERE sig_id NOT IN "
+    f"(SELECT sig_id FROM found)) AS n_needless) SELECT *, round(1 - n_suspects / n_files, 9) AS files_out, round(1 - n_narrowed / n_sigs, 9) AS sigs_out "
+    f"FROM c"
+)
 def screen_out(spark, sf):
     """Shares of files and of signatures that screening and narrowing exclude, and signatures narrowed for nothing."""
     return metrics.screen_out(q.docs(spark, sf), q.lits(spark, sf), pipeline.screen_and_confirm(spark, q.docs(spark, sf), q.lits(spark, sf), None, P, use_df=False))
@@ -102,7 +107,11 @@ def client_narrowed_replicas(spark, sf):
     return exchange.serve(exchange.client_echo(h, P), c.fragments, P, replicas=3)
 
 
-@query(f"WITH {SCREEN}, {NARROWED} SELECT CAST({2 * (P.near_bits + P.far_bits) // 8} AS BIGINT) AS vector_bytes, CAST((SELECT coalesce(sum(length(pat) // 2), 0) FROM narrowed JOIN lit USING (sig_id)) AS BIGINT) AS narrowed_bytes, CAST((SELECT coalesce(sum(length(pat) // 2), 0) FROM lit WHERE length(pat) < 24) AS BIGINT) AS residual_bytes")
+@query(
+    f"WITH {SCREEN}, {NARROWED} SELECT CAST({2 * (P.near_bits + P.far_bits) // 8} AS BIGINT) AS vector_bytes, CAST((SELECT coalesce(sum(length(pat) // 2), "
+    f"0) FROM narrowed JOIN lit USING (sig_id)) AS BIGINT) AS narrowed_bytes, CAST((SELECT coalesce(sum(length(pat) // 2), 0) FROM lit WHERE length(pat) < "
+    f"24) AS BIGINT) AS residual_bytes"
+)
 def small_client(spark, sf):
     """What a client with little memory holds: first the vectors, then the narrowed set, always the residual set."""
     c, h = q._hits(spark, sf)
@@ -110,6 +119,12 @@ def small_client(spark, sf):
     return exchange.client_memory(c, narrowed)
 
 
+@query(f"WITH {LIT}, {DIG} SELECT 'literal' AS kind, count(*) AS n FROM lit UNION ALL SELECT 'digest', greatest((SELECT count(*) FROM dig), CAST(round((SELECT count(*) FROM lit) * 0.84 / 0.16) AS BIGINT))")
+def projected_mix(spark, sf):
+    """Digests and literals in the shares of a real catalogue."""
+    return cat_.project_catalogue(q.lits(spark, sf), q.digs(spark, sf)).groupBy("kind").agg(F.count("*").alias("n"))
+
+
 @query(f"WITH {V2} SELECT part, pos FROM old EXCEPT SELECT part, pos FROM new")
 def removed_bits(spark, sf):
     return bitvec.bits_minus(*q._versions(spark, sf))
@@ -131,7 +146,11 @@ def file_size_percentiles(spark, sf):
     return q.docs(spark, sf).groupBy("client_id").agg(F.percentile(n, 0.5).alias("median"), F.percentile(n, 0.95).alias("p95"), F.countDistinct(n).alias("sizes"))
 
 
-@query("SELECT source AS client_id, doc_id AS file_id, CAST(ntile(4) OVER (PARTITION BY source ORDER BY octet_length(encode(coalesce(text, ''))), doc_id) AS INT) AS quartile, count(*) OVER (PARTITION BY source ORDER BY octet_length(encode(coalesce(text, ''))) RANGE BETWEEN 100 PRECEDING AND 100 FOLLOWING) AS similar FROM documents")
+@query(
+    "SELECT source AS client_id, doc_id AS file_id, CAST(ntile(4) OVER (PARTITION BY source ORDER BY octet_length(encode(coalesce(text, ''))), doc_id) AS "
+    "INT) AS quartile, count(*) OVER (PARTITION BY source ORDER BY octet_length(encode(coalesce(text, ''))) RANGE BETWEEN 100 PRECEDING AND 100 FOLLOWING) "
+    "AS similar FROM documents"
+)
 def file_size_ranks(spark, sf):
     """Quartiles of size by client, and files of about the same size."""
     d = q.docs(spark, sf).select("client_id", "file_id", F.octet_length("content").alias("n"))
