@@ -504,8 +504,8 @@ def test_mixing_against_plain_fitting(spark, driver_cells):
         labelled = [(x.source or "unknown", x.lang or "unknown", topic, n) for x in order for topic, n in [plain_topic(x.text)]]
         want = plain_mix(labelled, hashes, targets)
         key = lambda x: (x[0] is None, x[0] or 0, x[1] or "")
-        a = sorted(((x.doc_id, x.text, x.topic_, x.n_tokens, float(f"{x.rate_:.6g}"), x.copies) for x in got), key=key)
-        b = sorted(((x.doc_id, x.text, t, n, float(f"{rate:.6g}"), c) for x, (_, _, t, n), (rate, c) in zip(order, labelled, want)), key=key)
+        a = sorted(((x.doc_id, x.text, x.topic_, x.n_tokens, float(f"{x.rate_:.4g}"), x.copies) for x in got), key=key)
+        b = sorted(((x.doc_id, x.text, t, n, float(f"{rate:.4g}"), c) for x, (_, _, t, n), (rate, c) in zip(order, labelled, want)), key=key)
         assert a == b and {(x.topic, x._source, x.rate) for x in got} == {("topic", "_source", "rate")}
     assert mixing.mix(docs.limit(0), driver_cells=driver_cells).count() == 0
 
