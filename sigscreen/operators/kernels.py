@@ -41,6 +41,11 @@ def roll_hash(data: np.ndarray, w: int, table: np.ndarray) -> np.ndarray:
     return out[:n]
 
 
+def eight_bytes(data: np.ndarray) -> np.ndarray:
+    """Eight bytes from each place on, as one number."""
+    return np.ndarray((len(data) - 7,), "<u8", data, strides=(1,))
+
+
 def test(bits: np.ndarray, pos: np.ndarray) -> np.ndarray:
     return (bits[pos >> 3] >> (pos & 7).astype(np.uint8)) & 1 == 1
 
@@ -55,8 +60,14 @@ class Screen:
 
     def __call__(self, data: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(positions, h1, h2) of hits; ``ends`` are the ends of the files in ``data``."""
+        hits = list(self.slices(data, ends))
+        if not hits:
+            return (np.zeros(0, np.int64),) * 3
+        return tuple(np.concatenate(x) for x in zip(*hits))
+
+    def slices(self, data: np.ndarray, ends: np.ndarray):
+        """The same, a slice of the data at a time: hits of one slice are held at once, however many windows pass."""
         w = self.p.window
-        hits = []
         for at in range(0, len(data), SLICE):
             part = data[at : at + SLICE + w - 1]
             h1 = roll_hash(part, w, self.t1)
@@ -93,10 +104,35 @@ class Screen:
                     for i in range(w):
                         h2 ^= rotl(self.t2[data[pos + i]], w - 1 - i)
                     h2 = h2.astype(np.int64) | 1
-                hits.append((pos, h1, h2))
-        if not hits:
-            return (np.zeros(0, np.int64),) * 3
-        return tuple(np.concatenate(x) for x in zip(*hits))
+                yield pos, h1, h2
+
+
+class Once:
+    """Which windows have not been shown before for the same key, as far as a table remembers. Keys and bytes are
+    compared in whole, so a window may come more than once, but none is left out."""
+
+    SLOTS = 1 << 17
+
+    def __init__(self, w: int):
+        self.places = sorted({*range(0, w - 7, 8), max(0, w - 8)})
+        self.mask = np.uint64((1 << 8 * min(8, w)) - 1)
+        self.kept = np.zeros((1 + len(self.places), self.SLOTS), np.uint64)
+        self.full, self.last = np.zeros(self.SLOTS, bool), np.zeros(self.SLOTS, np.int64)
+
+    def forget(self) -> None:
+        self.full[:] = False
+
+    def __call__(self, eight: np.ndarray, pos: np.ndarray, h1: np.ndarray, key: np.ndarray) -> np.ndarray:
+        """Indices into ``pos``. ``eight`` are the eight bytes from each place on, ``h1`` the windows' hashes."""
+        x = np.stack([key.astype(np.uint64), *(eight[pos + i] & self.mask for i in self.places)])
+        slot = ((h1.astype(np.uint64) ^ x[0] << np.uint64(32)) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)).astype(np.int64) & (self.SLOTS - 1)
+        new = np.flatnonzero(~(self.full[slot] & (self.kept[:, slot] == x).all(axis=0)))
+        at = slot[new]
+        self.last[at] = new
+        won = self.last[at] == new  # of windows that fall on one slot, one is kept
+        self.kept[:, at[won]] = x[:, new[won]]
+        self.full[at] = True
+        return new[won | (self.kept[:, at] != x[:, new]).any(axis=0)]
 
 
 class AhoCorasick:
@@ -194,7 +230,7 @@ class WuManber:
         if not m:
             return
         heads = np.frombuffer(b"".join(patterns[i][:m] for i in self.long), np.uint8).reshape(-1, m)
-        eight = self._eight(np.append(heads.ravel(), np.zeros(8, np.uint8)))[: heads.size].reshape(-1, m)
+        eight = eight_bytes(np.append(heads.ravel(), np.zeros(8, np.uint8)))[: heads.size].reshape(-1, m)
         self.mask = np.uint64((1 << 8 * block) - 1)
         self.shift = np.full(1 << self.BITS, m - block + 1, np.int64)
         for j in range(m - block + 1):
@@ -205,11 +241,6 @@ class WuManber:
         self.first = first[self.order]
         self.bucket = np.searchsorted(slot[self.order], np.arange((1 << self.BITS) + 1))
 
-    @staticmethod
-    def _eight(data: np.ndarray) -> np.ndarray:
-        """Eight bytes from each place on, as one number."""
-        return np.ndarray((len(data) - 7,), "<u8", data, strides=(1,))
-
     def _slot(self, v: np.ndarray) -> np.ndarray:
         return ((v & self.mask) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - self.BITS)).astype(np.int64)
 
@@ -230,7 +261,7 @@ class WuManber:
         n = len(raw) - self.m + 1
         if not self.m or n <= 0:
             return found, where
-        eight = self._eight(np.frombuffer(raw + b"\0" * 8, np.uint8))
+        eight = eight_bytes(np.frombuffer(raw + b"\0" * 8, np.uint8))
         at = np.arange(0, n, self.strip)
         stop = np.minimum(at + self.strip, n)
         stops = []

@@ -4,14 +4,14 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bitvec
 from ..functions.hashing import FilterParams, digest_hashes, gram_hashes, positions
 from ..schemas import HITS
 from .catalogue import Catalogue
-from .kernels import Screen
+from .kernels import Once, Screen, eight_bytes
 
 
 def screen_with(spark: SparkSession, files: DataFrame, p: FilterParams, near: np.ndarray, far: np.ndarray, with_gram: bool = False) -> DataFrame:
@@ -28,17 +28,42 @@ def screen_with(spark: SparkSession, files: DataFrame, p: FilterParams, near: np
             raw = b"".join(content)
             data, ends = np.frombuffer(raw, np.uint8), np.cumsum(sizes)
             scan.windows = scan.near_probes = scan.far_probes = 0
-            pos, h1, h2 = scan(data, ends)
-            owner = np.searchsorted(ends, pos, "right")
-            take = pa.array(owner, pa.int64())
-            grams = [raw[i : i + p.window] for i in pos.tolist()] if with_gram else None
-            zero = pa.array(np.zeros(len(pos), np.int64))
-            yield pa.RecordBatch.from_arrays([*(batch.column(i).cast(types[i]).take(take) for i in range(3)), pa.array(pos - (ends - sizes)[owner] if len(pos) else pos, pa.int64()), pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(grams, pa.binary()) if with_gram else pa.nulls(len(pos), pa.binary()), zero, zero, zero], names=names)
+            for pos, h1, h2 in scan.slices(data, ends):
+                owner = np.searchsorted(ends, pos, "right")
+                take = pa.array(owner, pa.int64())
+                grams = [raw[i : i + p.window] for i in pos.tolist()] if with_gram else None
+                zero = pa.array(np.zeros(len(pos), np.int64))
+                yield pa.RecordBatch.from_arrays([*(batch.column(i).cast(types[i]).take(take) for i in range(3)), pa.array(pos - (ends - sizes)[owner], pa.int64()), pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(grams, pa.binary()) if with_gram else pa.nulls(len(pos), pa.binary()), zero, zero, zero], names=names)
             yield pa.RecordBatch.from_arrays([pa.array([None], t) for t in types[:7]] + [pa.array([x], pa.int64()) for x in (scan.windows, scan.near_probes, scan.far_probes)], names=names)
 
     return files.select("file_id", "client_id", "kind", "content").mapInArrow(run, HITS)
 
 
+def grams_with(files: DataFrame, key: Column, p: FilterParams, near: np.ndarray, far: np.ndarray) -> DataFrame:
+    """(key, gram): the windows that pass, with a number of their file such as its id. Repeats are left out where they
+    are found, a slice of the contents at a time, so that a filter which most windows pass costs neither memory nor
+    rows; those of different batches stay."""
+    shared = files.sparkSession.sparkContext.broadcast((near, far))
+
+    def run(batches):
+        scan, once = Screen(p, *shared.value), Once(p.window)
+        for batch in batches:
+            content = [x or b"" for x in batch.column(1).to_pylist()]
+            ends = np.cumsum([len(x) for x in content])
+            raw = b"".join(content)
+            keys = batch.column(0).dictionary_encode(null_encoding="encode")
+            code = np.asarray(keys.indices)
+            data, eight = np.frombuffer(raw, np.uint8), eight_bytes(np.frombuffer(raw + b"\0" * 8, np.uint8))
+            once.forget()  # keys are numbered by batch
+            for pos, h1, _ in scan.slices(data, ends):
+                key_of = code[np.searchsorted(ends, pos, "right")]
+                new = once(eight, pos, h1, key_of)
+                grams = pa.array([raw[i : i + p.window] for i in pos[new].tolist()], pa.binary())
+                yield pa.RecordBatch.from_arrays([keys.dictionary.take(pa.array(key_of[new])), grams], names=["key", "gram"])
+
+    return files.select(key.cast("bigint").alias("key"), "content").mapInArrow(run, "key bigint, gram binary")
+
+
 def no_hits(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([], HITS)
 

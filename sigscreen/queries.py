@@ -77,8 +77,15 @@ def truth(spark, sf):
 
 def clean(spark, sf):
     """Documents labelled good and not toxic, without those in which one exact pass over them finds a literal."""
-    good = spark.read.parquet(f"{sf}/labels.parquet").where("quality = 1 and toxic = 0").select(F.col("doc_id").alias("file_id"))
-    files = docs(spark, sf).join(good, "file_id", "left_semi")
+    # written, so that contents are shuffled once for the pass and the result
+    return without_literals(spark, sf, written(docs(spark, sf).hint("merge").join(good_ids(spark, sf), "file_id", "left_semi"), "good"))
+
+
+def good_ids(spark, sf):
+    return spark.read.parquet(f"{sf}/labels.parquet").where("quality = 1 and toxic = 0").select(F.col("doc_id").alias("file_id"))
+
+
+def without_literals(spark, sf, files):
     found = baselines.pattern_scan(files, cat_.with_runs(lits(spark, sf)))
     return files.join(written(found.select("file_id").distinct(), "not-clean"), "file_id", "left_anti")
 
@@ -303,7 +310,7 @@ def clean_seen(spark, sf):
 
 def _fragments(spark, sf, w, use_df, max_df=0, files=None):
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
-    return cat_.select_fragments(grams, cat_.doc_freq(grams, clean(spark, sf) if files is None else files, w) if use_df else None, max_df)
+    return cat_.select_fragments(grams, cat_.common(grams, clean(spark, sf) if files is None else files, w, max_df) if use_df else None)
 
 
 CHOSEN = "SELECT sig_id, min(run_no) AS run_no, min(pos) AS pos, arg_min(gram, pos) AS gram FROM grams {} GROUP BY sig_id"
@@ -488,13 +495,16 @@ def _fpr_sql(w: int, use_df: bool, held: bool = True) -> str:
 def false_positives(spark, sf, configs):
     """False suspects among documents that are neither clean nor infected, for pairs of window and use of
     document frequencies."""
-    good = written(clean(spark, sf), "clean")
-    found = pipeline.rewrite_contains_join(docs(spark, sf), lits(spark, sf).select("sig_id", "pattern"))
-    held = written(docs(spark, sf).join(found.select("file_id").distinct(), "file_id", "left_anti").join(good.select("file_id"), "file_id", "left_anti"), "held")
+    # contents are shuffled once, when they are marked; after that only ids are joined
+    mark = good_ids(spark, sf).distinct().withColumn("good", F.lit(True))
+    marked = written(docs(spark, sf).hint("merge").join(mark, "file_id", "left"), "marked")
+    good = written(without_literals(spark, sf, marked.where("good").drop("good")), "clean")
+    rest = marked.where("good is null").drop("good")
+    found = written(pipeline.rewrite_contains_join(rest, lits(spark, sf).select("sig_id", "pattern")).select("file_id").distinct(), "found")
     out = []
     for w, use_df in configs:
-        s = exact_hits(held, _fragments(spark, sf, w, use_df, files=good), w)
-        out.append(metrics.file_fpr(held, s, s.limit(0)).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr"))
+        s = exact_hits(rest, _fragments(spark, sf, w, use_df, files=good), w)
+        out.append(metrics.file_fpr(rest, s, found).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr"))
     return _union(out)
 
 

@@ -279,3 +279,53 @@ def test_shared_folder(spark):
 
     t = shared.written(spark.range(3).toDF("x"), "test")
     assert t.count() == 3 and shared.drop_written(spark) >= 1
+
+
+def rows_from_python(df) -> int:
+    """Rows that the plan's Arrow functions return while ``df`` is collected."""
+    def nodes(x):
+        yield x
+        for i in range(x.children().size()):
+            yield from nodes(x.children().apply(i))
+
+    df.collect()
+    return sum(x.metrics().apply("pythonNumRowsReceived").value() for x in nodes(df._jdf.queryExecution().executedPlan()) if x.nodeName() == "MapInArrow")
+
+
+@pytest.mark.parametrize("w", [1, 6, 8, 12, 16, 19])
+def test_common_windows_are_rows_once(spark, w):
+    from sigscreen.operators.catalogue import clean_seen, doc_freq
+
+    r = random.Random(w)
+    text = [(b"the same words " * 30_000), b"", None, b"the same words and others " * 2000, b"short"] + [bytes(r.choices(b"ab", k=3000)) for _ in range(5)]
+    files = spark.createDataFrame([(i, "c", "doc", None if t is None else bytearray(t)) for i, t in enumerate(text)], "file_id bigint, client_id string, kind string, content binary").repartition(2, "file_id")
+    own = {t[i : i + w] for t in text if t for i in range(min(len(t) - w + 1, 700))} | {b"z" * w}
+    grams = spark.createDataFrame([(bytearray(x),) for x in own], "gram binary")
+    want: dict = {}
+    for t in text:
+        for x in {(t or b"")[i : i + w] for i in range(len(t or b"") - w + 1)} & own:
+            want[x] = want.get(x, 0) + 1
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        got = doc_freq(grams, files, w)
+        assert {bytes(x.gram): x.df for x in got.collect()} == want
+        # the two repeated texts have half a million windows, nearly all of which pass
+        assert rows_from_python(got) <= 1.2 * sum(want.values())
+        assert {bytes(x.gram) for x in clean_seen(grams, files, w).collect()} == set(want)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+
+
+def test_once_loses_no_window():
+    from sigscreen.operators.kernels import Once, eight_bytes
+
+    r = np.random.default_rng(1)
+    data = r.integers(97, 100, 4000, dtype=np.uint8)
+    eight, pos = eight_bytes(np.append(data, np.zeros(8, np.uint8))), np.arange(4000 - 11)
+    for w in (3, 8, 12):
+        once = Once(w)
+        once.SLOTS = 16  # many windows fall on one slot
+        key, h1 = pos % 3, roll_hash(data, w, np_table(1))[: len(pos)].astype(np.int64)
+        pairs = lambda some: {(int(key[i]), data[pos[i] : pos[i] + w].tobytes()) for i in some}
+        parts = [pos[k : k + 500][once(eight, pos[k : k + 500], h1[k : k + 500], key[k : k + 500])] for k in range(0, len(pos), 500)]
+        assert pairs(np.concatenate(parts)) == pairs(pos)
