@@ -554,18 +554,29 @@ def fpr_cv10(spark, sf):
     return cv10(spark, sf, CV_W)
 
 
-def cv10(spark, sf, w, files=None):
+def cv10(spark, sf, w, files=None, seen=None):
     """False positives on each tenth of the clean files, with document frequencies of the other nine. One
-    pass finds which windows occur in which folds; each fold then leaves out its own."""
+    pass finds which windows occur in which folds; each fold then leaves out its own. Another pass finds the files with
+    the windows so chosen, as far as these occur at all."""
     c = written(clean(spark, sf), "clean") if files is None else files
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
-    seen = written(cat_.gram_places(grams, c, w).withColumn("fold", F.col("file_id") % 10), "seen")
+    seen = fold_grams(grams, c, w) if seen is None else seen
     presence = seen.groupBy("gram").agg(F.collect_set("fold").alias("folds"))
     each = grams.join(presence, "gram", "left").withColumn("fold", F.explode(F.array(*(F.lit(i).cast("bigint") for i in range(10)))))
     free = each.where(F.col("folds").isNull() | (F.size(F.array_except("folds", F.array("fold"))) == 0))
     chosen = free.groupBy("fold", "sig_id").agg(F.min_by("gram", F.struct("run_no", "pos")).alias("gram"))
-    s = seen.join(chosen.select("fold", "gram").distinct(), ["fold", "gram"], "left_semi").select("file_id").distinct()
-    return metrics.file_fpr(c.withColumn("fold", F.col("file_id") % 10), s, s.limit(0), "fold")
+    occur = written(chosen.select("fold", "gram").distinct().join(seen, ["fold", "gram"], "left_semi"), "occur")
+    s = cat_.gram_places(occur, c, w).withColumn("fold", fold()).join(occur, ["fold", "gram"], "left_semi").select("file_id").distinct()
+    return metrics.file_fpr(c.withColumn("fold", fold()), s, s.limit(0), "fold")
+
+
+def fold():
+    return F.col("file_id") % 10
+
+
+def fold_grams(grams, files, w):
+    """(fold, gram): the tenths of the files in which each window occurs."""
+    return written(cat_.gram_places(grams, files, w, fold()).withColumnRenamed("key", "fold"), "seen")
 
 
 # ---- measures over detections
