@@ -47,14 +47,49 @@ def _literal(values: list[int]) -> Column:
 
 def gram_hash(gram: Column, w: int, seed: int) -> Column:
     """Hash of a binary value of ``w`` bytes, 0 to 2^32 - 1 in a bigint."""
-    values = _literal(table(seed))
     codes = F.transform(F.sequence(F.lit(1), F.lit(w)), lambda i: F.conv(F.hex(F.substring(gram, i, F.lit(1))), 16, 10).cast("int"))
+    return F.aggregate(codes, F.lit(0).cast("bigint"), turn(seed))
+
+
+def turn(seed: int):
+    """One step of a hash: from its value so far and the next byte's code to its next value."""
+    values = _literal(table(seed))
 
-    def turn(acc, b):
+    def step(acc, b):
         rotated = (F.shiftleft(acc, 1) + F.shiftright(acc, 31)).bitwiseAND(F.lit(U32))
         return rotated.bitwiseXOR(F.get(values, b))
 
-    return F.aggregate(codes, F.lit(0).cast("bigint"), turn)
+    return step
+
+
+def _piece(w: int) -> int:
+    return max(g for g in (1, 2, 3, 4) if w % g == 0)
+
+
+def piece_hashes(codes: Column, n: Column, w: int, seed: int) -> Column:
+    """Hashes of the short pieces, from each place on, of which windows of ``w`` bytes consist. ``codes`` has ``n``
+    bytes, ``w`` at least; tables are rotated by place, so nothing loops over a piece."""
+    g = _piece(w)
+    tables = [_literal([(v << k | v >> (32 - k)) & U32 for v in table(seed)]) for k in range(g - 1, -1, -1)]
+
+    def piece(i):
+        out = F.get(tables[0], F.get(codes, i))
+        for j in range(1, g):
+            out = out.bitwiseXOR(F.get(tables[j], F.get(codes, i + j)))
+        return out
+
+    return F.transform(F.sequence(F.lit(0), n - g), piece)
+
+
+def joined_hash(pieces: Column, at: Column, w: int) -> Column:
+    """``gram_hash`` of the window at a place, from the hashes of its pieces: little enough for compiled code."""
+    g, out = _piece(w), None
+    for j in range(0, w, g):
+        x, k = F.get(pieces, at + j), (w - g - j) % 32
+        if k:
+            x = (F.shiftleft(x, k) + F.shiftright(x, 32 - k)).bitwiseAND(F.lit(U32))
+        out = x if out is None else out.bitwiseXOR(x)
+    return out
 
 
 def gram_hashes(gram: Column, w: int) -> tuple[Column, Column]:

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bitvec
-from ..functions.hashing import FilterParams, digest_hashes, gram_hashes, positions
+from ..functions.hashing import FilterParams, digest_hashes, joined_hash, piece_hashes, positions, turn
 from ..schemas import HITS
 from .catalogue import Catalogue
 from .kernels import Once, Screen, eight_bytes
@@ -81,14 +81,28 @@ def windows_of(files: DataFrame, w: int) -> DataFrame:
 
 
 def screen_sql(files: DataFrame, bits: DataFrame, p: FilterParams) -> DataFrame:
-    """The same hits with native expressions only: every window is a row, joined with the set bits."""
-    grams = windows_of(files, p.window)
-    h1, h2 = gram_hashes(F.col("gram"), p.window)
-    hashed = grams.select("gram").distinct().withColumns({"h1": h1, "h2": h2})
-    probes = hashed.select("gram", "h1", "h2", F.explode(F.array_distinct(positions(F.col("h1"), F.col("h2"), p, "pattern"))).alias("p")).select("gram", "h1", "h2", "p.part", "p.pos")
-    need = F.size(F.array_distinct(positions(F.col("h1"), F.col("h2"), p, "pattern")))
-    ok = probes.join(bits, ["part", "pos"], "left_semi").groupBy("gram", "h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") == need)
-    return grams.join(ok, "gram").select("file_id", "off", "h1", "h2")
+    """The same hits with native expressions only: every window is a row that is probed where it is, near bits first;
+    survivors alone get the second hash and meet the far bits. The near part is broadcast, as it fits a cache."""
+    w, n = p.window, F.octet_length("content")
+    codes = F.transform(F.split(F.decode("content", "ISO-8859-1"), ""), lambda c: F.ascii(c))
+    coded = files.where(n >= w).select("file_id", n.alias("n"), codes.alias("codes"))
+    pieces = coded.select("file_id", "n", "codes", piece_hashes(F.col("codes"), F.col("n"), w, 1).alias("pieces"))
+    at = pieces.select("file_id", "codes", "pieces", F.explode(F.sequence(F.lit(0), F.col("n") - w)).alias("i"))
+    out = at.select("file_id", F.col("i").cast("bigint").alias("off"), joined_hash(F.col("pieces"), F.col("i"), w).alias("h1"), F.slice("codes", F.col("i") + 1, w).alias("own"))
+    for j in range(p.k):
+        if j == 1:
+            out = second_hash(out)
+        part, size = ("near", p.near_bits) if j < p.s else ("far", p.far_bits)
+        pos = F.pmod(F.col("h1") + j * F.col("h2") if j else F.col("h1"), F.lit(size))
+        # never null, distinct and an inner join: else a test for nulls or a semi join moves below, to rows with whole contents
+        own = bits.where(F.col("part") == f"pattern_{part}").select("pos").distinct()
+        out = out.withColumn("pos", F.coalesce(pos, F.lit(0))).join(F.broadcast(own) if part == "near" else own, "pos").drop("pos")
+    return (out if p.k > 1 else second_hash(out)).select("file_id", "off", "h1", "h2")
+
+
+def second_hash(windows: DataFrame) -> DataFrame:
+    h2 = F.aggregate("own", F.lit(0).cast("bigint"), turn(2)).bitwiseOR(F.lit(1).cast("bigint"))
+    return windows.select("file_id", "off", "h1", h2.alias("h2"))
 
 
 def screen_exact_grams(files: DataFrame, fragments: DataFrame, w: int) -> DataFrame:

@@ -329,3 +329,20 @@ def test_once_loses_no_window():
         pairs = lambda some: {(int(key[i]), data[pos[i] : pos[i] + w].tobytes()) for i in some}
         parts = [pos[k : k + 500][once(eight, pos[k : k + 500], h1[k : k + 500], key[k : k + 500])] for k in range(0, len(pos), 500)]
         assert pairs(np.concatenate(parts)) == pairs(pos)
+
+
+def test_native_screen_probes_in_place(spark):
+    from sigscreen.functions.hashing import positions
+
+    r = random.Random(3)
+    text = [bytes(r.randrange(256) for _ in range(n)) for n in (0, 11, 12, 400, 900)] + [None]
+    files = spark.createDataFrame([(i, "c", "doc", None if t is None else bytearray(t)) for i, t in enumerate(text)], "file_id bigint, client_id string, kind string, content binary")
+    p = FilterParams(1 << 8, 1 << 10, 2, 4, 12)
+    some = spark.createDataFrame([(bytearray(text[4][i : i + 12]),) for i in range(0, 800, 9)], "gram binary")
+    h1, h2 = gram_hashes(F.col("gram"), 12)
+    bits = bitvec.set_bits(some.select(h1.alias("h1"), h2.alias("h2")), positions(F.col("h1"), F.col("h2"), p, "pattern"))
+    near, far = bitvec.pair(bitvec.to_bitmaps(bits), "pattern", p.near_bits, p.far_bits)
+    want = {(x.file_id, x.off, x.h1, x.h2) for x in screen.screen_with(spark, files, p, near, far).where("off is not null").collect()}
+    got = screen.screen_sql(files, bits, p)
+    assert {tuple(x) for x in got.select("file_id", "off", "h1", "h2").collect()} == want and len(want) > 80
+    assert "hashpartitioning(gram" not in got._jdf.queryExecution().executedPlan().toString()  # windows are not shuffled
