@@ -346,3 +346,35 @@ def test_native_screen_probes_in_place(spark):
     got = screen.screen_sql(files, bits, p)
     assert {tuple(x) for x in got.select("file_id", "off", "h1", "h2").collect()} == want and len(want) > 80
     assert "hashpartitioning(gram" not in got._jdf.queryExecution().executedPlan().toString()  # windows are not shuffled
+
+
+def plain_false_positives(texts, good, bodies, configs):
+    """(w, use_df, n_clean, n_false) by plain code over whole texts."""
+    files = {i: (t or "").encode() for i, t in texts.items()}
+    found = {i for i, t in files.items() if any(b in t for b in bodies)}
+    windows = lambda t, w: [t[i : i + w] for i in range(len(t) - w + 1)]
+    rest, out = [t for i, t in files.items() if i not in good and i not in found], []
+    for w, use_df in configs:
+        barred = {x for i in good - found for x in windows(files[i], w)} if use_df else set()
+        chosen = {free[0] for b in bodies if (free := [x for x in windows(b, w) if x not in barred])}
+        out.append((w, use_df, len(rest), sum(any(x in t for x in chosen) for t in rest)))
+    return sorted(out)
+
+
+@pytest.mark.parametrize("name, configs", [("fpr_df_ablation", [(w, u) for w in (6, 8) for u in (False, True)])])
+def test_rates_over_repeated_texts(spark, tmp_path, name, configs):
+    bodies = ["the same words and more of them", "words of another kind, the same", "short"]
+    texts = {1: "the same words " * 20_000, 2: None, 3: "", 4: "a text with the same words and more of them inside", 5: "sho", 6: "the same words of another kind", 7: "words of another kin " * 3000, 8: "the same", 9: "words of", 10: "nothing here", 11: "short and good"}
+    good = {8, 9, 10, 11}
+    sf = str(tmp_path)
+    spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in texts.items()], "doc_id bigint, text string, lang string, source string, n_chars bigint").coalesce(1).write.parquet(f"{sf}/documents.parquet")
+    spark.createDataFrame([(i, 1, 0) for i in good], "doc_id bigint, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    spark.createDataFrame([*enumerate(bodies), (90, None), (91, "")], "item_id bigint, text string").write.parquet(f"{sf}/benchmark.parquet")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        df = (workloads.q.Q | workloads.W)[name](spark, sf)
+        # two texts have 360,000 windows; those that pass are rows once for a file
+        assert rows_from_python(df) < 2000
+        assert sorted((r.w, r.use_df, r.n_clean, r.n_false) for r in df.collect()) == plain_false_positives(texts, good, [b.encode() for b in bodies], configs)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
