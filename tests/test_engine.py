@@ -361,7 +361,7 @@ def plain_false_positives(texts, good, bodies, configs):
     return sorted(out)
 
 
-@pytest.mark.parametrize("name, configs", [("fpr_df_ablation", [(w, u) for w in (6, 8) for u in (False, True)])])
+@pytest.mark.parametrize("name, configs", [("fpr_df_ablation", [(w, u) for w in (6, 8) for u in (False, True)]), ("w17_window", [(w, True) for w in (6, 8, 10, 12, 14, 16)])])
 def test_rates_over_repeated_texts(spark, tmp_path, name, configs):
     bodies = ["the same words and more of them", "words of another kind, the same", "short"]
     texts = {1: "the same words " * 20_000, 2: None, 3: "", 4: "a text with the same words and more of them inside", 5: "sho", 6: "the same words of another kind", 7: "words of another kin " * 3000, 8: "the same", 9: "words of", 10: "nothing here", 11: "short and good"}
