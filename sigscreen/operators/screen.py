@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -39,27 +42,44 @@ def screen_with(spark: SparkSession, files: DataFrame, p: FilterParams, near: np
     return files.select("file_id", "client_id", "kind", "content").mapInArrow(run, HITS)
 
 
+PIECE = 4 << 20
+
+
+def pieces(sizes: np.ndarray) -> Iterator[tuple[int, int]]:
+    """All rows in ranges of about ``PIECE`` bytes at most; a row that is larger has a range of its own."""
+    first, held = 0, 0
+    for i, n in enumerate(sizes.tolist()):
+        if i > first and held + n > PIECE:
+            yield first, i
+            first, held = i, 0
+        held += n
+    if first < len(sizes):
+        yield first, len(sizes)
+
+
 def grams_with(files: DataFrame, key: Column, p: FilterParams, near: np.ndarray, far: np.ndarray) -> DataFrame:
     """(key, gram): the windows that pass, with a number of their file such as its id. Repeats are left out where they
     are found, a slice of the contents at a time, so that a filter which most windows pass costs neither memory nor
-    rows; those of different batches stay."""
+    rows; those of different batches stay. Contents of a batch are copied a piece at a time, however large it is."""
     shared = files.sparkSession.sparkContext.broadcast((near, far))
 
     def run(batches):
         scan, once = Screen(p, *shared.value), Once(p.window)
         for batch in batches:
-            content = [x or b"" for x in batch.column(1).to_pylist()]
-            ends = np.cumsum([len(x) for x in content])
-            raw = b"".join(content)
             keys = batch.column(0).dictionary_encode(null_encoding="encode")
             code = np.asarray(keys.indices)
-            data, eight = np.frombuffer(raw, np.uint8), eight_bytes(np.frombuffer(raw + b"\0" * 8, np.uint8))
             once.forget()  # keys are numbered by batch
-            for pos, h1, _ in scan.slices(data, ends):
-                key_of = code[np.searchsorted(ends, pos, "right")]
-                new = once(eight, pos, h1, key_of)
-                grams = pa.array([raw[i : i + p.window] for i in pos[new].tolist()], pa.binary())
-                yield pa.RecordBatch.from_arrays([keys.dictionary.take(pa.array(key_of[new])), grams], names=["key", "gram"])
+            for first, last in pieces(np.asarray(pc.binary_length(batch.column(1)).fill_null(0))):
+                content = [x or b"" for x in batch.column(1).slice(first, last - first).to_pylist()]
+                ends = np.cumsum([len(x) for x in content])
+                raw = b"".join([*content, b"\0" * 8])
+                data = np.frombuffer(raw, np.uint8)
+                eight = eight_bytes(data)
+                for pos, h1, _ in scan.slices(data[:-8], ends):
+                    key_of = code[first + np.searchsorted(ends, pos, "right")]
+                    new = once(eight, pos, h1, key_of)
+                    grams = pa.array([raw[i : i + p.window] for i in pos[new].tolist()], pa.binary())
+                    yield pa.RecordBatch.from_arrays([keys.dictionary.take(pa.array(key_of[new])), grams], names=["key", "gram"])
 
     return files.select(key.cast("bigint").alias("key"), "content").mapInArrow(run, "key bigint, gram binary")
 

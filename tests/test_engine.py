@@ -1,8 +1,11 @@
 """Kernels against plain code, the worked example, and the pipeline against the exact scan."""
 
 import random
+import tracemalloc
+from types import SimpleNamespace
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -378,3 +381,27 @@ def test_rates_over_repeated_texts(spark, tmp_path, name, configs):
         assert sorted((r.w, r.use_df, r.n_clean, r.n_false) for r in df.collect()) == plain_false_positives(texts, good, [b.encode() for b in bodies], configs)
     finally:
         spark.conf.unset("spark.sql.adaptive.enabled")
+
+
+def test_a_large_batch_is_copied_by_pieces(monkeypatch):
+    got = []
+    files = SimpleNamespace(select=lambda *_: SimpleNamespace(mapInArrow=lambda run, _: got.append(run)), sparkSession=SimpleNamespace(sparkContext=SimpleNamespace(broadcast=lambda x: SimpleNamespace(value=x))))
+    key = SimpleNamespace(cast=lambda _: SimpleNamespace(alias=lambda _: None))
+    p, full = FilterParams(1 << 10, 1 << 12, 2, 4, 8), np.full(4096, 255, np.uint8)
+    screen.grams_with(files, key, p, full, full)
+    rows = lambda texts: pa.RecordBatch.from_arrays([pa.array([*range(len(texts))], pa.int64()), pa.array(texts, pa.binary())], names=["key", "content"])
+    # every window passes; rows of several sizes, some of them larger than a piece
+    monkeypatch.setattr(screen, "PIECE", 100)
+    texts = [None, b"", b"short", *(bytes(random.Random(i).choices(b"abc", k=n)) for i, n in enumerate((8, 300, 7, 60, 60, 99, 100, 101, 0, 12))), None]
+    out = [(k, g) for b in got[0]([rows(texts)]) for k, g in zip(b["key"].to_pylist(), b["gram"].to_pylist())]
+    assert set(out) == {(k, t[i : i + 8]) for k, t in enumerate(texts) if t for i in range(len(t) - 7)}
+    monkeypatch.undo()
+    # 24 MB in one batch, of which no whole copy is made
+    large, none = rows([b"the same words " * 1600] * 1000), np.zeros(4096, np.uint8)
+    screen.grams_with(files, key, p, none, none)
+    tracemalloc.start()
+    try:
+        assert not [x for x in got[1]([large])]
+        assert tracemalloc.get_traced_memory()[1] < 40e6
+    finally:
+        tracemalloc.stop()
