@@ -58,28 +58,38 @@ def pieces(sizes: np.ndarray) -> Iterator[tuple[int, int]]:
 
 
 def grams_with(files: DataFrame, key: Column, p: FilterParams, near: np.ndarray, far: np.ndarray) -> DataFrame:
-    """(key, gram): the windows that pass, with a number of their file such as its id. Repeats are left out where they
-    are found, a slice of the contents at a time, so that a filter which most windows pass costs neither memory nor
-    rows; those of different batches stay. Contents of a batch are copied a piece at a time, however large it is."""
-    shared = files.sparkSession.sparkContext.broadcast((near, far))
+    """``grams_with_any`` of one filter."""
+    return grams_with_any(files, key, [(p, near, far)])
+
+
+def grams_with_any(files: DataFrame, key: Column, filters: list[tuple[FilterParams, np.ndarray, np.ndarray]]) -> DataFrame:
+    """(key, gram): the windows that pass the filter of their length, with a number of their file such as its id.
+    Contents are read once for all filters. Repeats are left out where they are found, a slice of the contents at a
+    time, so that a filter which most windows pass costs neither memory nor rows; those of batches with different keys
+    stay. Contents of a batch are copied a piece at a time, however large it is."""
+    shared = files.sparkSession.sparkContext.broadcast(filters)
 
     def run(batches):
-        scan, once = Screen(p, *shared.value), Once(p.window)
+        scans, known = [(Screen(*x), Once(x[0].window)) for x in shared.value], None
         for batch in batches:
             keys = batch.column(0).dictionary_encode(null_encoding="encode")
             code = np.asarray(keys.indices)
-            once.forget()  # keys are numbered by batch
+            if known is None or not keys.dictionary.equals(known):  # keys are numbered by batch
+                known = keys.dictionary
+                for _, once in scans:
+                    once.forget()
             for first, last in pieces(np.asarray(pc.binary_length(batch.column(1)).fill_null(0))):
                 content = [x or b"" for x in batch.column(1).slice(first, last - first).to_pylist()]
                 ends = np.cumsum([len(x) for x in content])
                 raw = b"".join([*content, b"\0" * 8])
                 data = np.frombuffer(raw, np.uint8)
                 eight = eight_bytes(data)
-                for pos, h1, _ in scan.slices(data[:-8], ends):
-                    key_of = code[first + np.searchsorted(ends, pos, "right")]
-                    new = once(eight, pos, h1, key_of)
-                    grams = pa.array([raw[i : i + p.window] for i in pos[new].tolist()], pa.binary())
-                    yield pa.RecordBatch.from_arrays([keys.dictionary.take(pa.array(key_of[new])), grams], names=["key", "gram"])
+                for scan, once in scans:
+                    for pos, h1, _ in scan.slices(data[:-8], ends):
+                        key_of = code[first + np.searchsorted(ends, pos, "right")]
+                        new = once(eight, pos, h1, key_of)
+                        grams = pa.array([raw[i : i + scan.p.window] for i in pos[new].tolist()], pa.binary())
+                        yield pa.RecordBatch.from_arrays([keys.dictionary.take(pa.array(key_of[new])), grams], names=["key", "gram"])
 
     return files.select(key.cast("bigint").alias("key"), "content").mapInArrow(run, "key bigint, gram binary")
 

@@ -16,7 +16,7 @@ from .operators import catalogue as cat_
 from .operators.kernels import roll_hash
 from .plans import pipeline
 from .sources import files as src
-from .sources.shared import written
+from .sources.shared import small_batches, written
 from .streaming import streams
 
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -308,9 +308,9 @@ def clean_seen(spark, sf):
     return cat_.clean_seen(cat_.signature_grams(cat_.with_runs(lits(spark, sf)), 6), clean(spark, sf), 6).select(F.hex("gram").alias("gram"))
 
 
-def _fragments(spark, sf, w, use_df, max_df=0, files=None):
+def _fragments(spark, sf, w, use_df, max_df=0):
     grams = cat_.signature_grams(cat_.with_runs(lits(spark, sf)), w)
-    return cat_.select_fragments(grams, cat_.common(grams, clean(spark, sf) if files is None else files, w, max_df) if use_df else None)
+    return cat_.select_fragments(grams, cat_.common(grams, clean(spark, sf), w, max_df) if use_df else None)
 
 
 CHOSEN = "SELECT sig_id, min(run_no) AS run_no, min(pos) AS pos, arg_min(gram, pos) AS gram FROM grams {} GROUP BY sig_id"
@@ -494,16 +494,26 @@ def _fpr_sql(w: int, use_df: bool, held: bool = True) -> str:
 
 def false_positives(spark, sf, configs):
     """False suspects among documents that are neither clean nor infected, for pairs of window and use of
-    document frequencies."""
-    # contents are shuffled once, when they are marked; after that only ids are joined
-    mark = good_ids(spark, sf).distinct().withColumn("good", F.lit(True))
-    marked = written(docs(spark, sf).hint("merge").join(mark, "file_id", "left"), "marked")
-    good = written(without_literals(spark, sf, marked.where("good").drop("good")), "clean")
-    rest = marked.where("good is null").drop("good")
-    found = written(pipeline.rewrite_contains_join(rest, lits(spark, sf).select("sig_id", "pattern")).select("file_id").distinct(), "found")
+    document frequencies. Contents are read once for all windows, by clean documents and by the others."""
+    with small_batches(spark):
+        # contents are shuffled once, when they are marked; after that only ids are joined
+        mark = good_ids(spark, sf).distinct().withColumn("good", F.lit(True))
+        marked = written(docs(spark, sf).hint("merge").join(mark, "file_id", "left"), "marked")
+        good = without_literals(spark, sf, marked.where("good").drop("good"))
+        rest = marked.where("good is null").drop("good")
+        found = written(pipeline.rewrite_contains_join(rest, lits(spark, sf).select("sig_id", "pattern")).select("file_id").distinct(), "found")
+        sigs, chosen = written(cat_.with_runs(lits(spark, sf)), "patterns"), []
+        for flag in sorted({use_df for _, use_df in configs}):
+            windows = sorted({w for w, use_df in configs if use_df == flag})
+            grams = written(_union([cat_.signature_grams(sigs, w).withColumn("w", F.lit(w)) for w in windows]), "windows")
+            # a window's length is that of its bytes, so those of several lengths are never equal
+            seen = written(cat_.clean_seen(grams, good, windows), "seen") if flag else None
+            chosen.append(cat_.select_fragments(grams, seen, "w").withColumn("use_df", F.lit(flag)))
+        fragments = written(_union(chosen), "fragments")
+        places = written(cat_.gram_places(fragments, rest, [w for w, _ in configs]), "places")
     out = []
     for w, use_df in configs:
-        s = exact_hits(rest, _fragments(spark, sf, w, use_df, files=good), w)
+        s = places.join(fragments.where((F.col("w") == w) & (F.col("use_df") == use_df)).select("gram"), "gram", "left_semi")
         out.append(metrics.file_fpr(rest, s, found).select(F.lit(w).alias("w"), F.lit(use_df).alias("use_df"), "n_clean", "n_false", "fpr"))
     return _union(out)
 

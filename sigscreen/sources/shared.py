@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import atexit
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -28,6 +30,23 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+#: By rows only, a batch has 10,000 rows for Python and 4,096 from Parquet, of whatever size their contents are.
+SMALL = {"spark.sql.execution.arrow.maxBytesPerBatch": "4m", "spark.sql.execution.arrow.maxRecordsPerBatch": "2000", "spark.sql.parquet.columnarReaderBatchSize": "512"}
+
+
+@contextmanager
+def small_batches(spark: SparkSession) -> Iterator[None]:
+    """What is written inside holds contents in small batches: executor and Python worker have a few of them each."""
+    before = {k: spark.conf.get(k, None) for k in SMALL}
+    try:
+        for k, v in SMALL.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def drop_written(spark: SparkSession) -> int:
     """Deletes all tables that this process has written; frames that read them are of no use afterwards."""
     jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()

@@ -405,3 +405,43 @@ def test_a_large_batch_is_copied_by_pieces(monkeypatch):
         assert tracemalloc.get_traced_memory()[1] < 40e6
     finally:
         tracemalloc.stop()
+
+
+def test_contents_are_read_once_for_all_windows(spark, tmp_path, monkeypatch):
+    bodies = ["the same words and more of them", "words of another kind, the same", "short"]
+    texts = {1: "a text with the same words and more of them inside", 2: None, 3: "the same words of another kind", 4: "the same", 5: "words of", 6: "nothing here"}
+    sf = str(tmp_path)
+    spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in texts.items()], "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{sf}/documents.parquet")
+    spark.createDataFrame([(i, 1, 0) for i in (4, 5, 6)], "doc_id bigint, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    spark.createDataFrame([*enumerate(bodies)], "item_id bigint, text string").write.parquet(f"{sf}/benchmark.parquet")
+    most = "spark.sql.execution.arrow.maxBytesPerBatch"
+    frame, limits = type(spark.range(0)), []
+    plain, before = frame.mapInArrow, spark.conf.get(most)
+
+    def counted(self, *a, **b):
+        if "content" in self.columns:
+            limits.append(spark.conf.get(most))
+        return plain(self, *a, **b)
+
+    monkeypatch.setattr(frame, "mapInArrow", counted)
+    runs = {}
+    for windows in ((8,), (6, 8, 10, 12, 14, 16)):
+        limits.clear()
+        got = workloads.w17_window(spark, sf, windows)
+        runs[len(windows)] = len(limits)
+        assert set(limits) == {"4m"} and spark.conf.get(most) == before
+        assert sorted((r.w, r.use_df, r.n_clean, r.n_false) for r in got.collect()) == plain_false_positives(texts, {4, 5, 6}, [b.encode() for b in bodies], [(w, True) for w in windows])
+    assert runs[6] == runs[1]
+
+
+@pytest.mark.parametrize("most", [1 << 28, 9])
+def test_places_of_windows_of_several_lengths(spark, monkeypatch, most):
+    from sigscreen.operators import catalogue
+
+    # a pass for all of them, or several with some windows each
+    monkeypatch.setattr(catalogue, "MOST_GRAMS", most)
+    texts = {1: b"abcabcabcabcd", 2: b"bcdabcdabcda", 3: b"abcab", 4: b"", 5: b"abcdabcabcabd"}
+    want = {t[i : i + w] for t in texts.values() for w in (6, 8, 11) for i in range(0, len(t) - w + 1, 2)} | {b"zzzzzz", b"z" * 11}
+    files = spark.createDataFrame([*texts.items()], "file_id bigint, content binary")
+    got = catalogue.gram_places(spark.createDataFrame([(bytearray(g),) for g in want], "gram binary"), files, [11, 6, 8, 6, 16])
+    assert sorted((r.file_id, bytes(r.gram)) for r in got.collect()) == sorted((i, g) for i, t in texts.items() for g in want if g in t)
